@@ -62,6 +62,7 @@ def exact_duplicates(
         listed = rows.select("doc_id", "text_sha256", F.transform("chunks", lambda c: fingerprint(c)).alias("recipe"))
     else:
         listed = _told_apart(rows, _ranked(norm, several, fingerprint), fingerprint)
+    listed = cut(listed)  # texts are cut up once, not for each use of their recipes
     groups = listed.groupBy("recipe").agg(F.min("doc_id").alias("keep_id"), F.count(F.lit(1)).alias("group_size"))
     return listed.join(groups, "recipe").select(
         "doc_id",
