@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from nestspark.functions.session import table, workers_can_import
 
-from nestspark.llm import chat, exact_dedup, mixing
+from nestspark.llm import chat, exact_dedup, katz, mixing, substring_dedup
 
 
 def op5_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -90,10 +90,22 @@ FROM r
 """
 
 
+def op4_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    workers_can_import(spark)
+    return substring_dedup.substring_dedup(table(spark, sf_dir, "documents"))
+
+
+def op9_katz_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    workers_can_import(spark)
+    return katz.katz_scores(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict:
     return {
+        "op4_suffix_dedup": op4_suffix_dedup,
         "op5_chat_formatting": op5_chat_formatting,
         "op8_chunk_recipe_dedup": op8_chunk_recipe_dedup,
+        "op9_katz_scoring": op9_katz_scoring,
         "op10_pareto_mix": op10_pareto_mix,
     }
 
