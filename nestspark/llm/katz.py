@@ -253,7 +253,7 @@ def _score(bits: int):
     return score
 
 
-def katz_scores(docs: DataFrame, folds: int = 5, held_fold: int = 1, group_bytes: int = 8 << 20, range_bytes: int = 16 << 20) -> DataFrame:
+def katz_scores(docs: DataFrame, folds: int = 5, held_fold: int = 1, group_bytes: int = 4 << 20, range_bytes: int = 8 << 20) -> DataFrame:
     """Scores all texts by a bigram model of those whose crc32(doc_id) mod ``folds`` is not ``held_fold``."""
     fold = F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary")) % folds
     grouped, total = in_groups(docs.withColumn("held", fold == held_fold), ["doc_id", "held", "text"], group_bytes)
