@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from nestspark.functions.session import table, workers_can_import
 
-from nestspark.llm import chat, exact_dedup, katz, mixing, substring_dedup
+from nestspark.llm import chat, exact_dedup, jaccard_join, katz, mixing, sentence_dedup, substring_dedup
 
 
 def op5_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -90,6 +90,17 @@ FROM r
 """
 
 
+def op1_sentence_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    workers_can_import(spark)
+    found = sentence_dedup.sentence_dedup(table(spark, sf_dir, "documents"))
+    return found.select("doc_id", "n_sentences", "n_removed", "n_spans", "text")
+
+
+def op7_partenum_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    workers_can_import(spark)
+    return jaccard_join.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op4_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     workers_can_import(spark)
     return substring_dedup.substring_dedup(table(spark, sf_dir, "documents"))
@@ -102,8 +113,10 @@ def op9_katz_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict:
     return {
+        "op1_sentence_spans": op1_sentence_spans,
         "op4_suffix_dedup": op4_suffix_dedup,
         "op5_chat_formatting": op5_chat_formatting,
+        "op7_partenum_join": op7_partenum_join,
         "op8_chunk_recipe_dedup": op8_chunk_recipe_dedup,
         "op9_katz_scoring": op9_katz_scoring,
         "op10_pareto_mix": op10_pareto_mix,
