@@ -266,7 +266,7 @@ def _clean(bits: int, length: int, with_bytes: bool):
 
 
 def substring_dedup(
-    docs: DataFrame, length: int = 200, with_bytes: bool = False, group_bytes: int = 4 << 20, shard_bytes: int = 16 << 20, budget: int = 64 << 20
+    docs: DataFrame, length: int = 200, with_bytes: bool = False, group_bytes: int = 4 << 20, shard_bytes: int = 2 << 20, budget: int = 16 << 20
 ) -> DataFrame:
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256[, kept]) of each row.
 
