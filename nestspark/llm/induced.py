@@ -286,22 +286,19 @@ def _sorted_seeds(text, starts, rising, seed, sigma, space) -> np.ndarray:
 def _direct_prefixes(text: np.ndarray, order: np.ndarray, cap: int) -> np.ndarray:
     """Common prefix, up to ``cap`` symbols, of each listed suffix with the one listed before."""
     out = np.zeros(len(order), np.int64)
+    # Four symbols a step; what stands behind the end equals nothing, so no prefix runs over it.
     padded = np.append(text.astype(np.uint16) + np.uint16(1), np.zeros(cap + 8, np.uint16))
+    four = np.ndarray((len(padded) - 4,), np.uint64, padded, strides=(2,))
     live = np.arange(1, len(order))
     a, b = order[:-1].astype(np.int64), order[1:].astype(np.int64)
-    words = np.lib.stride_tricks.as_strided(padded.view(np.uint8), (len(padded) - 4, 8), (2, 1))
     for k in range(0, cap, 4):
-        x = np.ascontiguousarray(words[a + k]).view(np.uint64)[:, 0]
-        y = np.ascontiguousarray(words[b + k]).view(np.uint64)[:, 0]
-        diff = x ^ y
-        equal = np.where(diff == 0, 4, 0)
-        for s in range(4):  # symbols that agree before the first that does not
-            mask = np.uint64((1 << (16 * (s + 1))) - 1)
-            equal = np.where((diff != 0) & (diff & mask == 0), s + 1, equal)
-        ended = np.maximum(a, b) + k + equal > len(text)
-        out[live] += np.where(ended, np.maximum(0, len(text) - np.maximum(a, b) - k), equal)
-        on = (diff == 0) & ~ended
+        diff = four[a + k] ^ four[b + k]
+        on = diff == 0
+        ends = np.flatnonzero(~on)
+        low = diff[ends] & (~diff[ends] + np.uint64(1))
+        out[live[ends]] = k + np.bitwise_count(low - np.uint64(1)) // 16
         live, a, b = live[on], a[on], b[on]
         if not len(live):
             break
+    out[live] = cap
     return np.minimum(out, cap)

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 
 from nestspark.llm.induced import Space, suffix_array
 from nestspark.llm.packed import (
-    U64, bits_for, by_range, deltas, flat, in_groups, mixed, planes, powers, prefix_hash, undeltas, unplanes,
+    U64, bits_for, by_range, deltas, flat, in_groups, mixed, planes, powers, prefix_hash, runs, undeltas, unplanes,
 )
 
 GRAM = 32
@@ -42,16 +42,38 @@ def _made(rows: list[tuple], schema: pa.Schema) -> pa.Table:
     return pa.Table.from_arrays([pa.array(list(c), f.type) for c, f in zip(zip(*rows) if rows else [[]] * len(schema), schema)], schema=schema)
 
 
-def _sliding(x: np.ndarray, width: int, op, fill) -> np.ndarray:
-    """op over each x[i : i + width], by running values from both ends of blocks."""
-    n = len(x) - width + 1
-    blocks = -(-len(x) // width)
-    padded = np.full(blocks * width, fill, x.dtype)
-    padded[: len(x)] = x
-    tiles = padded.reshape(blocks, width)
-    left = op.accumulate(tiles, axis=1).reshape(-1)
-    right = op.accumulate(tiles[:, ::-1], axis=1)[:, ::-1].reshape(-1)
-    return op(right[:n], left[width - 1 : width - 1 + n])
+def _sliding(x: np.ndarray, width: int, op) -> np.ndarray:
+    """op over each x[i : i + width], by doubling the width."""
+    have = 1
+    while 2 * have <= width:
+        x = op(x[:-have], x[have:])
+        have *= 2
+    more = width - have
+    return op(x[: len(x) - more], x[more:]) if more else x
+
+
+def _stretches(data: np.ndarray, offsets: np.ndarray, length: int):
+    """(first byte, windows, key) of the stretches of some documents, and all grams that are a window's least."""
+    start, n, width = int(offsets[0]), int(offsets[-1] - offsets[0]), length - GRAM + 1
+    z = np.zeros(0, np.int64)
+    if n < length:
+        return z, z, np.zeros(0, U64), np.zeros(0, U64)
+    p = prefix_hash(data[start : start + n])
+    _, down = powers(n + 1)
+    grams = mixed((p[GRAM:] - p[:-GRAM]) * down[: n - GRAM + 1])
+    least = _sliding(grams, width, np.minimum)
+    ends = np.repeat(offsets[1:] - start, np.diff(offsets))
+    ok = np.arange(len(least)) + length <= ends[: len(least)]
+    at = np.flatnonzero(ok)
+    if not len(at):
+        return z, z, np.zeros(0, U64), np.zeros(0, U64)
+    value = least[at]
+    i = np.flatnonzero(np.append(True, (at[1:] != at[:-1] + 1) | (value[1:] != value[:-1])))
+    # A gram is the least of a window if the greatest of the minima around it is itself.
+    around = np.zeros(len(least) + 2 * (width - 1), U64)
+    around[width - 1 : width - 1 + len(least)] = np.where(ok, least, U64(0))
+    most = _sliding(around, width, np.maximum)
+    return at[i] + start, np.diff(np.append(i, len(at))), mixed(value[i]), grams[grams == most[: len(grams)]]
 
 
 class _Stretches:
@@ -60,42 +82,28 @@ class _Stretches:
     def __init__(self, docs: pa.Table, length: int):
         self.data, self.offsets = flat(docs.column("text"))
         self.length = length
-        n, width = len(self.data), length - GRAM + 1
-        z = np.zeros(0, np.int64)
-        self.first, self.windows, self.key = z, z, np.zeros(0, U64)
-        if n < length:
-            return
-        p = prefix_hash(self.data)
-        _, down = powers(n + 1)
-        grams = mixed((p[GRAM:] - p[:-GRAM]) * down[: n - GRAM + 1])
-        least = _sliding(grams, width, np.minimum, U64(0xFFFFFFFFFFFFFFFF))
-        ends = np.repeat(self.offsets[1:], np.diff(self.offsets))
-        ok = np.arange(len(least)) + length <= ends[: len(least)]
-        self.grams, self.least, self.ok, self.width = grams, least, ok, width
-        at = np.flatnonzero(ok)
-        if len(at):
-            value = least[at]
-            new = np.append(True, (at[1:] != at[:-1] + 1) | (value[1:] != value[:-1]))
-            i = np.flatnonzero(new)
-            self.first, self.windows, self.key = at[i], np.diff(np.append(i, len(at))), mixed(value[i])
+        firsts, windows, keys, self.grams = [], [], [], []
+        for i, j in runs(self.offsets, 1 << 17):  # so many bytes that arrays over them stay in cache
+            at, n, key, grams = _stretches(self.data, self.offsets[i : j + 1], length)
+            firsts.append(at)
+            windows.append(n)
+            keys.append(key)
+            self.grams.append(grams)
+        join = lambda x, kind: np.concatenate(x) if x else np.zeros(0, kind)
+        self.first, self.windows, self.key = join(firsts, np.int64), join(windows, np.int64), join(keys, U64)
 
     def counted(self) -> tuple[np.ndarray, np.ndarray]:
-        """Sorted keys of the least grams, and whether each is at two places at least."""
-        if not len(self.first):
-            return np.zeros(0, U64), np.zeros(0, bool)
-        held = np.where(self.ok, self.least, U64(0))
-        # A gram is the least of a window if the greatest of the minima around it is itself.
-        around = np.concatenate([np.zeros(self.width - 1, U64), held, np.zeros(self.width - 1, U64)])
-        most = _sliding(around, self.width, np.maximum, U64(0))
-        keys, n = np.unique(mixed(self.grams[self.grams == most[: len(self.grams)]]), return_counts=True)
-        return keys, n > 1
+        """Sorted keys of the least grams, and at how many places of this group each stands."""
+        return np.unique(mixed(np.concatenate(self.grams)) if self.grams else np.zeros(0, U64), return_counts=True)
 
     def asked(self, answers: list[dict], bits: int):
         """Different stretches that may repeat, by shard, in the order of their first places.
 
-        Yields (shard, contents, keys, twice) and fills ``place``: (stretch, shard, number) of each.
+        Gives {shard: (numbers of contents, contents, keys, came twice, least gram may occur twice in it)}
+        and keeps each live stretch's shard and number.
         """
-        keys, _ = self.counted()
+        keys, places = self.counted()
+        inner = places > np.bincount(np.searchsorted(keys, self.key), minlength=len(keys))
         got = sorted((r for r in answers if r["kind"] == 1), key=lambda r: r["bucket"])
         again = np.concatenate([np.unpackbits(np.frombuffer(r["a"], np.uint8), count=r["g2"]) for r in got]) if got else np.zeros(0)
         live = np.flatnonzero(again[np.searchsorted(keys, self.key)] > 0) if len(self.key) else np.zeros(0, np.int64)
@@ -104,11 +112,12 @@ class _Stretches:
         shards: dict[int, tuple] = {}
         self.live, number = live, np.zeros(len(live), np.int64)
         firsts, ends = self.first[live].tolist(), (self.first[live] + self.windows[live] + self.length - 1).tolist()
+        inner = inner[np.searchsorted(keys, self.key[live])].tolist() if len(live) else []
         for i, (s, a, b, k) in enumerate(zip(shard.tolist(), firsts, ends, self.key[live].tolist())):
             got = shards.get(s)
             if got is None:
-                got = shards[s] = ({}, [], [], [])
-            known, contents, own, twice = got
+                got = shards[s] = ({}, [], [], [], [])
+            known, contents, own, twice, more = got
             content = view[a:b]
             j = known.get(content)
             if j is None:
@@ -116,6 +125,7 @@ class _Stretches:
                 contents.append(content)
                 own.append(k)
                 twice.append(False)
+                more.append(inner[i])
             else:
                 twice[j] = True
             number[i] = j
@@ -126,7 +136,8 @@ class _Stretches:
 def _count_grams(bits: int, length: int):
     def ask(docs: pa.Table) -> pa.Table:
         g = docs.column("g")[0].as_py()
-        keys, twice = _Stretches(docs, length).counted()
+        keys, places = _Stretches(docs, length).counted()
+        twice = places > 1
         return _made([(g, k, deltas(keys[a:b]), np.packbits(twice[a:b]).tobytes()) for k, a, b in by_range(keys, bits)], ASK)
 
     return ask
@@ -155,9 +166,9 @@ def _send_stretches(bits: int, length: int):
             return _made([], ASK2)
         g = docs.column("g")[0].as_py()
         rows = []
-        for shard, (_, contents, keys, twice) in _Stretches(docs, length).asked(_rows(answers), bits).items():
+        for shard, (_, contents, keys, twice, inner) in _Stretches(docs, length).asked(_rows(answers), bits).items():
             sizes = np.array([len(c) for c in contents], np.uint32)
-            rows.append((g, shard, b"".join(contents), planes(sizes), planes(np.array(keys, U64)), np.packbits(np.array(twice)).tobytes(), None))
+            rows.append((g, shard, b"".join(contents), planes(sizes), planes(np.array(keys, U64)), np.packbits(np.array(twice)).tobytes(), np.packbits(np.array(inner)).tobytes()))
         return _made(rows, ASK2)
 
     return ask
@@ -169,35 +180,52 @@ def _sort_shard(length: int, budget: int):
         rows = table.to_pylist()
         known: dict[bytes, int] = {}
         times: list[int] = []
+        key_of: list[int] = []
+        more: list[int] = []
         asked = []
         for r in rows:
             sizes = unplanes(r["sizes"], np.uint32).astype(np.int64)
             ends = np.cumsum(sizes)
-            twice = np.unpackbits(np.frombuffer(r["twice"], np.uint8), count=len(sizes))
+            twice, inner = (np.unpackbits(np.frombuffer(r[k], np.uint8), count=len(sizes)).tolist() for k in ("twice", "inner"))
+            keys = unplanes(r["keys"], np.int64).tolist()
             own = []
-            for a, b, t in zip((ends - sizes).tolist(), ends.tolist(), twice.tolist()):
+            for a, b, t, m, key in zip((ends - sizes).tolist(), ends.tolist(), twice, inner, keys):
                 content = r["bytes"][a:b]
                 i = known.setdefault(content, len(times))
                 if i == len(times):
                     times.append(0)
+                    more.append(0)
+                    key_of.append(key)
+                more[i] |= m
                 times[i] += 1 + t
                 own.append(i)
             asked.append((r["g"], r["bucket"], np.array(own, np.int64)))
-        sizes = np.array([len(c) for c in known], np.int64)
-        with tempfile.TemporaryDirectory() as folder:
-            space = Space(folder, budget)
-            text = space.full(int((sizes + 1).sum()), 0, np.uint16)
-            starts = np.cumsum(sizes + 1) - sizes - 1
-            joined = np.frombuffer(b"\0".join(known), np.uint8)
-            text[: len(joined)] = joined
-            text += 1
-            text[starts + sizes] = 0
-            order, shared = suffix_array(text, space, length)
-            deep = shared >= length
-            deep[:-1] |= deep[1:]
-            repeats = np.zeros(len(text) + 1, bool)
-            repeats[order[deep]] = True
-            del order, shared, text
+        # A stretch whose least gram is in no other stretch, and once in it, has nothing to be compared with.
+        _, at, n = np.unique(np.array(key_of, np.int64), return_inverse=True, return_counts=True)
+        sort = (n[at] > 1) | (np.array(more) > 0)
+        contents = list(known)
+        order = np.concatenate([np.flatnonzero(sort), np.flatnonzero(~sort)])
+        back = np.empty(len(order), np.int64)
+        back[order] = np.arange(len(order))
+        asked = [(g, bucket, back[own]) for g, bucket, own in asked]
+        times = np.array(times)[order]
+        sizes = np.array([len(c) for c in contents], np.int64)[order]
+        starts = np.cumsum(sizes + 1) - sizes - 1
+        repeats = np.zeros(int((sizes + 1).sum()) + 1, bool)
+        m = int(sort.sum())
+        if m:
+            with tempfile.TemporaryDirectory() as folder:
+                space = Space(folder, budget)
+                text = space.full(int((sizes[:m] + 1).sum()), 0, np.uint16)
+                joined = np.frombuffer(b"\0".join(contents[i] for i in order[:m].tolist()), np.uint8)
+                text[: len(joined)] = joined
+                text += 1
+                text[starts[:m] + sizes[:m]] = 0
+                order, shared = suffix_array(text, space, length)
+                deep = shared >= length
+                deep[:-1] |= deep[1:]
+                repeats[order[deep]] = True
+                del order, shared, text
         # Starts of windows that lie in one stretch; those of stretches that came twice all repeat.
         windows = sizes - length + 1
         inside = np.zeros(len(repeats) + 1, np.int8)
@@ -205,7 +233,7 @@ def _sort_shard(length: int, budget: int):
         np.add.at(inside, starts + windows, -1)
         inside = np.cumsum(inside)[: len(repeats)] > 0
         whole = np.zeros(len(repeats) + 1, np.int8)
-        many = np.array(times) > 1
+        many = times > 1
         np.add.at(whole, starts[many], 1)
         np.add.at(whole, (starts + windows)[many], -1)
         repeats = (repeats | (np.cumsum(whole)[: len(repeats)] > 0)) & inside
