@@ -79,6 +79,16 @@ def prefix_hash(data: np.ndarray) -> np.ndarray:
 
 def words(data: np.ndarray, offsets: np.ndarray, lower: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """(hash, first byte, end, row) of each maximal run of bytes that are not white space."""
+    parts = [(_words(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i], lower), offsets[i], i) for i, j in runs(offsets, 1 << 17)]
+    z = np.zeros(0, np.int64)
+    if not parts:
+        return np.zeros(0, U64), z, z, z
+    h = np.concatenate([x[0] for x, _, _ in parts])
+    a, b = (np.concatenate([x[k] + at for x, at, _ in parts]) for k in (1, 2))
+    return h, a, b, np.concatenate([x[3] + i for x, _, i in parts])
+
+
+def _words(data: np.ndarray, offsets: np.ndarray, lower: bool):
     if not len(data):
         z = np.zeros(0, np.int64)
         return np.zeros(0, U64), z, z, z
