@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from nestspark.functions.session import table, workers_can_import
 
-from nestspark.llm import chat, exact_dedup, jaccard_join, katz, mixing, sentence_dedup, substring_dedup
+from nestspark.llm import chat, exact_dedup, jaccard_join, katz, language, mixing, nearest, pieces, sentence_dedup, substring_dedup
 
 
 def op5_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -96,6 +96,32 @@ def op1_sentence_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_sentences", "n_removed", "n_spans", "text")
 
 
+def op2_block_matrix_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    workers_can_import(spark)
+    return nearest.nearest(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 100 == 0)
+
+
+OP2 = r"""
+WITH v AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS e FROM embeddings
+  WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0
+    AND len(list_filter(embedding, lambda x: x <> 0)) > 0),
+p AS (SELECT q.vec_id AS query_id, c.vec_id, list_distance(q.e, c.e) AS score
+  FROM v q JOIN v c ON q.vec_id % 100 = 0 AND q.vec_id <> c.vec_id AND len(q.e) = len(c.e)),
+r AS (SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score, vec_id) AS INTEGER) AS rank, vec_id, score FROM p)
+SELECT * FROM r WHERE rank <= 10
+"""
+
+
+def op3_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    workers_can_import(spark)
+    return language.identify(table(spark, sf_dir, "documents"))
+
+
+def op6_merge_dropout(spark: SparkSession, sf_dir: str) -> DataFrame:
+    workers_can_import(spark)
+    return pieces.round_trips(table(spark, sf_dir, "documents"))
+
+
 def op7_partenum_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     workers_can_import(spark)
     return jaccard_join.near_duplicates(table(spark, sf_dir, "documents"))
@@ -114,8 +140,11 @@ def op9_katz_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict:
     return {
         "op1_sentence_spans": op1_sentence_spans,
+        "op2_block_matrix_join": op2_block_matrix_join,
+        "op3_language_id": op3_language_id,
         "op4_suffix_dedup": op4_suffix_dedup,
         "op5_chat_formatting": op5_chat_formatting,
+        "op6_merge_dropout": op6_merge_dropout,
         "op7_partenum_join": op7_partenum_join,
         "op8_chunk_recipe_dedup": op8_chunk_recipe_dedup,
         "op9_katz_scoring": op9_katz_scoring,
@@ -124,4 +153,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_chat_formatting": OP5, "op8_chunk_recipe_dedup": OP8, "op10_pareto_mix": OP10}
+    return {"op2_block_matrix_join": OP2, "op5_chat_formatting": OP5, "op8_chunk_recipe_dedup": OP8, "op10_pareto_mix": OP10}
