@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import os
 import tempfile
 
@@ -17,7 +18,7 @@ def workers_can_import(spark: SparkSession) -> None:
         env["PYTHONPATH"] = os.pathsep.join(x for x in (ROOT, env.get("PYTHONPATH", "")) if x)
 
 
-def cut(df: DataFrame) -> DataFrame:
+def cut(df: DataFrame, release: bool = False) -> DataFrame:
     """Writes ``df`` to the reliable checkpoint folder and reads on from there.
 
     The folder is the session's ``spark.checkpoint.dir``; only where none is set (tests on one
@@ -27,7 +28,12 @@ def cut(df: DataFrame) -> DataFrame:
     if context.getCheckpointDir() is None:
         folder = df.sparkSession.conf.get("spark.checkpoint.dir", None)
         context.setCheckpointDir(folder or tempfile.mkdtemp(prefix="checkpoints-"))
-    return df.checkpoint()
+    done = df.checkpoint()
+    if release:
+        del df
+        gc.collect()
+        context._jvm.System.gc()
+    return done
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
