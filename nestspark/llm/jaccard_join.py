@@ -30,9 +30,9 @@ from nestspark.functions.session import cut
 from nestspark.llm.components import components
 from nestspark.llm.packed import U64, bits_for, by_range, deltas, flat, mixed, planes, runs, undeltas, unplanes, words
 
-SETS = "doc_id long, n_shingles long, k1 long, k2 long"
+SETS = "doc_id long, n_shingles long, k1 long, k2 long, parity binary"
 BLOCKS = "bucket int, sigs binary, owner binary, sets binary"
-RUNS = "bucket int, sizes binary, sets binary"
+RUNS = "run long, members array<long>"
 PARITIES = 512
 
 
@@ -135,7 +135,7 @@ def _sets(seed: int):
             ids = batch.column("doc_id")
             for i, sizes, elements in shingle_sets(batch.column("text"), seed=seed):
                 k1, k2 = _keys(sizes, elements)
-                yield pa.RecordBatch.from_pydict({"doc_id": ids.slice(i, len(sizes)), "n_shingles": pa.array(sizes.astype(np.int64)), "k1": pa.array(k1), "k2": pa.array(k2)})
+                yield pa.RecordBatch.from_pydict({"doc_id": ids.slice(i, len(sizes)), "k1": pa.array(k1), "k2": pa.array(k2)} | _parity(sizes, elements)).select(["doc_id", "n_shingles", "k1", "k2", "parity"])
 
     return sets
 
@@ -170,7 +170,7 @@ def _blocks(bits: int, seed: int):
 
 
 def _runs(table: pa.Table) -> pa.Table:
-    """Runs of equal signatures of at least two sets, as sizes and members; the least member comes first."""
+    """Runs of equal signatures of at least two sets, each different one once; members in order."""
     rows = table.to_pylist()
     sig = np.concatenate([undeltas(r["sigs"]) for r in rows])
     key = np.concatenate([unplanes(r["sets"], np.int64)[unplanes(r["owner"], np.uint32)] for r in rows])
@@ -187,79 +187,34 @@ def _runs(table: pa.Table) -> pa.Table:
     at = np.flatnonzero(np.append(True, sig[1:] != sig[:-1])) if len(sig) else np.zeros(0, np.int64)
     sizes = np.diff(np.append(at, len(sig)))
     keep = sizes > 1
-    key = key[np.repeat(keep, sizes)]
-    return pa.table({"bucket": table.column("bucket").slice(0, 1), "sizes": pa.array([planes(sizes[keep].astype(np.uint32))]), "sets": pa.array([planes(key)])})
-
-
-def _members(batch_row: dict) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    sizes = unplanes(batch_row["sizes"], np.uint32).astype(np.int64)
-    return sizes, np.cumsum(sizes) - sizes, unplanes(batch_row["sets"], np.int64)
-
-
-def _stars(batches):
-    for batch in batches:
-        for r in batch.to_pylist():
-            sizes, at, key = _members(r)
-            if len(key):
-                a, b = np.repeat(key[at], sizes), key
-                pairs = np.unique(np.stack([a, b], axis=1)[a != b], axis=0)
-                yield pa.RecordBatch.from_pydict({"a": pa.array(pairs[:, 0]), "b": pa.array(pairs[:, 1])})
-
-
-def _bucket_sets(batches):
-    for batch in batches:
-        for r in batch.to_pylist():
-            key = np.unique(_members(r)[2])
-            yield pa.RecordBatch.from_pydict({"bucket": pa.array(np.full(len(key), r["bucket"], np.int32)), "k1": pa.array(key)})
-
-
-def _mixed_runs(runs_table: pa.Table, known: pa.Table):
-    """(sizes, starts, members, places in ``known``) and which runs hold several components."""
-    sizes, at, key = _members(runs_table.to_pylist()[0])
-    k = known.column("k1").to_numpy()
-    order = np.argsort(k)
-    place = order[np.minimum(np.searchsorted(k[order], key), len(k) - 1)] if len(k) else np.zeros(len(key), np.int64)
-    comp = known.column("component").to_numpy()[place] if len(k) else key
-    if not len(sizes):
-        return sizes, at, key, place, comp, np.zeros(0, bool)
-    return sizes, at, key, place, comp, np.minimum.reduceat(comp, at) != np.maximum.reduceat(comp, at)
-
-
-def _unsettled(runs_table: pa.Table, known: pa.Table) -> pa.Table:
-    """Sets in runs that hold several components."""
-    if not runs_table.num_rows or not known.num_rows:
-        return pa.table({"bucket": pa.array([], pa.int32()), "k1": pa.array([], pa.int64()), "component": pa.array([], pa.int64())})
-    sizes, _, key, _, comp, several = _mixed_runs(runs_table, known)
-    mine = np.repeat(several, sizes)
-    k, i = np.unique(key[mine], return_index=True)
-    bucket = runs_table.column("bucket")[0].as_py()
-    return pa.table({"bucket": pa.array(np.full(len(k), bucket, np.int32)), "k1": pa.array(k), "component": pa.array(comp[mine][i])})
-
-
-def _across(runs_table: pa.Table, known: pa.Table) -> pa.Table:
-    """Pairs across components, in runs that hold several, that pass the bound."""
+    key, sizes = key[np.repeat(keep, sizes)], sizes[keep]
+    at = np.cumsum(sizes) - sizes
+    # Members name a run: two runs of the same sets say the same.
+    sums = np.add.reduceat(mixed(key.view(U64)), at) if len(at) else np.zeros(0, U64)
+    name = mixed(sums + sizes.astype(U64)).view(np.int64)
+    name, one = np.unique(name, return_index=True)
+    pick = np.repeat(at[one] - (np.cumsum(sizes[one]) - sizes[one]), sizes[one]) + np.arange(sizes[one].sum())
+    offsets = np.concatenate(([0], np.cumsum(sizes[one]))).astype(np.int32)
+    return pa.table({"run": pa.array(name), "members": pa.ListArray.from_arrays(pa.array(offsets), pa.array(key[pick]))})
+
+
+def _across(table: pa.Table) -> pa.Table:
+    """Pairs across components within runs that pass the bound, of (run, k1, component, n_shingles, parity) rows."""
+    run, key, comp, n = (table.column(c).to_numpy() for c in ("run", "k1", "component", "n_shingles"))
+    bit = np.frombuffer(b"".join(table.column("parity").to_pylist()), U64).reshape(-1, PARITIES // 64)
+    order = np.lexsort((comp, run))
     a_out, b_out = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
-    if runs_table.num_rows and known.num_rows:
-        have = np.sort(known.column("k1").to_numpy())
-        sizes, at, key = _members(runs_table.to_pylist()[0])
-        held = np.isin(key, have)  # only runs all of whose members came
-        whole = np.minimum.reduceat(held, at) if len(at) else np.zeros(0, bool)
-        sizes, key = sizes[whole], key[np.repeat(whole, sizes)]
-        at = np.cumsum(sizes) - sizes
-        order = np.argsort(known.column("k1").to_numpy())
-        place = order[np.searchsorted(have, key)]
-        comp, n = known.column("component").to_numpy()[place], known.column("n_shingles").to_numpy()
-        bit = np.frombuffer(b"".join(known.column("parity").to_pylist()), U64).reshape(-1, PARITIES // 64)
-        for f, s in zip(at.tolist(), sizes.tolist()):
-            c, p = comp[f : f + s], place[f : f + s]
-            for i in range(s - 1):
-                rest = np.flatnonzero(c[i + 1 :] != c[i]) + i + 1
-                if len(rest):
-                    ok = passes(n[p[i]], n[p[rest]], bit[p[i]], bit[p[rest]])
-                    b_out.append(key[f + rest[ok]])
-                    a_out.append(np.full(len(b_out[-1]), key[f + i]))
-    pairs = np.stack([np.concatenate(a_out), np.concatenate(b_out)], axis=1)
-    pairs = np.unique(np.sort(pairs, axis=1), axis=0) if len(pairs) else pairs
+    cuts = np.flatnonzero(np.append(True, run[order][1:] != run[order][:-1]))
+    for f, t in zip(cuts.tolist(), [*cuts[1:].tolist(), len(order)]):
+        p = order[f:t]
+        c = comp[p]
+        for i, behind in enumerate(np.searchsorted(c, c, "right").tolist()):
+            rest = p[behind:]  # members of later components
+            ok = rest[passes(n[p[i]], n[rest], bit[p[i]], bit[rest])]
+            b_out.append(key[ok])
+            a_out.append(np.full(len(ok), key[p[i]]))
+    pairs = np.sort(np.stack([np.concatenate(a_out), np.concatenate(b_out)], axis=1), axis=1)
+    pairs = np.unique(pairs, axis=0)
     return pa.table({"a": pa.array(pairs[:, 0]), "b": pa.array(pairs[:, 1])})
 
 
@@ -295,7 +250,7 @@ def _whole(sizes: np.ndarray, elements: np.ndarray) -> dict:
     return {"elements": pa.array([elements[a : a + n].tobytes() for a, n in zip(at, sizes.tolist())], pa.binary())}
 
 
-PARITY, WHOLE = "k1 long, n_shingles long, parity binary", "k1 long, elements binary"
+WHOLE = "k1 long, elements binary"
 
 
 def _verify(batches):
@@ -328,24 +283,27 @@ def near_duplicates(docs: DataFrame, range_bytes: int = 16 << 20) -> DataFrame:
     total = sets.agg(F.coalesce(F.sum("n_shingles"), F.lit(0))).first()[0] * 6
     bits = bits_for(total, range_bytes)
     blocks = texts.mapInArrow(_blocks(bits, seed), BLOCKS)
-    met = cut(blocks.groupBy("bucket").applyInArrow(_runs, RUNS))
+    met = cut(blocks.groupBy("bucket").applyInArrow(_runs, RUNS).distinct(), release=True)
+    sketches = sets.filter("n_shingles > 0").select("k1", "n_shingles", "parity").dropDuplicates(["k1"])
     nodes = classes.select("k1", "least")
-    stars = cut(met.mapInArrow(_stars, "a long, b long").distinct())
-    links = cut(_linked(texts, sets, stars, seed, bounded=True))
+    # The least member with each other one.
+    first = F.element_at("members", 1)
+    stars = met.select(first.alias("a"), F.explode(F.slice("members", 2, F.size("members"))).alias("b")).distinct()
+    x, y = (sketches.select(F.col("k1").alias(k), F.col("n_shingles").alias(f"n{k}"), F.col("parity").alias(v)) for k, v in (("a", "x"), ("b", "y")))
+    stars = cut(stars.join(x, "a").join(y, "b").select("a", "b", "na", "nb", "x", "y").mapInArrow(_bound, "a long, b long"))
+    links = cut(_linked(texts, sets, stars, seed), release=True)
     known = _components_of(links)
-    # Runs that hold several components yet.
-    named = met.mapInArrow(_bucket_sets, "bucket int, k1 long").join(known, "k1", "left")
-    named = named.select("bucket", "k1", F.coalesce("component", "k1").alias("component"))
-    left = cut(met.groupBy("bucket").cogroup(named.groupBy("bucket")).applyInArrow(_unsettled, "bucket int, k1 long, component long"))
-    if not left.isEmpty():
-        wanted = left.select("k1").distinct()
-        sketched = left.join(_of_sets(texts, sets, wanted).mapInArrow(_of_wanted(seed, _parity), PARITY), "k1")
-        sketched = sketched.select("bucket", "k1", "component", "n_shingles", "parity")
-        across = met.groupBy("bucket").cogroup(sketched.groupBy("bucket")).applyInArrow(_across, "a long, b long").distinct()
-        across = cut(across.join(stars, ["a", "b"], "left_anti"))
-        if not across.isEmpty():
-            links = cut(links.unionAll(_linked(texts, sets, across, seed, bounded=False)))
-            known = _components_of(links)
+    # Runs that hold several components yet: all pairs across them.
+    members = met.select("run", F.explode("members").alias("k1")).join(known, "k1", "left")
+    members = members.select("run", "k1", F.coalesce("component", "k1").alias("component"))
+    open_runs = members.groupBy("run").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low <> high")
+    left = members.join(open_runs.select("run"), "run", "left_semi").join(sketches, "k1")
+    left = left.withColumn("part", F.pmod("run", F.lit(1 << bits)))
+    across = left.groupBy("part").applyInArrow(_across_part, "a long, b long").distinct()
+    across = cut(across.join(stars, ["a", "b"], "left_anti"))
+    if not across.isEmpty():
+        links = cut(links.unionAll(_linked(texts, sets, across, seed)), release=True)
+        known = _components_of(links)
     ends = links.select(F.explode(F.array("a", "b")).alias("k1")).groupBy("k1").agg(F.count(F.lit(1)).alias("n_links"))
     named = nodes.join(known, "k1", "left").select("k1", "least", F.coalesce("component", "k1").alias("component"))
     ids = named.groupBy("component").agg(F.min("least").alias("component_id"))
@@ -366,18 +324,14 @@ def _of_sets(texts: DataFrame, sets: DataFrame, wanted: DataFrame) -> DataFrame:
     return texts.join(one, texts["doc_id"].eqNullSafe(one["least"])).select("k1", "text")
 
 
-def _linked(texts: DataFrame, sets: DataFrame, pairs: DataFrame, seed: int, bounded: bool) -> DataFrame:
+def _across_part(table: pa.Table) -> pa.Table:
+    return _across(table.drop_columns(["part"]))
+
+
+def _linked(texts: DataFrame, sets: DataFrame, pairs: DataFrame, seed: int) -> DataFrame:
     """The pairs that reach the similarity, by their whole sets."""
     ends = pairs.select(F.explode(F.array("a", "b")).alias("k1")).distinct()
-    own = _of_sets(texts, sets, ends)
-    if bounded:
-        parity = cut(own.mapInArrow(_of_wanted(seed, _parity), PARITY))
-        pairs = pairs.join(parity.select(F.col("k1").alias("a"), F.col("n_shingles").alias("na"), F.col("parity").alias("x")), "a")
-        pairs = pairs.join(parity.select(F.col("k1").alias("b"), F.col("n_shingles").alias("nb"), F.col("parity").alias("y")), "b")
-        pairs = cut(pairs.mapInArrow(_bound, "a long, b long"))
-        ends = pairs.select(F.explode(F.array("a", "b")).alias("k1")).distinct()
-        own = _of_sets(texts, sets, ends)
-    whole = cut(own.mapInArrow(_of_wanted(seed, _whole), WHOLE))
+    whole = cut(_of_sets(texts, sets, ends).mapInArrow(_of_wanted(seed, _whole), WHOLE), release=True)
     x = whole.select(F.col("k1").alias("a"), F.col("elements").alias("x"))
     y = whole.select(F.col("k1").alias("b"), F.col("elements").alias("y"))
     return pairs.join(x, "a").join(y, "b").select("a", "b", "x", "y").mapInArrow(_verify, "a long, b long").distinct()
