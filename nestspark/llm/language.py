@@ -127,6 +127,22 @@ def _predict(shared):
     return predict
 
 
+def keep_identified(docs: DataFrame, model: dict, least: float) -> DataFrame:
+    """The rows of ``docs``, all columns as they are, whose language is found with a score of ``least`` or more."""
+    shared = docs.sparkSession.sparkContext.broadcast(model)
+    columns = docs.columns
+
+    def keep(batches):
+        scored = _predict(shared)
+        for batch in batches:
+            n = batch.num_rows
+            asked = pa.RecordBatch.from_arrays([pa.nulls(n, pa.int64()), pa.nulls(n, pa.bool_()), batch.column("text")], ["doc_id", "held", "text"])
+            (made,) = scored([asked])
+            yield batch.filter(pa.array([p != "und" and s >= least for p, s in zip(made.column(2).to_pylist(), made.column(3).to_pylist())], pa.bool_()))
+
+    return docs.select(columns).mapInArrow(keep, docs.schema)
+
+
 def predict(docs: DataFrame, model: dict, held: Column) -> DataFrame:
     """(doc_id, held_out, lang_pred, score) of each row."""
     shared = docs.sparkSession.sparkContext.broadcast(model)

@@ -137,8 +137,15 @@ def op9_katz_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return katz.katz_scores(table(spark, sf_dir, "documents"))
 
 
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict:
     return {
+        "pipeline": pipeline,
         "op1_sentence_spans": op1_sentence_spans,
         "op2_block_matrix_join": op2_block_matrix_join,
         "op3_language_id": op3_language_id,
