@@ -26,7 +26,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from nestspark.llm.packed import (
-    U64, bits_for, by_range, deltas, flat, in_groups, mixed, planes, undeltas, unplanes, words,
+    U64, bits_for, by_range, deltas, flat, in_groups, mixed, planes, raw_planes, raw_unplanes, squeeze,
+    undeltas, unplanes, unsqueeze, words,
 )
 
 END = U64(0x1B873593CC9E2D51)
@@ -187,7 +188,7 @@ def _answer_pairs(table: pa.Table) -> pa.Table:
     out, i, j = [], 0, 0
     for r, own_u, own_v in zip(rows, us, vs):
         mine = u_at[i : i + len(own_u)]
-        stat = b"".join(planes(s[mine].astype(np.uint32)) for s in stats) + planes(sums[mine].astype(np.uint64))
+        stat = squeeze(b"".join(raw_planes(s[mine].astype(np.uint32)) for s in stats) + raw_planes(sums[mine].astype(np.uint64)))
         out.append((2, r["g"], bucket, 0, 0, planes(total[at[j : j + len(own_v)]].astype(np.uint32)), stat, kinds.astype(np.int64).tobytes()))
         i, j = i + len(own_u), j + len(own_v)
     return _table(out, ANSWER)
@@ -222,10 +223,10 @@ def _score(bits: int):
         kinds = np.zeros(CUT + 1, np.int64)
         for (_, a, b), r in zip(cuts, got):
             kinds += np.frombuffer(r["c"], np.int64)
-            m = b - a
+            m, stat = b - a, unsqueeze(r["b"])
             for s in range(CUT + 1):
-                np.add.at(stats[s], us[a:b], unplanes(r["b"][4 * m * s : 4 * m * (s + 1)], np.uint32))
-            np.add.at(sums, us[a:b], unplanes(r["b"][4 * m * (CUT + 1) :], np.uint64))
+                np.add.at(stats[s], us[a:b], raw_unplanes(stat[4 * m * s : 4 * m * (s + 1)], np.uint32))
+            np.add.at(sums, us[a:b], raw_unplanes(stat[4 * m * (CUT + 1) :], np.uint64))
         d = discounts(kinds)
         bottom = x.n + 0.5 * (x.v + 1)
         uni = (x.count + 0.5) / bottom

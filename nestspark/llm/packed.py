@@ -108,17 +108,34 @@ def _words(data: np.ndarray, offsets: np.ndarray, lower: bool):
     return h, a, b, np.repeat(np.arange(len(offsets) - 1), counts)
 
 
-def planes(x: np.ndarray) -> bytes:
-    """Bytes of unsigned integers, transposed so that bytes of like weight stand together."""
+def squeeze(b: bytes) -> bytes:
+    """zstd, behind the length."""
+    return len(b).to_bytes(8, "little") + pa.Codec("zstd", 1).compress(b, asbytes=True)
+
+
+def unsqueeze(b: bytes) -> bytes:
+    return pa.Codec("zstd").decompress(b[8:], int.from_bytes(b[:8], "little"), asbytes=True)
+
+
+def raw_planes(x: np.ndarray) -> bytes:
+    """Bytes of integers, transposed so that bytes of like weight stand together."""
     x = np.ascontiguousarray(x)
     return np.ascontiguousarray(x.view(np.uint8).reshape(len(x), x.itemsize).T).tobytes()
 
 
-def unplanes(b: bytes, kind) -> np.ndarray:
+def raw_unplanes(b: bytes, kind) -> np.ndarray:
     size = np.dtype(kind).itemsize
     return np.ascontiguousarray(np.frombuffer(b, np.uint8).reshape(size, -1).T).reshape(-1).view(kind)
 
 
+def planes(x: np.ndarray) -> bytes:
+    return squeeze(raw_planes(x))
+
+
+def unplanes(b: bytes, kind) -> np.ndarray:
+    return raw_unplanes(unsqueeze(b), kind)
+
+
 def deltas(sorted_keys: np.ndarray) -> bytes:
     return planes(np.diff(sorted_keys, prepend=sorted_keys.dtype.type(0)))
 
