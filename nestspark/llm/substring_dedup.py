@@ -97,7 +97,7 @@ class _Stretches:
         return np.unique(mixed(np.concatenate(self.grams)) if self.grams else np.zeros(0, U64), return_counts=True)
 
     def asked(self, answers: list[dict], bits: int):
-        """Different stretches that may repeat, by shard, in the order of their first places.
+        """Different stretches that may repeat, by shard, in the order of their bytes: rows of a group may come in any order.
 
         Gives {shard: (numbers of contents, contents, keys, came twice, least gram may occur twice in it)}
         and keeps each live stretch's shard and number.
@@ -129,6 +129,14 @@ class _Stretches:
             else:
                 twice[j] = True
             number[i] = j
+        for s, (known, *columns) in shards.items():
+            order = sorted(range(len(known)), key=columns[0].__getitem__)
+            columns = [[c[i] for i in order] for c in columns]
+            back = np.empty(len(order), np.int64)
+            back[order] = np.arange(len(order))
+            mine = shard == s
+            number[mine] = back[number[mine]]
+            shards[s] = (known, *columns)
         self.shard, self.number = shard, number
         return shards
 
