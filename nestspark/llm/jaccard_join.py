@@ -33,7 +33,7 @@ from nestspark.llm.packed import U64, bits_for, by_range, deltas, flat, mixed, p
 SETS = "doc_id long, n_shingles long, k1 long, k2 long, parity binary"
 BLOCKS = "bucket int, sigs binary, owner binary, sets binary"
 RUNS = "run long, members array<long>"
-PARITIES = 512
+PARITIES = 1024
 
 
 def bands(most: int) -> tuple[np.ndarray, np.ndarray]:
@@ -266,7 +266,7 @@ def _verify(batches):
         yield pa.RecordBatch.from_arrays([batch.column("a").filter(keep), batch.column("b").filter(keep)], ["a", "b"])
 
 
-def near_duplicates(docs: DataFrame, range_bytes: int = 16 << 20) -> DataFrame:
+def near_duplicates(docs: DataFrame, range_bytes: int = 32 << 20) -> DataFrame:
     """(doc_id, n_shingles, component_id, n_links) of each row.
 
     ``n_links`` counts verified links of the row's set to different sets, which are enough to span its
