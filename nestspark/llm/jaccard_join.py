@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 
 from nestspark.functions.session import cut
 from nestspark.llm.components import components
-from nestspark.llm.packed import U64, bits_for, by_range, deltas, flat, mixed, planes, runs, undeltas, unplanes, words
+from nestspark.llm.packed import U64, bits_for, by_range, deltas, flat, mixed, planes, runs, tidied, undeltas, unplanes, words
 
 SETS = "doc_id long, n_shingles long, k1 long, k2 long, parity binary"
 BLOCKS = "bucket int, sigs binary, owner binary, sets binary"
@@ -255,15 +255,16 @@ WHOLE = "k1 long, elements binary"
 
 def _verify(batches):
     for batch in batches:
-        keep = []
-        for x, y in zip(batch.column("x").to_pylist(), batch.column("y").to_pylist()):
-            x, y = np.frombuffer(x, U64), np.frombuffer(y, U64)
-            i = np.searchsorted(y, x)
-            i[i == len(y)] = 0
-            both = int(np.count_nonzero(y[i] == x))
-            keep.append(100 * both >= 80 * (len(x) + len(y) - both))
-        keep = pa.array(keep, pa.bool_())
-        yield pa.RecordBatch.from_arrays([batch.column("a").filter(keep), batch.column("b").filter(keep)], ["a", "b"])
+        for at in range(0, batch.num_rows, 256):
+            part, keep = batch.slice(at, 256), []
+            for x, y in zip(part.column("x"), part.column("y")):
+                x, y = (np.frombuffer(v.as_buffer(), U64) for v in (x, y))
+                i = np.searchsorted(y, x)
+                i[i == len(y)] = 0
+                both = int(np.count_nonzero(y[i] == x))
+                keep.append(100 * both >= 80 * (len(x) + len(y) - both))
+            keep = pa.array(keep, pa.bool_())
+            yield pa.RecordBatch.from_arrays([part.column("a").filter(keep), part.column("b").filter(keep)], ["a", "b"])
 
 
 def near_duplicates(docs: DataFrame, range_bytes: int = 32 << 20) -> DataFrame:
@@ -274,7 +275,7 @@ def near_duplicates(docs: DataFrame, range_bytes: int = 32 << 20) -> DataFrame:
     """
     texts = docs.select("doc_id", "text")
     for seed in range(8):
-        sets = cut(texts.mapInArrow(_sets(seed), SETS))
+        sets = cut(texts.mapInArrow(tidied(_sets(seed)), SETS))
         classes = sets.filter("n_shingles > 0").groupBy("k1").agg(
             F.min("doc_id").alias("least"), F.max("n_shingles").alias("n_shingles"), F.min("k2").alias("k2"), F.max("k2").alias("other"),
         )
@@ -282,7 +283,7 @@ def near_duplicates(docs: DataFrame, range_bytes: int = 32 << 20) -> DataFrame:
             break
     total = sets.agg(F.coalesce(F.sum("n_shingles"), F.lit(0))).first()[0] * 6
     bits = bits_for(total, range_bytes)
-    blocks = texts.mapInArrow(_blocks(bits, seed), BLOCKS)
+    blocks = texts.mapInArrow(tidied(_blocks(bits, seed)), BLOCKS)
     met = cut(blocks.groupBy("bucket").applyInArrow(_runs, RUNS).distinct(), release=True)
     sketches = sets.filter("n_shingles > 0").select("k1", "n_shingles", "parity").dropDuplicates(["k1"])
     nodes = classes.select("k1", "least")
@@ -290,7 +291,7 @@ def near_duplicates(docs: DataFrame, range_bytes: int = 32 << 20) -> DataFrame:
     first = F.element_at("members", 1)
     stars = met.select(first.alias("a"), F.explode(F.slice("members", 2, F.size("members"))).alias("b")).distinct()
     x, y = (sketches.select(F.col("k1").alias(k), F.col("n_shingles").alias(f"n{k}"), F.col("parity").alias(v)) for k, v in (("a", "x"), ("b", "y")))
-    stars = cut(stars.join(x, "a").join(y, "b").select("a", "b", "na", "nb", "x", "y").mapInArrow(_bound, "a long, b long"))
+    stars = cut(stars.join(x, "a").join(y, "b").select("a", "b", "na", "nb", "x", "y").mapInArrow(tidied(_bound), "a long, b long"))
     links = cut(_linked(texts, sets, stars, seed), release=True)
     known = _components_of(links)
     # Runs that hold several components yet: all pairs across them.
@@ -331,10 +332,10 @@ def _across_part(table: pa.Table) -> pa.Table:
 def _linked(texts: DataFrame, sets: DataFrame, pairs: DataFrame, seed: int) -> DataFrame:
     """The pairs that reach the similarity, by their whole sets."""
     ends = pairs.select(F.explode(F.array("a", "b")).alias("k1")).distinct()
-    whole = cut(_of_sets(texts, sets, ends).mapInArrow(_of_wanted(seed, _whole), WHOLE), release=True)
+    whole = cut(_of_sets(texts, sets, ends).mapInArrow(tidied(_of_wanted(seed, _whole)), WHOLE), release=True)
     x = whole.select(F.col("k1").alias("a"), F.col("elements").alias("x"))
     y = whole.select(F.col("k1").alias("b"), F.col("elements").alias("y"))
-    return pairs.join(x, "a").join(y, "b").select("a", "b", "x", "y").mapInArrow(_verify, "a long, b long").distinct()
+    return pairs.join(x, "a").join(y, "b").select("a", "b", "x", "y").mapInArrow(tidied(_verify), "a long, b long").distinct()
 
 
 def _bound(batches):

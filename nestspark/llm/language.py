@@ -25,6 +25,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from nestspark.llm.packed import tidied
+
 LONGEST = 5
 WORD = re.compile(r"[^\W\d_]+")
 RESULT = "doc_id long, held_out boolean, lang_pred string, score double"
@@ -140,13 +142,13 @@ def keep_identified(docs: DataFrame, model: dict, least: float) -> DataFrame:
             (made,) = scored([asked])
             yield batch.filter(pa.array([p != "und" and s >= least for p, s in zip(made.column(2).to_pylist(), made.column(3).to_pylist())], pa.bool_()))
 
-    return docs.select(columns).mapInArrow(keep, docs.schema)
+    return docs.select(columns).mapInArrow(tidied(keep), docs.schema)
 
 
 def predict(docs: DataFrame, model: dict, held: Column) -> DataFrame:
     """(doc_id, held_out, lang_pred, score) of each row."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    return docs.select("doc_id", held.alias("held"), "text").mapInArrow(_predict(shared), RESULT)
+    return docs.select("doc_id", held.alias("held"), "text").mapInArrow(tidied(_predict(shared)), RESULT)
 
 
 def identify(docs: DataFrame, folds: int = 3, held_fold: int = 1, **bounds) -> DataFrame:

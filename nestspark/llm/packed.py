@@ -9,6 +9,9 @@ keys arrive at most once from each group, blocks are balanced by the hash, and n
 
 from __future__ import annotations
 
+import ctypes
+import gc
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -173,5 +176,18 @@ def in_groups(docs: DataFrame, columns: list[str], each: int = 4 << 20) -> tuple
     return docs.select(*columns).withColumn("g", g), total
 
 
-def column(table: pa.Table, name: str):
-    return table.column(name).to_pylist()
+def tidied(work):
+    """A mapInArrow function that hands memory back when its partition is done: workers live on, idle."""
+
+    def tidy(batches):
+        try:
+            yield from work(batches)
+        finally:
+            gc.collect()
+            pa.default_memory_pool().release_unused()
+            try:
+                ctypes.CDLL("libc.so.6").malloc_trim(0)
+            except (AttributeError, OSError):
+                pass  # another C library
+
+    return tidy
