@@ -8,13 +8,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nestspark.functions.session import table, workers_can_import
+from nestspark.functions.session import cut, table, workers_can_import
 from nestspark.operators import bloom, contain as con, flat, naive
 from nestspark.operators.cache import HotLists
 from nestspark.operators.index import build
 from nestspark.operators.query import QueryBatch
 from nestspark.plans import metrics, workload
 from nestspark.sources import collections as col, synth
+from nestspark.sources.shred import Shredded
 
 ONE = "{F,{Brand#4,R}}"
 TWO = "{F,{Brand#4,R},{Brand#2,N}}"
@@ -324,6 +325,7 @@ def _counters(spark, d):
 
 def _experiment(sets, spark, how: str = "fresh", at: str = "root", n: int = 100, **options) -> DataFrame:
     """(answer, queries, answered, self) of positive and negative halves: positives find themselves, negatives nothing."""
+    sets = Shredded(cut(sets.nodes))  # made once, as an index on disk would be
     good, bad = workload.benchmark(sets, n, how=how, at=at)
     index, out = build(sets), None
     for name, half in (("positive", good), ("negative", bad)):
@@ -354,12 +356,12 @@ for _name, _set in (("exp3_json", col.user_events), ("exp3_markup", col.pages),
 @_add("exp5_bloom_deep")
 def _exp5(spark, d):
     """Records that pass filters of 20, 64 and 256 bits for all-negative queries, next to the number of tests made."""
-    sets = synth.nested_sets(spark, 300, "deep", max_depth=7)
+    sets = Shredded(cut(synth.nested_sets(spark, 100, "deep", max_depth=7, max_nodes=1000).nodes))
     _, bad = workload.benchmark(sets, 100, at="deepest")
     batch, index, out = QueryBatch.of(spark, bad), build(sets), None
     for m, atoms in ((20, "all"), (64, "all"), (256, "all"), (20, "rare")):
         passed = bloom.survivors(bloom.attach(index, m, atoms=atoms), batch, index)
-        row = passed.agg(F.lit(m).alias("m"), F.lit(atoms).alias("atoms"), F.count(F.lit(1)).alias("passed"), F.lit(300 * len(bad)).cast("long").alias("tests"))
+        row = passed.agg(F.lit(m).alias("m"), F.lit(atoms).alias("atoms"), F.count(F.lit(1)).alias("passed"), F.lit(sets.nodes.filter('depth = 0').count() * len(bad)).cast("long").alias("tests"))
         out = row if out is None else out.unionAll(row)
     return out
 
