@@ -96,6 +96,8 @@ def _told_apart(rows: DataFrame, clashing: DataFrame, fingerprint: Callable[[Col
     placed = placed.withColumn("print", fingerprint(F.col("chunk"))).join(clashing, ["print", "chunk"], "left")
     mark = F.struct("pos", "print", F.coalesce("nth", F.lit(0)).alias("nth"))
     lists = placed.groupBy("doc_id", "text_sha256").agg(F.array_sort(F.collect_set(mark)).alias("marks"))
-    lists = lists.select("doc_id", "text_sha256", F.transform("marks", lambda m: F.struct(m["print"], m["nth"])).alias("recipe"))
-    keys = [rows["doc_id"].eqNullSafe(lists["doc_id"]), rows["text_sha256"] == lists["text_sha256"]]
-    return rows.select("doc_id", "text_sha256").join(lists, keys).select(rows["doc_id"], rows["text_sha256"], "recipe")
+    lists = lists.select(
+        F.col("doc_id").alias("own_id"), F.col("text_sha256").alias("own_sha256"), F.transform("marks", lambda m: F.struct(m["print"], m["nth"])).alias("recipe")
+    )
+    same = F.col("doc_id").eqNullSafe(F.col("own_id")) & (F.col("text_sha256") == F.col("own_sha256"))
+    return rows.select("doc_id", "text_sha256").join(lists, same).select("doc_id", "text_sha256", "recipe")
