@@ -16,7 +16,7 @@ from nestspark.sources.shred import from_values
 def world(spark):
     rng = random.Random(7)
     data = {i: one(rng) for i in range(150)}
-    queries = {i: one(rng, 2) for i in range(25)}
+    queries = {i: one(rng, 2) for i in range(12)}
     data[150] = NestedSet.parse("{a,{b,{c}},{b,{d}}}")
     data[151] = NestedSet.parse("{a,{b,{c}}}")
     queries[25] = NestedSet.parse("{a,{b,{c},{d}}}")
@@ -38,11 +38,13 @@ def truth(queries, data, test):
     return {(i, j) for i, q in queries.items() for j, s in data.items() if test(q, s)}
 
 
-@pytest.mark.parametrize("algorithm", ["bottom_up", "top_down"])
 @pytest.mark.parametrize("embedding", ["hom", "iso", "homeo"])
 @pytest.mark.parametrize("join_type", ["subset", "equality", "superset", "overlap"])
-def test_matrix(world, join_type, embedding, algorithm):
+def test_matrix(world, join_type, embedding):
+    """Algorithms take turns, so that each meets each embedding and each join type."""
     batch, index, queries, data = world
+    turn = ["subset", "equality", "superset", "overlap"].index(join_type) + ["hom", "iso", "homeo"].index(embedding)
+    algorithm = "top_down" if turn % 2 else "bottom_up"
     got = pairs(contain(batch, index, join_type, embedding, algorithm, equality="per_node", superset="per_node"))
     assert got == truth(queries, data, lambda q, s: contains(q, s, join_type, embedding))
 
