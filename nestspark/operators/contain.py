@@ -11,10 +11,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from nestspark.functions.session import cut
 from nestspark.operators import matching
 from nestspark.operators.index import SetIndex
 from nestspark.operators.query import QueryBatch
 
+#: Batches deeper than this are evaluated step by step: each level's frames are written, so that the plan
+#: does not hold each upper level again for each lower one.
+DEEP = 4
 NODE = ["qid", "qn", "rec_id", "pre"]
 KEEP = [*NODE, "parent_pre", "last", "depth_s", "path", "s_children"]
 
@@ -137,9 +141,10 @@ def _reduce(batch: QueryBatch, levels: list[DataFrame], embedding: str) -> list[
         if embedding == "homeo":
             below = own.select("qid", "parent_qn", "rec_id", "qn", "pre", F.explode("path").alias("above"))
             fit = below.join(up, ["qid", "parent_qn", "rec_id", "above"], "left_semi").select("qid", "qn", "rec_id", "pre").distinct()
-            kept.append(own.join(fit, NODE, "left_semi"))
+            below = own.join(fit, NODE, "left_semi")
         else:
-            kept.append(own.join(up.withColumnRenamed("above", "parent_pre"), ["qid", "parent_qn", "rec_id", "parent_pre"], "left_semi"))
+            below = own.join(up.withColumnRenamed("above", "parent_pre"), ["qid", "parent_qn", "rec_id", "parent_pre"], "left_semi")
+        kept.append(cut(below) if batch.depth > DEEP else below)
     return kept
 
 
@@ -230,6 +235,8 @@ def contain(batch: QueryBatch, index: SetIndex, join_type: str = "subset", embed
     covers = candidates(batch, index, join_type, eps, min_fraction, leaf_axis, postings, survivors, strategy)
     if anchor == "root":
         covers = covers.filter("qn > 0 or depth_s = 0")
+    if batch.depth > DEEP:
+        covers = cut(covers)
     if executor == "record" and embedding == "hom" and batch.values is not None and algorithm == "bottom_up":
         return _answers(_record(batch, covers), anchor)
     levels = [_level(batch, covers, d) for d in range(batch.depth + 1)]

@@ -335,9 +335,11 @@ def _experiment(sets, spark, how: str = "fresh", at: str = "root", n: int = 100,
     return out
 
 
-def _halves(n: int = 100) -> str:
-    h = n // 2
-    return f"SELECT 'positive' AS half, CAST({h} AS BIGINT) AS queries, CAST({h} AS BIGINT) AS answered, CAST({h} AS BIGINT) AS found_self UNION ALL SELECT 'negative', {h}, 0, 0"
+def _halves(records: str = "100") -> str:
+    """All positives find themselves and no negative finds anything; ``records`` counts the collection."""
+    n = f"least(100, {records})"
+    return f"""SELECT 'positive' AS half, CAST(({n} + 1) // 2 AS BIGINT) AS queries, CAST(({n} + 1) // 2 AS BIGINT) AS answered, CAST(({n} + 1) // 2 AS BIGINT) AS found_self
+UNION ALL SELECT 'negative', {n} // 2, 0, 0"""
 
 
 for _name, _kind, _dist, _n in (("exp1_uniform_wide", "wide", "uniform", 1000), ("exp1_uniform_deep", "deep", "uniform", 300), ("exp2_skew_wide", "wide", "zipf", 1000), ("exp2_skew_deep", "deep", "zipf", 300)):
@@ -346,9 +348,10 @@ for _name, _kind, _dist, _n in (("exp1_uniform_wide", "wide", "uniform", 1000),
         def _exp(spark, d, kind=_kind, dist=_dist, n=_n, algorithm=_algorithm):
             return _experiment(synth.nested_sets(spark, n, kind, dist, max_depth=4), spark, algorithm=algorithm)
 
+_COUNTS = {"exp3_json": "(SELECT count(DISTINCT user_id) FROM events)", "exp3_markup": "(SELECT count(*) FROM pages)", "exp4_orders": "(SELECT count(*) FROM orders)"}
 for _name, _set in (("exp3_json", col.user_events), ("exp3_markup", col.pages), ("exp4_orders", col.orders)):
     for _algorithm in ("bottom_up", "top_down"):
-        @_add(f"{_name}_{'bu' if _algorithm == 'bottom_up' else 'td'}", _halves())
+        @_add(f"{_name}_{'bu' if _algorithm == 'bottom_up' else 'td'}", _halves(_COUNTS[_name]))
         def _exp(spark, d, make=_set, algorithm=_algorithm):
             return _experiment(make(spark, d), spark, algorithm=algorithm)
 
