@@ -11,8 +11,9 @@ left out of sets with at most z of them, which loses no pair: z + 1 equal parts
 3. In each run of equal signatures all sets are paired with the least one only. Pairs that pass an
    exact bound (sizes, and parities of hashed elements) are verified on the whole sets.
 4. In runs that still hold several components of verified links, all pairs across components that
-   pass the bound are verified as well. So no link is lost, and groups of thousands of near copies
-   never give all their pairs.
+   pass the bound are verified as well. So components are right, and every link lies inside one.
+5. All pairs inside each component are counted exactly, so no link is lost. A component of many sets is
+   dealt into chunks by hash, and each pair of chunks is a group of its own; small ones share groups.
 
 Edge cases: null and empty texts have no shingles, link with nothing and are their own component; fewer
 words than a shingle make one shingle of the whole sequence, of its own kind; repeated rows are copies; a
@@ -267,12 +268,104 @@ def _verify(batches):
             yield pa.RecordBatch.from_arrays([part.column("a").filter(keep), part.column("b").filter(keep)], ["a", "b"])
 
 
-def near_duplicates(docs: DataFrame, range_bytes: int = 32 << 20) -> DataFrame:
+def _pairs_inside(chunk: np.ndarray, sizes: np.ndarray, elements: list[np.ndarray], across: bool):
+    """Yields (i, others): the sets j, later in order of size, that reach the similarity with set i.
+
+    ``across``: of pairs of different chunks only; those of one chunk are in that chunk's own group.
+    """
+    order = np.argsort(sizes, kind="stable")
+    n, c = sizes[order], chunk[order]
+    at = np.concatenate(([0], np.cumsum(n)))
+    vocabulary, local = np.unique(np.concatenate([elements[i] for i in order.tolist()]), return_inverse=True)
+    mark = np.zeros(len(vocabulary), np.int64)
+    until = np.searchsorted(4 * n, 5 * n, "right")  # 4 x the larger is at most 5 x the smaller
+    for i in range(len(n) - 1):
+        j = int(until[i])
+        if j <= i + 1:
+            continue
+        own = local[at[i] : at[i + 1]]
+        mark[own] = 1
+        both = np.add.reduceat(mark[local[at[i + 1] : at[j]]], at[i + 1 : j] - at[i + 1])
+        mark[own] = 0
+        near = 100 * both >= 80 * (n[i] + n[i + 1 : j] - both)
+        if across:
+            near &= c[i + 1 : j] != c[i]
+        if near.any():
+            yield int(order[i]), order[i + 1 : j][near]
+
+
+def _inside(pairs: bool):
+    """Links of a group of (k1, component, chunk, lo, hi, elements) rows: (a, b), or the number of links of each k1."""
+
+    def inside(table: pa.Table) -> pa.Table:
+        key, comp, chunk = (table.column(c).to_numpy() for c in ("k1", "component", "chunk"))
+        _, one = np.unique(key, return_index=True)  # repeated rows may bring a set twice
+        one = one[np.argsort(comp[one], kind="stable")]
+        key, comp, chunk = key[one], comp[one], chunk[one]
+        across = table.column("lo")[0].as_py() != table.column("hi")[0].as_py()
+        blobs = table.column("elements").combine_chunks()
+        elements = [np.frombuffer(blobs[i].as_buffer(), U64) for i in one.tolist()]
+        sizes = np.array([len(e) for e in elements], np.int64)
+        count, a, b = np.zeros(len(key), np.int64), [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        cuts = np.flatnonzero(np.append(True, comp[1:] != comp[:-1]))
+        for f, t in zip(cuts.tolist(), [*cuts[1:].tolist(), len(key)]):
+            for i, others in _pairs_inside(chunk[f:t], sizes[f:t], elements[f:t], across):
+                count[f + i] += len(others)
+                count[f + others] += 1
+                if pairs:
+                    a.append(np.full(len(others), key[f + i]))
+                    b.append(key[f + others])
+        if not pairs:
+            return pa.table({"k1": pa.array(key[count > 0]), "n": pa.array(count[count > 0])})
+        ends = np.sort(np.stack([np.concatenate(a), np.concatenate(b)], axis=1), axis=1)
+        return pa.table({"a": pa.array(ends[:, 0]), "b": pa.array(ends[:, 1])})
+
+    return inside
+
+
+def _links_inside(texts: DataFrame, sets: DataFrame, known: DataFrame, seed: int, bits: int, pairs: bool, chunk_sets: int) -> DataFrame:
+    """All links, by exact counts within components: (a, b), or (k1, n) in one row a group."""
+    sized = known.join(sets.select("k1", "n_shingles").dropDuplicates(["k1"]), "k1")
+    chunks = F.greatest(F.ceil(F.sum("n_shingles") / (1 << 20)), F.least(F.ceil(F.count(F.lit(1)) / chunk_sets), F.lit(64)))
+    dealt = sized.groupBy("component").agg(chunks.cast("long").alias("chunks"))
+    own = known.join(dealt, "component").withColumn("chunk", F.pmod(F.xxhash64("k1"), "chunks"))
+    # A component in one chunk shares a group with others; else each pair of chunks is a group.
+    part = F.when(F.col("chunks") == 1, F.pmod(F.xxhash64("component"), F.lit(64 << bits))).otherwise(F.col("component"))
+    own = own.withColumn("part", part).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1)))
+    own = own.select("k1", "component", "chunk", "part", F.least("chunk", "other").alias("lo"), F.greatest("chunk", "other").alias("hi"), (F.col("chunks") > 1).alias("dealt"))
+    whole = _of_sets(texts, sets, known).mapInArrow(tidied(_of_wanted(seed, _whole)), WHOLE)
+    grouped = own.join(whole, "k1").groupBy("dealt", "part", "lo", "hi")
+    return grouped.applyInArrow(_inside(pairs), "a long, b long" if pairs else "k1 long, n long")
+
+
+def near_links(docs: DataFrame, range_bytes: int = 32 << 20, chunk_sets: int = 256) -> DataFrame:
+    """(a, b, doc_a, doc_b): each link of two different sets once, a < b; with the least doc_id of either set."""
+    texts, sets, nodes, known, seed, bits = _resolved(docs, range_bytes)
+    x, y = (nodes.select(F.col("k1").alias(k), F.col("least").alias(f"doc_{k}")) for k in ("a", "b"))
+    links = _links_inside(texts, sets, known, seed, bits, True, chunk_sets)
+    return links.join(x, "a").join(y, "b").select("a", "b", "doc_a", "doc_b")
+
+
+def near_duplicates(docs: DataFrame, range_bytes: int = 32 << 20, chunk_sets: int = 256) -> DataFrame:
     """(doc_id, n_shingles, component_id, n_links) of each row.
 
-    ``n_links`` counts verified links of the row's set to different sets, which are enough to span its
-    component; links within it that are implied are not all verified.
+    ``n_links`` is the number of different sets that the row's set reaches the similarity with: the rows
+    of ``near_links`` that have it, counted where they are found, so that they need not travel.
     """
+    texts, sets, nodes, known, seed, bits = _resolved(docs, range_bytes)
+    found = _links_inside(texts, sets, known, seed, bits, False, chunk_sets)
+    ends = found.groupBy("k1").agg(F.sum("n").alias("n_links"))
+    named = nodes.join(known, "k1", "left").select("k1", "least", F.coalesce("component", "k1").alias("component"))
+    ids = named.groupBy("component").agg(F.min("least").alias("component_id"))
+    named = named.join(ids, "component").join(ends, "k1", "left").select("k1", "component_id", "n_links")
+    lone = F.when(F.col("n_shingles") == 0, F.col("doc_id"))
+    return sets.join(named, "k1", "left").select(
+        "doc_id", "n_shingles", F.coalesce(lone, "component_id").alias("component_id"), F.coalesce("n_links", F.lit(0)).alias("n_links")
+    )
+
+
+def _resolved(docs: DataFrame, range_bytes: int):
+    """(texts, sets, nodes, components of nodes with a link, seed, bits)."""
     texts = docs.select("doc_id", "text")
     for seed in range(8):
         sets = cut(texts.mapInArrow(tidied(_sets(seed)), SETS))
@@ -305,14 +398,7 @@ def near_duplicates(docs: DataFrame, range_bytes: int = 32 << 20) -> DataFrame:
     if not across.isEmpty():
         links = cut(links.unionAll(_linked(texts, sets, across, seed)), release=True)
         known = _components_of(links)
-    ends = links.select(F.explode(F.array("a", "b")).alias("k1")).groupBy("k1").agg(F.count(F.lit(1)).alias("n_links"))
-    named = nodes.join(known, "k1", "left").select("k1", "least", F.coalesce("component", "k1").alias("component"))
-    ids = named.groupBy("component").agg(F.min("least").alias("component_id"))
-    named = named.join(ids, "component").join(ends, "k1", "left").select("k1", "component_id", "n_links")
-    lone = F.when(F.col("n_shingles") == 0, F.col("doc_id"))
-    return sets.join(named, "k1", "left").select(
-        "doc_id", "n_shingles", F.coalesce(lone, "component_id").alias("component_id"), F.coalesce("n_links", F.lit(0)).alias("n_links")
-    )
+    return texts, sets, nodes, known, seed, bits
 
 
 def _components_of(links: DataFrame) -> DataFrame:

@@ -102,6 +102,27 @@ def test_near_duplicates(docs):
     assert {i: (r["n_shingles"], r["component_id"]) for i, r in got.items()} == {i: (len(sets[i]), comp[i]) for i in sets}
 
 
+@pytest.mark.parametrize("chunk_sets", [2, 256])
+def test_near_links_are_all_there(spark, docs, chunk_sets):
+    base = [f"v{k}" for k in range(100)]
+    near = [(100 + i, " ".join(base[:-1] + [f"end{i}"])) for i in range(5)]  # 5 texts, each like each other: 10 links
+    rows = texts() + near + [near[0], (None, near[1][1])]
+    df = docs.select("doc_id", "text").unionAll(spark.createDataFrame(near + [near[0], (None, near[1][1])], "doc_id long, text string"))
+    sets = {}
+    for i, t in rows:
+        w = tokens(t)
+        sets.setdefault(frozenset(tuple(w[k : k + 5]) for k in range(len(w) - 4)) if len(w) >= 5 else frozenset([tuple(w)] if w else []), []).append(i)
+    least = {s: min((i for i in ids if i is not None)) for s, ids in sets.items() if s}
+    links = {(min(least[a], least[b]), max(least[a], least[b])) for a in least for b in least if a is not b and 100 * len(a & b) >= 80 * len(a | b)}
+    degree = Counter(i for pair in links for i in pair)
+    found = jaccard_join.near_links(df, range_bytes=1024, chunk_sets=chunk_sets).collect()
+    assert len(found) == len(links) and {tuple(sorted((r["doc_a"], r["doc_b"]))) for r in found} == links
+    got = jaccard_join.near_duplicates(df, range_bytes=1024, chunk_sets=chunk_sets).collect()
+    want = {i: degree[least[s]] if s else 0 for s, ids in sets.items() for i in ids}
+    assert len(got) == len(rows) and all(r["n_links"] == want[r["doc_id"]] for r in got)
+    assert all(want[i] == 4 for i in range(100, 105))
+
+
 @pytest.mark.parametrize("clash", [False, True])
 def test_exact_copies(docs, clash):
     from pyspark.sql import functions as F
