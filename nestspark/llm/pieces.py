@@ -2,10 +2,10 @@
 
 Encoding follows an agenda: of all neighbouring symbols that make a piece, the best-scored pair, the
 leftmost if several, is merged next. With dropout, a pair that comes up is skipped with the given probability; it
-comes up again only if a neighbour's merge makes a new pair. Whether to skip is a keyed hash of the
-seed, a stream, the place and the piece; the stream, one of STREAMS, is a hash of the document's
-key and the number of the word in it. So reruns agree, the same word is split in varied ways, and
-(word, stream) results can be kept and reused. Without dropout the result is the library's own.
+comes up again only if a neighbour's merge makes a new pair. Whether to skip is drawn for each pair that comes up,
+by a keyed hash of the seed, the document's key and text, its copy, the number of the word in it, and how many pairs
+came up in that word before. So reruns agree, and each place of a word is split by itself. What is kept and
+reused is the split of (word, skips so far), in which nothing is drawn. Without dropout the result is the library's own.
 
 Decoding is exact for all texts: spaces are the pieces' mark, characters without a piece and a literal mark U+2581 are
 bytes. Edge cases: null text has null ids; the empty text has none; control pieces in a text
@@ -23,9 +23,10 @@ from array import array
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 MARK = "▁"
-STREAMS = 4
+DRAWN = 32  # so many draws a word are made for all words of a text at once
 FAR = 1 << 60
 
 
@@ -35,6 +36,35 @@ def default_model() -> str:
     return str(_tokenizer_assets.path("piece_bpe_32k.model"))
 
 
+ALL = (1 << 64) - 1
+_SALT = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0x9FB21C651E98DF25], np.uint64)
+
+
+def _mix(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
+
+
+def _masks(keys: np.ndarray, bar: int) -> np.ndarray:
+    """For each key, a bit for each of the first DRAWN pairs: whether its 32-bit hash is under ``bar``."""
+    out = np.zeros(len(keys), np.int64)
+    for t in range(0, DRAWN, 2):
+        h = _mix(keys + np.uint64((t + 1) * 0x9E3779B97F4A7C15 & ALL))
+        out |= ((h & np.uint64(0xFFFFFFFF)) < bar).astype(np.int64) << t
+        out |= ((h >> np.uint64(32)) < bar).astype(np.int64) << (t + 1)
+    return out
+
+
+def _skipped(mask: int, key: int, t: int, bar: int) -> bool:
+    """Whether the t-th pair of a place is skipped, for words with more pairs than a mask tells of, too."""
+    if not bar:
+        return False
+    if t < DRAWN:
+        return bool(mask >> t & 1)
+    return int(_mix(np.array([(key + (t + 1) * 0x9E3779B97F4A7C15) & ALL], np.uint64))[0] >> np.uint64(32)) < bar
+
+
 class Pieces:
     """A model's tables, read from its file."""
 
@@ -63,24 +93,24 @@ class Pieces:
         # Where no piece reaches over a word's front, or over a line feed, words are encoded each by itself.
         self.cut = re.compile(r"(?s).+" if inner else rf"{MARK}*[^{MARK}{lone}]+|{MARK}+" + (f"|[{lone}]" if lone else ""))
         self.literal = [self.bytes[b] for b in MARK.encode()]
-        self.known: list[dict[str, bytes]] = [{} for _ in range(STREAMS)]
+        #: Of each word, by the skips made: how many pairs came up, and the ids if none is skipped any more.
+        self.known: dict[str, dict[int, tuple[int, bytes]]] = {}
 
-    def split(self, word: str, stream: int | None, bar: int, seed: int) -> list[int]:
-        """Ids of one word; pairs whose 32-bit hash is under ``bar`` are skipped."""
+    def split(self, word: str, skips) -> tuple[int, list[int]]:
+        """How many pairs came up in one word, and its ids; the t-th pair is skipped if ``skips(t)``."""
         rank = self.rank
         syms = list(word)
         ranks = [rank.get(a + b, FAR) for a, b in zip(syms, syms[1:])]
-        key = (zlib.crc32(word.encode()) + 0x9E3779B1 * (stream or 0) + seed * 0x85EBCA77) & 0xFFFFFFFFFFFFFFFF
+        t = 0
         while ranks:
             best = min(ranks)
             if best == FAR:
                 break
             i = ranks.index(best)
-            if bar:
-                h = (key ^ (best * 0xC2B2AE3D27D4EB4F + i * 0x165667B19E3779F9)) * 0x9FB21C651E98DF25 & 0xFFFFFFFFFFFFFFFF
-                if ((h ^ h >> 29) * 0xBF58476D1CE4E5B9 >> 24 & 0xFFFFFFFF) < bar:
-                    ranks[i] = FAR
-                    continue
+            t += 1
+            if skips(t - 1):
+                ranks[i] = FAR
+                continue
             syms[i : i + 2] = [syms[i] + syms[i + 1]]
             del ranks[i]
             if i:
@@ -91,9 +121,32 @@ class Pieces:
         for s in syms:
             i = self.ids.get(s)
             ids.extend([i] if i is not None else [self.bytes[b] for b in s.encode()])
-        return ids
-
-    def encode(self, text: str, key: int = 0, dropout: float = 0.0, seed: int = 0) -> np.ndarray:
+        return t, ids
+
+    def _varied(self, word: str, mask: int, key: int, bar: int) -> bytes:
+        """Ids of one word at one place; bit t of ``mask`` says whether its t-th pair is skipped."""
+        known = self.known.get(word)
+        if known is None:
+            if len(self.known) > 150_000:
+                self.known.clear()
+            known = self.known[word] = {}
+        skips = 0
+        while True:
+            made = known.get(skips)
+            if made is None:
+                t, ids = self.split(word, lambda t, skips=skips: t < DRAWN and skips >> t & 1)
+                made = (t, array("i", ids).tobytes())
+                if len(known) < 1000:
+                    known[skips] = made
+            t, ids = made
+            if t > DRAWN:
+                return array("i", self.split(word, lambda t: _skipped(mask, key, t, bar))[1]).tobytes()
+            rest = (mask & ((1 << t) - 1)) >> skips.bit_length()
+            if not rest:
+                return ids
+            skips |= (rest & -rest) << skips.bit_length()
+
+    def encode(self, text: str, key: int = 0, dropout: float = 0.0, seed: int = 0, copy: int = 0) -> np.ndarray:
         if not text:
             return np.zeros(0, np.int32)
         marked = text.split(MARK)
@@ -104,25 +157,25 @@ class Pieces:
                 found.append(None)
             found += self.cut.findall((MARK if n == 0 else "") + part.replace(" ", MARK))
         if bar:
-            x = np.arange(len(found), dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.uint64((key * 0xD6E8FEB86659FD93 + seed) & 0xFFFFFFFFFFFFFFFF)
-            x = (x ^ (x >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93)
-            streams = ((x >> np.uint64(40)) % np.uint64(STREAMS)).tolist()
+            own = _mix(np.array([key & ALL, zlib.crc32(text.encode("utf-8", "replace")), copy & ALL, seed & ALL], np.uint64) + _SALT[:4])
+            x = _mix(np.arange(len(found), dtype=np.uint64) * _SALT[4] + (own * _SALT[:4]).sum())
+            masks, keys = _masks(x, bar).tolist(), x.tolist()
         else:
-            streams = [0] * len(found)
+            masks = keys = [0] * len(found)
         out = []
-        for word, stream in zip(found, streams):
-            ids = self.known[stream].get(word)
-            if ids is None:
-                made = self.literal if word is None else self._long(word, stream, bar, seed) if len(word) > 400 else self.split(word, stream, bar, seed)
-                ids = array("i", made).tobytes()
-                if word is None or len(word) < 40:
-                    if len(self.known[stream]) > 150_000:
-                        self.known[stream].clear()
-                    self.known[stream][word] = ids
+        for word, mask, own_key in zip(found, masks, keys):
+            if word is None:
+                ids = array("i", self.literal).tobytes()
+            elif len(word) < 40:
+                plain = self.known.get(word, {}).get(0)
+                ids = plain[1] if plain and plain[0] <= DRAWN and not mask & ((1 << plain[0]) - 1) else self._varied(word, mask, own_key, bar)
+            else:
+                skips = lambda t, m=mask, k=own_key: _skipped(m, k, t, bar)
+                ids = array("i", self._long(word, skips) if len(word) > 400 else self.split(word, skips)[1]).tobytes()
             out.append(ids)
         return np.frombuffer(b"".join(out), np.int32)
 
-    def _long(self, word: str, stream: int, bar: int, seed: int) -> list[int]:
+    def _long(self, word: str, skips) -> list[int]:
         """As ``split``, by a heap: for words so long that scanning all pairs for each merge costs too much."""
         import heapq
 
@@ -130,7 +183,7 @@ class Pieces:
         syms = list(word)
         n = len(syms)
         left, right = list(range(-1, n - 1)), [*range(1, n), -1]
-        key = (zlib.crc32(word.encode()) + 0x9E3779B1 * (stream or 0) + seed * 0x85EBCA77) & 0xFFFFFFFFFFFFFFFF
+        t = 0
         heap = []
 
         def offer(i):
@@ -145,10 +198,9 @@ class Pieces:
             j = right[i]
             if syms[i] is None or j < 0 or len(syms[i]) != a or len(syms[j]) != b:
                 continue
-            if bar:
-                h = (key ^ (r * 0xC2B2AE3D27D4EB4F + i * 0x165667B19E3779F9)) * 0x9FB21C651E98DF25 & 0xFFFFFFFFFFFFFFFF
-                if ((h ^ h >> 29) * 0xBF58476D1CE4E5B9 >> 24 & 0xFFFFFFFF) < bar:
-                    continue
+            t += 1
+            if skips(t - 1):
+                continue
             syms[i] += syms[j]
             syms[j], right[i] = None, right[j]
             if right[j] >= 0:
@@ -190,8 +242,11 @@ class _Held:
         return self.shared.value
 
 
-def encoded(docs: DataFrame, columns: str, make, dropout: float, seed: int, model: str | None) -> DataFrame:
-    """mapInArrow of ``make(ids, text, tables)`` for each row of (doc_id, text); the model's bytes are broadcast (under 1 MB)."""
+def encoded(docs: DataFrame, columns: str, make, dropout: float, seed: int, model: str | None, copy: str | None = None) -> DataFrame:
+    """mapInArrow of ``make(ids, text, tables)`` for each row of (doc_id, text); the model's bytes are broadcast (under 1 MB).
+
+    ``copy``, where it is not None, names a column of copy numbers, so that copies of a text are split in their own ways.
+    """
     with open(model or default_model(), "rb") as f:
         content = f.read()
     shared, digest = _Held(docs.sparkSession.sparkContext.broadcast(content)), hashlib.sha256(content).hexdigest()
@@ -200,13 +255,13 @@ def encoded(docs: DataFrame, columns: str, make, dropout: float, seed: int, mode
         tables = _loaded(digest, dropout, seed, shared)
         for batch in batches:
             rows = [
-                (i, *make(None if t is None else tables.encode(t, i or 0, dropout, seed), t, tables))
-                for i, t in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist())
+                (i, *make(None if t is None else tables.encode(t, i or 0, dropout, seed, c or 0), t, tables))
+                for i, t, c in zip(*[batch.column(n).to_pylist() for n in ("doc_id", "text", "copy")])
             ]
             yield from _batches(rows, schema)
 
     schema = _arrow(columns)
-    return docs.select("doc_id", "text").mapInArrow(encode, columns)
+    return docs.select("doc_id", "text", (F.col(copy) if copy else F.lit(0)).cast("long").alias("copy")).mapInArrow(encode, columns)
 
 
 def _arrow(columns: str) -> pa.Schema:
@@ -220,9 +275,9 @@ def _batches(rows: list, schema: pa.Schema, each: int = 1000):
         yield pa.RecordBatch.from_arrays([pa.array(list(c), f.type) for c, f in zip(part, schema)], schema=schema)
 
 
-def encode_documents(docs: DataFrame, dropout: float = 0.1, seed: int = 1, model: str | None = None) -> DataFrame:
+def encode_documents(docs: DataFrame, dropout: float = 0.1, seed: int = 1, model: str | None = None, copy: str | None = None) -> DataFrame:
     """(doc_id, ids) of each row."""
-    return encoded(docs, "doc_id long, ids array<int>", lambda ids, text, tables: (ids,), dropout, seed, model)
+    return encoded(docs, "doc_id long, ids array<int>", lambda ids, text, tables: (ids,), dropout, seed, model, copy)
 
 
 def round_trips(docs: DataFrame, dropout: float = 0.1, seed: int = 1, model: str | None = None) -> DataFrame:
