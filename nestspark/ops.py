@@ -56,6 +56,7 @@ for _side in ("LEFT", "RIGHT", "FULL"):
     _same(f"join_{_side.lower()}", f"SELECT d.doc_id AS a, l.doc_id AS b, quality AS q FROM documents d {_side} JOIN labels l ON d.doc_id = l.doc_id")
 _same("join_cross", "SELECT r_name AS a, n_name AS b FROM region CROSS JOIN nation")
 _same("join_range", "SELECT s_suppkey AS a, p_partkey AS b FROM supplier JOIN part ON p_size > s_suppkey AND p_size <= s_suppkey + 2 WHERE p_partkey < 200")
+_same("join_range_whole", "SELECT s_suppkey AS a, p_partkey AS b FROM supplier JOIN part ON p_size > s_suppkey AND p_size <= s_suppkey + 2")
 _same("join_interval", "SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL '10' MINUTE")
 _same("asof", "SELECT event_id AS k, last_value(CASE WHEN event_type = 'purchase' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS before FROM events",
       "SELECT event_id AS k, last_value(CASE WHEN event_type = 'purchase' THEN event_id END) IGNORE NULLS OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS before FROM events")

@@ -283,6 +283,29 @@ def _brands(spark, d):
     return flat.subset_join(asked, sets).filter("qid <> key")
 
 
+@_add("set_join_tables_whole")
+def _tables_whole(spark, d):
+    """Every order as a query; equal sets are asked once."""
+    sets = col.orders(spark, d)
+    roots = sets.nodes.filter("depth = 0").select("rec_id", "canon")
+    asked = roots.groupBy("canon").agg(F.min("rec_id").alias("rec_id"))
+    got = con.containment_join(QueryBatch.from_records(sets, asked.select("rec_id")), build(sets))
+    same = roots.withColumnRenamed("rec_id", "same").join(asked, "canon").select(F.col("rec_id").alias("qid"), "same")
+    return got.join(same, "qid").select(F.col("same").alias("qid"), "key")
+
+
+@_add("flat_brand_subset_whole")
+def _brands_whole(spark, d):
+    """Every order as a query; equal sets of either side meet once."""
+    lines = table(spark, d, "lineitem").join(table(spark, d, "part"), F.col("l_partkey") == F.col("p_partkey"))
+    sets = lines.groupBy(F.col("l_orderkey").alias("k")).agg(F.array_sort(F.collect_set("p_brand")).alias("atoms"))
+    least = sets.groupBy("atoms").agg(F.min("k").alias("key"))
+    met = flat.subset_join(least.select(F.col("key").alias("qid"), "atoms"), least)
+    named = sets.join(least, "atoms").select("k", "key")
+    asked, held = named.select(F.col("k").alias("q"), F.col("key").alias("qid")), named.select(F.col("k").alias("s"), "key")
+    return met.join(asked, "qid").join(held, "key").select(F.col("q").alias("qid"), F.col("s").alias("key")).filter("qid <> key")
+
+
 _TOK = "list_filter(list_distinct(regexp_split_to_array(lower(coalesce(text, '')), '[^a-z]+')), lambda x: x <> '')"
 FLAT_SQL = f"WITH b AS (SELECT item_id AS qid, {_TOK} AS q FROM benchmark), s AS (SELECT doc_id AS key, {_TOK} AS w FROM documents) SELECT qid, key FROM b JOIN s ON list_has_all(w, q)"
 for _name, _way in (("flat_passage_in_document", flat.subset_join), ("flat_signature", flat.signature_join), ("flat_hash", flat.hash_join)):
