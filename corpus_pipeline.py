@@ -1,7 +1,7 @@
 """A corpus pipeline: language ID, exact dedup, near duplicates, mixing, encoding.
 
 ``run`` applies STAGES to ``documents``; what a stage decides takes effect at once, and each stage's
-rows are written to the checkpoint folder and read again. All stages but the last keep the columns of documents.
+rows are written to the checkpoint folder and read again. All stages but the last keep the columns of documents; mixing adds mix_copy.
 """
 
 from __future__ import annotations
@@ -44,17 +44,17 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Each document as many times as the mix takes it."""
+    """Each document as many times as the mix takes it; mix_copy numbers its copies."""
     copies = mixing.mix(docs).filter("copies > 0").select(F.col("doc_id").alias("mixed_id"), "copies").distinct()
     taken = docs.join(copies, F.col("doc_id").eqNullSafe(F.col("mixed_id")))
     times = F.sequence(F.lit(1), F.col("copies").cast("int"))
-    return taken.select(*docs.columns, F.explode(times).alias("copy")).drop("copy")
+    return taken.select(*docs.columns, F.explode(times).alias("mix_copy"))
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Piece ids of each document."""
+    """Piece ids of each document; copies that the mix made are split in their own ways."""
     workers_can_import(spark)
-    coded = pieces.encode_documents(docs)
+    coded = pieces.encode_documents(docs, copy="mix_copy" if "mix_copy" in docs.columns else None)
     return coded.select("doc_id", F.size("ids").cast("long").alias("n_pieces"), "ids")
 
 
