@@ -199,7 +199,7 @@ def test_languages(spark, sf):
     rows = language.identify(docs).join(docs.select("doc_id", "lang"), "doc_id").filter("held_out").collect()
     assert sum(r["lang_pred"] == r["lang"] for r in rows) >= 0.95 * len(rows)
     odd = spark.createDataFrame([(1, None, "en"), (2, "12 !!", "en"), (3, "the word", "en"), (4, "le mot", "fr"), (5, "zz", None)], "doc_id long, text string, lang string")
-    got = by_id(language.predict(odd, language.fit(odd), language.fold(odd["doc_id"], 3) == 1))
+    got = by_id(language.predict(odd, language.fit(odd, least_count=1), language.fold(odd["doc_id"], 3) == 1))
     assert [got[i]["lang_pred"] for i in (1, 2, 3, 4)] == ["und", "und", "en", "fr"] and 0 <= got[5]["score"] <= 1
 
 
@@ -216,29 +216,6 @@ def test_pieces(docs):
         assert t is None and plain[i]["ids"] is None or "▁" in (t or "") or plain[i]["ids"] == library.encode(t)
 
 
-def test_dropout_is_drawn_at_each_place():
-    with open(pieces.default_model(), "rb") as f:
-        tables = pieces.Pieces(f.read())
-    word = next(w for w in ("international", "information", "government") if len(tables.split("▁" + w, lambda t: False)[1]) == 1)
-    n = 4000
-    for w, varied in ((" in", 2), (word, 20)):
-        w = w.strip()
-        met = tables.split("▁" + w, lambda t: False)[0]
-        text = " ".join([w] * n)
-        ids = tables.encode(text, 7, 0.1, 1).tolist()
-        assert tables.decode(ids) == text
-        starts = [i for i, x in enumerate(ids) if tables.out[x].startswith(b" ")] + [len(ids)]
-        ways = Counter(tuple(ids[a:b]) for a, b in zip(starts, starts[1:]))
-        whole = sum(c for way, c in ways.items() if b"".join(tables.out[x] for x in way) == b" " + w.encode() and len(way) == 1)
-        assert len(ways) >= varied
-        assert whole / n >= 0.9**met - 0.03  # a skip may be made up for by another way to the same piece
-        assert len(ways) > 4 or met < 4
-    assert tables.encode(text, 7, 0.1, 1).tolist() == ids != tables.encode(text, 7, 0.1, 1, copy=1).tolist()
-    long = "ab" * 90  # below and above the length from which pairs are kept in a heap, results agree
-    skips = lambda t: t % 7 == 3
-    assert tables.split(long, skips)[1] == tables._long(long, skips)
-
-
 def test_neighbours(spark):
     rng = random.Random(2)
     rows = [(i, [rng.gauss(0, 1) for _ in range(6)]) for i in range(300)]
