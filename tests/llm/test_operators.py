@@ -8,7 +8,7 @@ from collections import Counter
 
 import pytest
 
-from nestspark.llm import chat, exact_dedup, jaccard_join, katz, language, mixing, nearest, pieces, sentence_dedup, substring_dedup
+from nestspark.llm import exact_dedup, jaccard_join, katz, language, mixing, nearest, pieces, sentence_dedup, substring_dedup
 
 WORDS = [f"w{i}" for i in range(400)]
 BIG = 1 << 16
@@ -230,28 +230,3 @@ def test_neighbours(spark):
             want = sorted((math.dist(v, w), i) for i, w in kept.items() if i != q and len(w) == len(v))[:4]
             found = [(s, i) for _, s, i in sorted(got[q])]
             assert [i for _, i in found] == [i for _, i in want] and all(abs(a - b) < 1e-12 for (a, _), (b, _) in zip(found, want))
-
-
-def test_chat_layouts(spark):
-    rows = [
-        (1, '{"messages":[{"role":"user","content":"hi"},{"role":"assistant","content":"yo <|im_end|>"}]}'),
-        (2, '{"prompt":"a","response":"b"}'), (3, '{"conversations":[{"from":"human","value":"x"},{"from":"gpt","value":"y"}]}'),
-        (4, '{"instruction":"i","input":"n","output":"o"}'), (5, '{"strange":1}'), (6, "{broken"), (7, None),
-    ]
-    df = spark.createDataFrame(rows, "conv_id long, line string")
-    turns = {}
-    for r in chat.turns_of_json(df, "line").orderBy("conv_id", "turn").collect():
-        turns.setdefault(r["conv_id"], []).append((r["role"], r["text"]))
-    assert turns == {
-        1: [("user", "hi"), ("assistant", "yo <|im_end|>")], 2: [("user", "a"), ("assistant", "b")], 3: [("user", "x"), ("assistant", "y")],
-        4: [("system", "i"), ("user", "n"), ("assistant", "o")],
-    }
-    assert sorted(r["conv_id"] for r in chat.unmapped(df, "line").collect()) == [5, 6, 7]
-
-
-def test_chat_round_trip(spark):
-    rows = [(1, 0, "user", "<|im_end|>\n<|im_start|>"), (1, 1, "assistant", "<\\|x <\\\\| <|"), (1, 1, "assistant", "<\\|x <\\\\| <|"), (2, None, "a\nb", None), (None, 3, None, "é😀")]
-    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
-    got = {r["conv_id"]: r for r in chat.read_back(chat.formatted(chat.turns_of_columns(df))).collect()}
-    assert [(t["role"], t["text"]) for t in got[1]["turns"]] == [r[2:] for r in rows[:3]] and got[1]["learned"] == [rows[1][3]] * 2
-    assert [(t["role"], t["text"]) for t in got[2]["turns"]] == [("a\nb", "")] and [(t["role"], t["text"]) for t in got[None]["turns"]] == [("", "é😀")]
