@@ -1,14 +1,16 @@
 """Mixing sources to target weights by Pareto order sampling.
 
-Each source has a target number of words. A source that must be repeated gives every document
-that many certain whole copies; the rest of its target is a sample without replacement whose
-size, in words, is fixed. Documents are ranked by random odds over inclusion odds, u/(1-u) over
-odds in proportion to size (the constant of proportion does not change the order), and taken in
-that order until the words wanted are reached. u is a keyed hash of the document id, so reruns agree.
-
-The running sum over a source never meets in one task: ranks are mapped onto BINS intervals whose
-sums are added up first (a row for each source and interval); only the interval in which a source
-reaches its target is put in order row by row.
+Each source has a target number of words. A source that must be repeated gives every document that many certain whole
+copies. The rest of its target, ``wanted`` words, is a sample without replacement in which document i has the inclusion
+probability p(i) = min(1, rate * size(i)); the rate is the one number of a source for which the expected words, the sum of
+p(i) * size(i), are ``wanted``. Documents with p = 1 are certain. The others are ranked by random odds over inclusion odds,
+(u/(1-u)) / (p/(1-p)), and taken in that order until the words wanted are there: the sample's size is fixed in words, which is
+what targets are given in. u is a keyed hash of the document id, so reruns agree. Long documents are likelier to be in the
+sample than short ones; ``inclusion`` gives all a source's documents the same probability instead.
+
+The rate is found from one row for each source and size. The running sum over a source never meets in one task: ranks, which
+lie around 1 at the end of any sample, are mapped onto BINS intervals whose sums are added up first (a row for each source and
+interval); only the interval in which a source reaches its target is put in order row by row.
 
 Edge cases: a null text has size 0; null is a source of its own, last in order; sources with no
 words have target 0; a null id hashes like the empty text; rows that share an id share their draw. Of
@@ -24,12 +26,12 @@ from pyspark.sql import functions as F
 from nestspark.functions.session import cut
 
 WORD = r"[^\x20\x09-\x0D]+"
-BINS = 4096
+BINS = 1 << 16
 
 
-def sizes(docs: DataFrame) -> DataFrame:
+def sizes(docs: DataFrame, carried: str | None = None) -> DataFrame:
     words = F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long")
-    return docs.select("doc_id", "source", words.alias("size"))
+    return docs.select("doc_id", "source", words.alias("size"), *([carried] if carried else []))
 
 
 def targets(sized: DataFrame, weights: tuple[float, ...] = (1.0, 2.0, 3.0), most: float = 3.0) -> DataFrame:
@@ -61,42 +63,70 @@ def uniform(key: Column, seed: str) -> Column:
     return (F.conv(digits, 16, 10).cast("double") + 0.5) / F.lit(float(1 << 52))
 
 
-def mix(docs: DataFrame, seed: str = "mix", weights: tuple[float, ...] = (1.0, 2.0, 3.0), most: float = 3.0) -> DataFrame:
-    """(doc_id, source, size, source_size, target, copies, taken) for each row of ``docs``."""
-    sized = cut(sizes(docs))
+def rates(sized: DataFrame, goal: DataFrame, inclusion: str) -> DataFrame:
+    """``goal`` with the columns rate (of inclusion for each unit of weight) and certain (words of certain documents).
+
+    From the greatest size down, all sizes that a rate would give a probability of 1 or more are certain and the rate for
+    the rest is found anew; the first size for which it is below that fixes it. A document weighs its size, or 1.
+    """
+    one = F.lit(1).cast("long")
+    per = sized.filter("size > 0").groupBy("source", "size").agg(F.count(one).alias("n"))
+    weight = F.col("size") if inclusion == "size" else one
+    words, products = F.col("n") * F.col("size"), F.col("n").cast("decimal(38,0)") * (weight * F.col("size"))
+    fill = Window.partitionBy("source").orderBy(F.desc("size"))
+    per = per.withColumn("above", F.coalesce(F.sum(words).over(fill.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+    per = per.withColumn("below", F.sum(products).over(fill.rowsBetween(Window.currentRow, Window.unboundedFollowing)).cast("double"))
+    per = per.withColumnRenamed("source", "s").join(goal.select(F.col("source").alias("own"), "wanted"), F.col("s").eqNullSafe(F.col("own")))
+    per = per.withColumn("rate", (F.col("wanted") - F.col("above")) / F.col("below"))
+    fits = F.col("rate") * weight < 1
+    found = per.groupBy("s").agg(F.max_by(F.when(fits, F.struct("rate", "above")), F.when(fits, F.col("size"))).alias("at"))
+    joined = goal.join(found, F.col("source").eqNullSafe(F.col("s")), "left")
+    return joined.select(*goal.columns, F.coalesce("at.rate", F.lit(0.0)).alias("rate"), F.coalesce("at.above", F.lit(0)).alias("certain"))
+
+
+def mix(
+    docs: DataFrame, seed: str = "mix", weights: tuple[float, ...] = (1.0, 2.0, 3.0), most: float = 3.0, inclusion: str = "size", carried: str | None = None
+) -> DataFrame:
+    """(doc_id, source, size, source_size, target, inclusion, copies, taken[, carried]) for each row of ``docs``.
+
+    ``inclusion`` is "size" or "equal"; the column of that name is the probability of being in the sample beside the whole
+    copies. ``carried`` names a column that is passed on.
+    """
+    if inclusion not in ("size", "equal"):
+        raise ValueError("inclusion goes by size or is equal")
+    sized = cut(sizes(docs, carried))
     goal = targets(sized, weights, most)
     whole = F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(0).cast("long")
     goal = goal.withColumn("whole", whole).withColumn("wanted", F.col("target") - F.col("whole") * F.col("source_size"))
-    goal = cut(goal)  # a row a source
+    goal = cut(rates(sized, goal, inclusion))  # a row a source
     u = uniform(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), seed)
-    odds = (u / (1 - u)) / F.col("size")
-    key = F.coalesce("source", F.lit(""))
-    same = lambda a, b: a["source"].eqNullSafe(b["source"])
-    # u/(1-u)/size lies mostly below one over the mean size; the bin edges follow that scale.
+    weight = F.col("size") if inclusion == "size" else F.lit(1)
+    p = F.col("inclusion")
+    own = ["source_size", "target", "whole", "wanted", "rate", "certain"]
     ranked = (
-        sized.join(goal, same(sized, goal), "left")
-        .select("doc_id", sized["source"], "size", "source_size", "target", "whole", "wanted")
-        .withColumn("rank", F.when(F.col("size") > 0, odds))
-        .withColumn("bin", F.floor(F.lit(BINS) * F.col("rank") / (F.col("rank") + F.lit(0.001))).cast("int"))
+        sized.join(goal.select(F.col("source").alias("s"), *own), F.col("source").eqNullSafe(F.col("s")), "left")
+        .withColumn("inclusion", F.when(F.col("size") > 0, F.least(F.lit(1.0), F.col("rate") * weight)).otherwise(0.0))
+        .withColumn("rank", F.when((p > 0) & (p < 1), (u / (1 - u)) / (p / (1 - p))))
+        .withColumn("bin", F.floor(F.lit(BINS) * (F.col("rank") / (F.col("rank") + 1))).cast("int"))
+        .withColumn("still", F.col("wanted") - F.col("certain"))
     )
-    sums = ranked.filter("rank is not null").groupBy("source", "bin").agg(F.sum("size").alias("words"))
+    # The interval in which each source's sample ends: one row a source.
+    sums = ranked.filter("rank is not null").groupBy("source", "bin").agg(F.sum("size").alias("words"), F.first("still").alias("still"))
     upto = Window.partitionBy("source").orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)
     sums = sums.withColumn("before", F.coalesce(F.sum("words").over(upto), F.lit(0)))
-    placed = ranked.join(
-        sums.select(F.col("source").alias("s"), F.col("bin").alias("b"), "words", "before"),
-        F.col("source").eqNullSafe(F.col("s")) & (F.col("bin") == F.col("b")),
-        "left",
-    )
-    placed = placed.withColumn("inside", F.col("before") + F.col("words") <= F.col("wanted"))
-    edge = placed.filter("not inside and before < wanted")
-    run = Window.partitionBy("source", "bin").orderBy("rank", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
+    last = sums.filter(F.col("before") + F.col("words") > F.col("still")).groupBy("source").agg(F.min(F.struct("bin", "before")).alias("at"))
+    last = cut(last.select(F.col("source").alias("e"), F.col("at.bin").alias("edge"), F.col("at.before").alias("before")))
+    placed = ranked.join(last, F.col("source").eqNullSafe(F.col("e")), "left")
+    edge = placed.filter("bin = edge")
+    run = Window.partitionBy("source").orderBy("rank", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
     so_far = F.col("before") + F.coalesce(F.sum("size").over(run), F.lit(0))
     # A document enters while at least half of it is still wanted.
-    edge = edge.withColumn("chosen", so_far + F.col("size") / 2 <= F.col("wanted"))
-    rest = placed.filter("inside is null or inside or before >= wanted").withColumn("chosen", F.coalesce("inside", F.lit(False)))
-    columns = ["doc_id", "source", "size", "source_size", "target", "whole", "chosen"]
+    edge = edge.withColumn("chosen", so_far + F.col("size") / 2 <= F.col("still"))
+    inside = (F.col("inclusion") >= 1) | (F.col("rank").isNotNull() & (F.col("edge").isNull() | (F.col("bin") < F.col("edge"))))
+    rest = placed.filter("edge is null or bin is null or bin <> edge").withColumn("chosen", F.coalesce(inside, F.lit(False)))
+    columns = ["doc_id", "source", "size", "source_size", "target", "inclusion", "whole", "chosen", *([carried] if carried else [])]
     chosen = edge.select(columns).unionByName(rest.select(columns))
     copies = F.col("whole") + F.col("chosen").cast("long")
     return chosen.select(
-        "doc_id", "source", "size", "source_size", "target", copies.alias("copies"), (copies * F.col("size")).alias("taken")
+        "doc_id", "source", "size", "source_size", "target", "inclusion", copies.alias("copies"), (copies * F.col("size")).alias("taken"), *([carried] if carried else [])
     )

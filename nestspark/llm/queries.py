@@ -77,15 +77,21 @@ g AS (SELECT source, source_size, CASE WHEN cap <= level * weight THEN cap
     ELSE max(CASE WHEN cap > level * weight THEN level END) OVER () * weight END AS target FROM f),
 h AS (SELECT source, source_size, target,
     CASE WHEN source_size > 0 THEN CAST(floor(target / source_size) AS BIGINT) ELSE 0 END AS whole FROM g),
-u AS (SELECT d.doc_id, d.source, d.size, h.source_size, h.target, h.whole, h.target - h.whole * h.source_size AS wanted,
+z AS (SELECT source, size, count(*) AS n FROM d WHERE size > 0 GROUP BY source, size),
+y AS (SELECT source, size, coalesce(sum(n * size) OVER (PARTITION BY source ORDER BY size DESC ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS above,
+    CAST(sum(CAST(n AS HUGEINT) * size * size) OVER (PARTITION BY source ORDER BY size DESC ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS DOUBLE) AS below FROM z),
+x AS (SELECT y.source, size, above, (target - whole * source_size - above) / below AS rate FROM y JOIN h ON y.source IS NOT DISTINCT FROM h.source),
+k AS (SELECT source, max_by(rate, size) AS rate, max_by(above, size) AS certain FROM x WHERE rate * size < 1 GROUP BY source),
+u AS (SELECT d.doc_id, d.source, d.size, h.source_size, h.target, h.whole, h.target - h.whole * h.source_size - coalesce(k.certain, 0) AS still,
+    CASE WHEN size > 0 THEN least(1.0, coalesce(k.rate, 0.0) * size) ELSE 0.0 END AS p,
     (CAST(CAST('0x' || substr(md5('mix:' || coalesce(CAST(doc_id AS VARCHAR), '')), 1, 13) AS BIGINT) AS DOUBLE) + 0.5)
     / 4503599627370496.0 AS u
-  FROM d JOIN h ON d.source IS NOT DISTINCT FROM h.source),
-r AS (SELECT *, CASE WHEN size > 0 THEN coalesce(sum(size) OVER (PARTITION BY source, size > 0
-    ORDER BY CASE WHEN size > 0 THEN u / (1 - u) / size END, doc_id, size
+  FROM d JOIN h ON d.source IS NOT DISTINCT FROM h.source LEFT JOIN k ON d.source IS NOT DISTINCT FROM k.source),
+r AS (SELECT *, CASE WHEN p > 0 AND p < 1 THEN coalesce(sum(size) OVER (PARTITION BY source, p > 0 AND p < 1
+    ORDER BY CASE WHEN p > 0 AND p < 1 THEN (u / (1 - u)) / (p / (1 - p)) END, doc_id, size
     ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) END AS so_far FROM u)
 SELECT doc_id, size, source_size, target,
-  CAST((whole + CASE WHEN so_far + size / 2 <= wanted THEN 1 ELSE 0 END) * size AS BIGINT) AS taken
+  CAST((whole + CASE WHEN p >= 1 OR so_far + size / 2 <= still THEN 1 ELSE 0 END) * size AS BIGINT) AS taken
 FROM r
 """
 
