@@ -80,9 +80,10 @@ def prefix_hash(data: np.ndarray) -> np.ndarray:
     return out
 
 
-def words(data: np.ndarray, offsets: np.ndarray, lower: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(hash, first byte, end, row) of each maximal run of bytes that are not white space."""
-    parts = [(_words(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i], lower), offsets[i], i) for i, j in runs(offsets, 1 << 17)]
+def words(data: np.ndarray, offsets: np.ndarray, lower: bool = True, breaks: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(hash, first byte, end, row) of each maximal run of bytes that are not white space, or flagged in ``breaks``."""
+    cut = lambda i, j: None if breaks is None else breaks[offsets[i] : offsets[j]]
+    parts = [(_words(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i], lower, cut(i, j)), offsets[i], i) for i, j in runs(offsets, 1 << 17)]
     z = np.zeros(0, np.int64)
     if not parts:
         return np.zeros(0, U64), z, z, z
@@ -91,13 +92,15 @@ def words(data: np.ndarray, offsets: np.ndarray, lower: bool = True) -> tuple[np
     return h, a, b, np.concatenate([x[3] + i for x, _, i in parts])
 
 
-def _words(data: np.ndarray, offsets: np.ndarray, lower: bool):
+def _words(data: np.ndarray, offsets: np.ndarray, lower: bool, breaks: np.ndarray | None):
     if not len(data):
         z = np.zeros(0, np.int64)
         return np.zeros(0, U64), z, z, z
     if lower:
         data = _LOWER[data]
     ink = ~_SPACE[data]
+    if breaks is not None:
+        ink &= ~breaks
     edge = np.zeros(len(data) + 1, bool)
     edge[offsets] = True
     first, last = ink.copy(), ink.copy()
@@ -167,12 +170,12 @@ def bits_for(total: float, each: float) -> int:
 def in_groups(docs: DataFrame, columns: list[str], each: int = 4 << 20) -> tuple[DataFrame, int]:
     """``docs`` with a group number ``g`` for about ``each`` bytes of text, and the bytes in all.
 
-    The number is a hash of id and text, so a recomputed task deals rows alike. All consultations of
-    a query read the same exchange.
+    The number is a hash of id, text and the partition that a row is read in, so a recomputed task deals rows alike, and
+    equal rows of many partitions don't meet in one group. All consultations of a query read the same exchange.
     """
     total = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
     groups = max(1, -(-total // each))
-    g = F.pmod(F.xxhash64("doc_id", F.substring("text", 1, 64), F.length("text")), F.lit(groups)).cast("int")
+    g = F.pmod(F.xxhash64("doc_id", F.substring("text", 1, 64), F.length("text"), F.spark_partition_id()), F.lit(groups)).cast("int")
     return docs.select(*columns).withColumn("g", g), total
 
 

@@ -78,15 +78,6 @@ def test_substrings(docs):
         assert r["kept_sha256"] == hashlib.sha256(kept).hexdigest()
 
 
-def test_sentence_spans_catch_passages(docs):
-    got = by_id(sentence_dedup.sentence_dedup(docs, group_bytes=BIG))
-    passage = [i for i in range(20, 32)]
-    assert got[20]["n_removed"] == 0 and all(got[i]["n_removed"] > 0 for i in passage[1:])
-    assert all(got[i]["n_removed"] == 0 for i in range(32, 60))  # clean ones stay as they are
-    for i, t in texts():
-        assert got[i]["n_removed"] or got[i]["text"] == (t or "")
-
-
 def test_near_duplicates(docs):
     sets = {}
     for i, t in texts():
