@@ -1,14 +1,16 @@
 """Exact dedup by content-defined chunk recipes, in DataFrame functions alone.
 
 A text is normalised, then cut where its own content says so, so that equal texts are cut alike
-wherever they lie. Chunks get identifiers that are *verified*: a 64-bit fingerprint plus the rank
-of the chunk among different chunks of that fingerprint. Two texts are equal exactly when their
-ordered identifier lists are. After that first step only lists of numbers move, never texts.
+wherever they lie. In prose the places are those of CUT. A stretch of more than MOST characters without such a place (other
+scripts, code, numbers) is cut by its UTF-8 bytes instead: behind two bytes of a form that one pair in some 256 has, LEAST
+bytes or more behind the cut before, so cuts fall in step again after a change, whatever the script. Chunks get identifiers that
+are *verified*: a 64-bit fingerprint plus the rank of the chunk among different chunks of that fingerprint. Two texts are equal
+exactly when their ordered identifier lists are. After that first step only lists of numbers move, never texts.
 
 Edge cases: a null text counts as the empty one; texts of white space only normalise to one
-space; a null ``doc_id`` is kept as a row and compared like any id (it sorts first);
-rows that share one ``doc_id`` and one text stay or go together. Other columns are ignored, so
-clashing names do no harm. An empty table gives an empty result.
+space; a null ``doc_id`` is kept as a row and compared like any id; a group's smallest id is its smallest one that is not
+null; rows that share one ``doc_id`` and one text stay or go together. ``id_col`` may be a struct. Other columns are ignored,
+so clashing names do no harm. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -22,9 +24,12 @@ from nestspark.functions.session import cut
 
 WHITE = r"[\x20\x09-\x0D]+"
 #: A chunk ends where the characters before it have this form, some hundred characters apart in
-#: prose of many languages. A piece with no such place is cut after each MOST characters.
+#: prose of many languages.
 CUT = r"(?<=[.,] [AEIOTae])"
 MOST = 4096
+LEAST = 64
+#: Of bytes as pairs of hexadecimal digits: LEAST of them, then up to MOST until two have these low digits, or the text ends.
+BYTES = rf"(?:..){{{LEAST},{MOST}}}?(?:.[3B].[59]|$)|(?:..){{{MOST}}}|(?:..)+"
 
 
 def normalised(text: Column) -> Column:
@@ -32,15 +37,13 @@ def normalised(text: Column) -> Column:
 
 
 def chunks(norm: Column) -> Column:
-    """Content-defined pieces that concatenate to ``norm``; none is longer than MOST."""
+    """Content-defined pieces that concatenate to ``norm``, those of long stretches in hexadecimal digits behind two spaces.
+
+    Normalised text has no two spaces in a row, so the two kinds of pieces never look alike.
+    """
     pieces = F.split(norm, CUT)
-    parts = F.transform(
-        pieces,
-        lambda p: F.transform(
-            F.sequence(F.lit(0), F.floor(F.length(p) / F.lit(MOST)).cast("int")),
-            lambda k: F.substring(p, k * MOST + 1, F.lit(MOST)),
-        ),
-    )
+    by_bytes = lambda p: F.transform(F.regexp_extract_all(F.hex(F.encode(p, "UTF-8")), F.lit(BYTES), 0), lambda c: F.concat(F.lit("  "), c))
+    parts = F.transform(pieces, lambda p: F.when(F.length(p) <= MOST, F.array(p)).otherwise(by_bytes(p)))
     return F.when(F.length(norm) <= MOST, pieces).otherwise(F.flatten(parts))
 
 
