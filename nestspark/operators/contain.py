@@ -20,7 +20,6 @@ from nestspark.operators.query import QueryBatch
 #: does not hold each upper level again for each lower one.
 DEEP = 4
 NODE = ["qid", "qn", "rec_id", "pre"]
-KEEP = [*NODE, "parent_pre", "last", "depth_s", "path", "s_children"]
 
 
 def checked(**o) -> None:
@@ -36,40 +35,43 @@ def checked(**o) -> None:
         raise ValueError("eps is 1 at least")
 
 
-def candidates(batch: QueryBatch, index: SetIndex, join_type: str = "subset", eps: int = 1, min_fraction: float | None = None, leaf_axis: str = "child", postings: DataFrame | None = None, survivors: DataFrame | None = None, strategy: str = "all") -> DataFrame:
-    """(qid, qn, rec_id, pre, ...) of all sets that satisfy a query set's own atoms."""
-    lists = index.postings if postings is None else postings
+def candidates(batch: QueryBatch, index: SetIndex, join_type: str = "subset", eps: int = 1, min_fraction: float | None = None, leaf_axis: str = "child", postings: DataFrame | None = None, survivors: DataFrame | None = None, strategy: str = "all", with_path: bool = True) -> DataFrame:
+    """(qid, qn, rec_id, pre, ...) of all sets that satisfy a query set's own atoms.
+
+    ``survivors`` (qid, rec_id) are what a filter left: postings of other records are not read into any join.
+    """
+    lists, nodes = index.asked_by(batch) if postings is None else postings, index.nodes
+    if survivors is not None:
+        passed = survivors.select("rec_id").distinct()
+        lists, nodes = (df.join(passed, "rec_id", "left_semi") for df in (lists, nodes))
     atoms = batch.atoms
-    hits = lists.join(batch.hint(atoms), "atom")
-    if strategy == "rarest_first":
-        hits = _rarest_first(batch, index, lists, atoms)
+    hits = lists.join(batch.hint(atoms), "atom") if strategy != "rarest_first" else _rarest_first(batch, index, lists, atoms)
     if survivors is not None:
         hits = hits.join(survivors, ["qid", "rec_id"], "left_semi")
-    own = ["qid", "qn", "rec_id", "pre", "parent_pre", "last", "depth", "path", "n_leaves", "n_children"]
+    own = ["qid", "qn", "rec_id", "pre", "parent_pre", "last", "depth", *["path"] * with_path, "n_leaves", "n_children"]
     if leaf_axis == "descendant":
         held = hits.select("qid", "qn", "rec_id", "atom", F.explode(F.concat("path", F.array("pre"))).alias("pre"))
         counted = held.groupBy("qid", "qn", "rec_id", "pre").agg(F.countDistinct("atom").alias("n"))
-        counted = counted.join(index.nodes.select("rec_id", *own[3:]), ["rec_id", "pre"])
+        counted = counted.join(nodes.select("rec_id", *own[3:]), ["rec_id", "pre"])
     else:
         counted = hits.groupBy(*own).agg(F.count(F.lit(1)).alias("n"))
     asked = batch.nodes.select("qid", "qn", "q_leaves")
     rows = counted.join(batch.hint(asked), ["qid", "qn"]).filter(_covers(F.col("n"), join_type, eps, min_fraction))
     rows = rows.select(*own)
     # Sets that can match with no atom in common are in no list: they come from the nodes.
-    bare = asked.filter("q_leaves = 0") if join_type != "superset" else asked
-    if join_type == "overlap" and min_fraction is None:
+    if (join_type == "overlap" and min_fraction is None) or not (batch.bare or join_type == "superset"):
         return _kept(rows)
-    free = index.nodes if join_type == "subset" or min_fraction is not None else index.nodes.filter("n_leaves = 0")
-    if not batch.small or join_type == "superset" or any(not s.leaves for v in batch.values.values() for s in v.walk()):
-        free = free.select("rec_id", *own[3:]).crossJoin(batch.hint(bare.select("qid", "qn")))
-        if survivors is not None:
-            free = free.join(survivors, ["qid", "rec_id"], "left_semi")
-        rows = rows.unionAll(free.select(*own))
-    return _kept(rows)
+    free = nodes if join_type == "subset" or min_fraction is not None else nodes.filter("n_leaves = 0")
+    bare = asked.filter("q_leaves = 0") if join_type != "superset" else asked
+    free = free.select("rec_id", *own[3:]).crossJoin(batch.hint(bare.select("qid", "qn")))
+    if survivors is not None:
+        free = free.join(survivors, ["qid", "rec_id"], "left_semi")
+    return _kept(rows.unionAll(free.select(*own)))
 
 
 def _kept(rows: DataFrame) -> DataFrame:
-    return rows.select("qid", "qn", "rec_id", "pre", "parent_pre", "last", F.col("depth").alias("depth_s"), "path", F.col("n_children").alias("s_children"))
+    path = [c for c in rows.columns if c == "path"]
+    return rows.select("qid", "qn", "rec_id", "pre", "parent_pre", "last", F.col("depth").alias("depth_s"), *path, F.col("n_children").alias("s_children"))
 
 
 def _covers(n: Column, join_type: str, eps: int, fraction: float | None) -> Column:
@@ -228,11 +230,11 @@ def contain(batch: QueryBatch, index: SetIndex, join_type: str = "subset", embed
         hit = at.join(batch.hint(batch.canons), "canon").select("qid", "rec_id", "pre")
         return _answers(hit, anchor)
     if join_type == "superset" and superset == "definition":
-        return _answers(_held(batch, candidates(batch, index, "superset", survivors=survivors), index, embedding, matcher, anchor), anchor)
+        return _answers(_held(batch, candidates(batch, index, "superset", survivors=survivors, with_path=False), index, embedding, matcher, anchor), anchor)
     if algorithm == "auto":
         algorithm = choose(batch, index)
     postings = cache.lists(batch) if cache is not None else None
-    covers = candidates(batch, index, join_type, eps, min_fraction, leaf_axis, postings, survivors, strategy)
+    covers = candidates(batch, index, join_type, eps, min_fraction, leaf_axis, postings, survivors, strategy, with_path=embedding == "homeo")
     if anchor == "root":
         covers = covers.filter("qn > 0 or depth_s = 0")
     if batch.depth > DEEP:

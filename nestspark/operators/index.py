@@ -14,11 +14,16 @@ from pyspark.sql import functions as F
 from nestspark.sources.shred import Shredded
 
 
+#: So many atoms of a batch are put into a scan's filter as literals.
+MOST_LITERALS = 200
+
+
 @dataclass(frozen=True)
 class SetIndex:
     nodes: DataFrame
     postings: DataFrame
     buckets: int = 64
+    stored: bool = False
 
     def lists(self, atoms: DataFrame) -> DataFrame:
         """Postings of the given atoms (a column ``atom``); by bucket, too, so that other files are pruned."""
@@ -35,15 +40,36 @@ class SetIndex:
         entry = F.struct("rec_id", "pre", F.coalesce("children", F.array().cast("array<int>")).alias("children"))
         return self.postings.join(kids, ["rec_id", "pre"], "left").groupBy("atom").agg(F.array_sort(F.collect_list(entry)).alias("list"))
 
-    def write(self, path: str) -> None:
-        """Postings by atom bucket, sorted inside, so that an atom's row groups are few; nodes by record."""
-        by = self.postings.repartition("atom_bucket").sortWithinPartitions("atom_bucket", "atom", "rec_id", "pre")
+    def write(self, path: str, rows_a_file: int = 2_000_000) -> None:
+        """Postings by atom bucket, sorted inside, so that an atom's row groups are few; nodes by record. The number of
+        buckets lies beside them.
+
+        A bucket is dealt over as many tasks and files as the size of the collection asks for, by records: a long list is in
+        parts, each of them sorted.
+        """
+        parts = max(1, -(-self.postings.count() // (rows_a_file * self.buckets)))
+        by = self.postings.withColumn("part", F.pmod(F.xxhash64("rec_id"), F.lit(parts)))
+        by = by.repartition(self.buckets * parts, "atom_bucket", "part").sortWithinPartitions("atom_bucket", "part", "atom", "rec_id", "pre").drop("part")
         by.write.mode("overwrite").partitionBy("atom_bucket").option("parquet.bloom.filter.enabled#atom", "true").parquet(f"{path}/postings")
         self.nodes.repartition("rec_id").sortWithinPartitions("rec_id", "pre").write.mode("overwrite").parquet(f"{path}/nodes")
+        spark = self.nodes.sparkSession
+        spark.range(1).select(F.lit(self.buckets).alias("buckets")).write.mode("overwrite").parquet(f"{path}/about")
 
     @staticmethod
-    def read(spark: SparkSession, path: str, buckets: int = 64) -> SetIndex:
-        return SetIndex(spark.read.parquet(f"{path}/nodes"), spark.read.parquet(f"{path}/postings"), buckets)
+    def read(spark: SparkSession, path: str) -> SetIndex:
+        buckets = spark.read.parquet(f"{path}/about").first()["buckets"]
+        return SetIndex(spark.read.parquet(f"{path}/nodes"), spark.read.parquet(f"{path}/postings"), buckets, True)
+
+    def asked_by(self, batch) -> DataFrame:
+        """Postings that a batch can use. The atoms of a few queries known on the driver become literals, and in a stored index
+        their buckets, too, so that files and row groups are pruned at the scan."""
+        atoms = sorted({a for v in (batch.values or {}).values() for s in v.walk() for a in s.leaves})
+        if batch.values is None or len(atoms) > MOST_LITERALS:
+            return self.postings
+        wanted = F.col("atom").isin(atoms)
+        if self.stored:
+            wanted = F.col("atom_bucket").isin([bucket(F.lit(a), self.buckets) for a in atoms]) & wanted
+        return self.postings.filter(wanted)
 
 
 def bucket(atom, buckets: int):

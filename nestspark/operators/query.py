@@ -25,6 +25,8 @@ class QueryBatch:
     small: bool
     values: dict[int, NestedSet] | None = None
     canons: DataFrame | None = None
+    #: Whether some query set has no atom of its own.
+    bare: bool = True
 
     @staticmethod
     def of(spark: SparkSession, queries: dict[int, str | NestedSet]) -> QueryBatch:
@@ -45,10 +47,12 @@ class QueryBatch:
         if values is not None:
             deep = max((v.height for v in values.values()), default=0)
             most = max((len(s.children) for v in values.values() for s in v.walk()), default=0)
+            bare = any(not s.leaves for v in values.values() for s in v.walk())
         else:
-            deep, most = n.agg(F.max("depth"), F.max("n_children")).first()
+            deep, most, least = n.agg(F.max("depth"), F.max("n_children"), F.min("n_leaves")).first()
+            bare = least == 0
         canons = n.filter("depth = 0").select(F.col("rec_id").cast("long").alias("qid"), "canon")
-        return QueryBatch(nodes, atoms, deep or 0, most or 0, values is not None, values, canons)
+        return QueryBatch(nodes, atoms, deep or 0, most or 0, values is not None, values, canons, bare)
 
     @staticmethod
     def from_records(shredded: Shredded, keys: DataFrame) -> QueryBatch:
