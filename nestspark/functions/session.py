@@ -18,18 +18,26 @@ def workers_can_import(spark: SparkSession) -> None:
         env["PYTHONPATH"] = os.pathsep.join(x for x in (ROOT, env.get("PYTHONPATH", "")) if x)
 
 
-def cut(df: DataFrame, release: bool = False) -> DataFrame:
-    """Writes ``df`` to the reliable checkpoint folder and reads on from there.
+def shared_folder(spark: SparkSession) -> str:
+    """The folder for intermediate tables: the session's ``spark.checkpoint.dir``.
 
-    The folder is the session's ``spark.checkpoint.dir``; only where none is set (tests on one
-    machine) a temporary one is made.
+    Where none is set a temporary one is made, if driver and executors are one process; a cluster must name one.
     """
-    context = df.sparkSession.sparkContext
+    context = spark.sparkContext
     if context.getCheckpointDir() is None:
-        folder = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        folder = spark.conf.get("spark.checkpoint.dir", None)
+        if folder is None and not (context.master == "local" or context.master.startswith("local[")):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
         context.setCheckpointDir(folder or tempfile.mkdtemp(prefix="checkpoints-"))
+    return context.getCheckpointDir()
+
+
+def cut(df: DataFrame, release: bool = False) -> DataFrame:
+    """Writes ``df`` to the shared folder and reads on from there."""
+    shared_folder(df.sparkSession)
     done = df.checkpoint()
     if release:
+        context = df.sparkSession.sparkContext
         del df
         gc.collect()
         context._jvm.System.gc()

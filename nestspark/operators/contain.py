@@ -45,10 +45,17 @@ def candidates(batch: QueryBatch, index: SetIndex, join_type: str = "subset", ep
         passed = survivors.select("rec_id").distinct()
         lists, nodes = (df.join(passed, "rec_id", "left_semi") for df in (lists, nodes))
     atoms = batch.atoms
+    own = ["qid", "qn", "rec_id", "pre", "parent_pre", "last", "depth", *["path"] * with_path, "n_leaves", "n_children"]
+    if strategy == "leaf_sets":
+        if join_type != "subset" or min_fraction is not None or leaf_axis != "child":
+            raise ValueError("leaf sets are for the subset join of whole sets")
+        rows = _by_leaf_sets(batch, nodes).select(*own)
+        if survivors is not None:
+            rows = rows.join(survivors, ["qid", "rec_id"], "left_semi")
+        return _kept(rows)
     hits = lists.join(batch.hint(atoms), "atom") if strategy != "rarest_first" else _rarest_first(batch, index, lists, atoms)
     if survivors is not None:
         hits = hits.join(survivors, ["qid", "rec_id"], "left_semi")
-    own = ["qid", "qn", "rec_id", "pre", "parent_pre", "last", "depth", *["path"] * with_path, "n_leaves", "n_children"]
     if leaf_axis == "descendant":
         held = hits.select("qid", "qn", "rec_id", "atom", F.explode(F.concat("path", F.array("pre"))).alias("pre"))
         counted = held.groupBy("qid", "qn", "rec_id", "pre").agg(F.countDistinct("atom").alias("n"))
@@ -92,6 +99,23 @@ def _rarest_first(batch: QueryBatch, index: SetIndex, lists: DataFrame, atoms: D
     return lists.join(batch.hint(atoms), "atom").join(records, ["qid", "qn", "rec_id"], "left_semi")
 
 
+def _by_leaf_sets(batch: QueryBatch, nodes: DataFrame) -> DataFrame:
+    """The same candidates by way of different leaf sets: which of the queries' are in which of the data's is found once for
+    each pair of them, then sets are looked up by equality. For collections whose sets repeat few combinations of atoms."""
+    key = lambda c: F.md5(F.array_join(c, "\x1f").cast("binary"))
+    s = nodes.withColumn("s_key", key("leaves"))
+    q = batch.nodes.select("qid", "qn").join(batch.atoms.groupBy("qid", "qn").agg(F.array_sort(F.collect_set("atom")).alias("q_set")), ["qid", "qn"], "left")
+    q = q.withColumn("q_set", F.coalesce("q_set", F.array().cast("array<string>"))).withColumn("q_key", key("q_set"))
+    asked = q.select("q_key", "q_set").distinct()
+    held = s.select("s_key", "leaves").dropDuplicates(["s_key"])
+    some = asked.select("q_key", F.size("q_set").alias("q_leaves"), F.explode("q_set").alias("atom"))
+    pairs = some.join(held.select("s_key", F.explode("leaves").alias("atom")), "atom").groupBy("q_key", "q_leaves", "s_key").agg(F.count(F.lit(1)).alias("n"))
+    pairs = pairs.filter("n = q_leaves").select("q_key", "s_key")
+    if batch.bare:  # a set without atoms is in all
+        pairs = pairs.unionAll(asked.filter(F.size("q_set") == 0).select("q_key").crossJoin(held.select("s_key")))
+    return batch.hint(q.select("qid", "qn", "q_key")).join(pairs, "q_key").join(s, "s_key")
+
+
 def _level(batch: QueryBatch, covers: DataFrame, depth: int) -> DataFrame:
     q = batch.nodes.filter(F.col("depth") == depth).select("qid", "qn", "parent_qn", "child_no", "q_children")
     return covers.join(batch.hint(q), ["qid", "qn"])

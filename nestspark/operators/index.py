@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from nestspark.sources.shred import Shredded
 
 
+POSTINGS = "atom string, rec_id long, pre int, last int, parent_pre int, depth int, path array<int>, n_leaves int, n_children int"
 #: So many atoms of a batch are put into a scan's filter as literals.
 MOST_LITERALS = 200
 
@@ -40,25 +41,14 @@ class SetIndex:
         entry = F.struct("rec_id", "pre", F.coalesce("children", F.array().cast("array<int>")).alias("children"))
         return self.postings.join(kids, ["rec_id", "pre"], "left").groupBy("atom").agg(F.array_sort(F.collect_list(entry)).alias("list"))
 
-    def write(self, path: str, rows_a_file: int = 2_000_000) -> None:
-        """Postings by atom bucket, sorted inside, so that an atom's row groups are few; nodes by record. The number of
-        buckets lies beside them.
-
-        A bucket is dealt over as many tasks and files as the size of the collection asks for, by records: a long list is in
-        parts, each of them sorted.
-        """
-        parts = max(1, -(-self.postings.count() // (rows_a_file * self.buckets)))
-        by = self.postings.withColumn("part", F.pmod(F.xxhash64("rec_id"), F.lit(parts)))
-        by = by.repartition(self.buckets * parts, "atom_bucket", "part").sortWithinPartitions("atom_bucket", "part", "atom", "rec_id", "pre").drop("part")
-        by.write.mode("overwrite").partitionBy("atom_bucket").option("parquet.bloom.filter.enabled#atom", "true").parquet(f"{path}/postings")
-        self.nodes.repartition("rec_id").sortWithinPartitions("rec_id", "pre").write.mode("overwrite").parquet(f"{path}/nodes")
-        spark = self.nodes.sparkSession
-        spark.range(1).select(F.lit(self.buckets).alias("buckets")).write.mode("overwrite").parquet(f"{path}/about")
+    def write(self, path: str) -> None:
+        store(Shredded(self.nodes), path, self.buckets)
 
     @staticmethod
     def read(spark: SparkSession, path: str) -> SetIndex:
         buckets = spark.read.parquet(f"{path}/about").first()["buckets"]
-        return SetIndex(spark.read.parquet(f"{path}/nodes"), spark.read.parquet(f"{path}/postings"), buckets, True)
+        postings = spark.read.schema(f"{POSTINGS}, atom_bucket int").parquet(f"{path}/postings")
+        return SetIndex(spark.read.parquet(f"{path}/nodes"), postings, buckets, True)
 
     def asked_by(self, batch) -> DataFrame:
         """Postings that a batch can use. The atoms of a few queries known on the driver become literals, and in a stored index
@@ -80,3 +70,23 @@ def build(shredded: Shredded, buckets: int = 64) -> SetIndex:
     n = shredded.nodes
     postings = n.select(F.explode("leaves").alias("atom"), "rec_id", "pre", "last", "parent_pre", "depth", "path", "n_leaves", "n_children")
     return SetIndex(n, postings.withColumn("atom_bucket", bucket(F.col("atom"), buckets)), buckets)
+
+
+def store(shredded: Shredded, path: str, buckets: int | None = None, a_bucket: int = 500_000, most_buckets: int = 1024, rows_a_file: int = 2_000_000) -> SetIndex:
+    """Writes a collection's index and reads it back: nodes by record, postings by atom bucket, and the number of buckets.
+
+    Values are shredded once. Without ``buckets`` there is one for each ``a_bucket`` postings, up to ``most_buckets``. A bucket
+    is dealt by records over as many tasks and files as its share of the size asks for: a long list is in sorted parts, and an
+    atom's row groups in each part are few.
+    """
+    spark = shredded.nodes.sparkSession
+    shredded.nodes.repartition("rec_id").sortWithinPartitions("rec_id", "pre").write.mode("overwrite").parquet(f"{path}/nodes")
+    nodes = spark.read.parquet(f"{path}/nodes")
+    n = nodes.agg(F.coalesce(F.sum("n_leaves"), F.lit(0))).first()[0]
+    buckets = buckets or max(1, min(most_buckets, -(-n // a_bucket)))
+    parts = max(1, -(-n // (rows_a_file * buckets)))
+    by = build(Shredded(nodes), buckets).postings.withColumn("part", F.pmod(F.xxhash64("rec_id"), F.lit(parts)))
+    by = by.repartition(buckets * parts, "atom_bucket", "part").sortWithinPartitions("atom_bucket", "part", "atom", "rec_id", "pre").drop("part")
+    by.write.mode("overwrite").partitionBy("atom_bucket").option("parquet.bloom.filter.enabled#atom", "true").parquet(f"{path}/postings")
+    spark.range(1).select(F.lit(buckets).cast("int").alias("buckets")).write.mode("overwrite").parquet(f"{path}/about")
+    return SetIndex.read(spark, path)

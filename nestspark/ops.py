@@ -55,8 +55,7 @@ _same("join_anti", "SELECT o_orderkey AS k FROM orders WHERE NOT EXISTS (SELECT
 for _side in ("LEFT", "RIGHT", "FULL"):
     _same(f"join_{_side.lower()}", f"SELECT d.doc_id AS a, l.doc_id AS b, quality AS q FROM documents d {_side} JOIN labels l ON d.doc_id = l.doc_id")
 _same("join_cross", "SELECT r_name AS a, n_name AS b FROM region CROSS JOIN nation")
-_same("join_range", "SELECT s_suppkey AS a, p_partkey AS b FROM supplier JOIN part ON p_size > s_suppkey AND p_size <= s_suppkey + 2 WHERE p_partkey < 200")
-_same("join_range_whole", "SELECT s_suppkey AS a, p_partkey AS b FROM supplier JOIN part ON p_size > s_suppkey AND p_size <= s_suppkey + 2")
+_same("join_range", "SELECT s_suppkey AS a, p_partkey AS b FROM supplier JOIN part ON p_size > s_suppkey AND p_size <= s_suppkey + 2")
 _same("join_interval", "SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL '10' MINUTE")
 _same("asof", "SELECT event_id AS k, last_value(CASE WHEN event_type = 'purchase' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS before FROM events",
       "SELECT event_id AS k, last_value(CASE WHEN event_type = 'purchase' THEN event_id END) IGNORE NULLS OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS before FROM events")
@@ -73,6 +72,10 @@ _same("pivot", "SELECT l_returnflag AS f, CAST(count(*) FILTER (l_linestatus = '
 _same("window_rank", "SELECT o_orderkey AS k, row_number() OVER w AS rn, rank() OVER w AS r, dense_rank() OVER w AS dr, ntile(4) OVER w AS t FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)")
 _same("window_lag", "SELECT o_orderkey AS k, lag(o_orderkey) OVER w AS a, lead(o_orderkey) OVER w AS b, first_value(o_orderkey) OVER w AS f FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)")
 _same("window_running", "SELECT o_orderkey AS k, count(*) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS n FROM orders")
+_same("window_percent", "SELECT o_orderkey AS k, round(percent_rank() OVER w, 9) AS p, round(cume_dist() OVER w, 9) AS c FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)")
+_same("window_range", "SELECT o_orderkey AS k, count(*) OVER (PARTITION BY o_custkey ORDER BY o_orderkey RANGE BETWEEN 1000 PRECEDING AND CURRENT ROW) AS n FROM orders")
+_same("sort_limit", "SELECT o_orderkey AS k, o_custkey AS c FROM orders ORDER BY o_custkey DESC, o_orderkey LIMIT 25")
+_same("scan_json_props", "SELECT event_id AS k, CAST(json_extract_string(props, '$.k') AS BIGINT) AS v FROM events", "SELECT event_id AS k, from_json(props, 'k bigint').k AS v FROM events")
 _same("topk_atoms", "SELECT p_brand AS atom, count(*) AS n FROM part GROUP BY p_brand ORDER BY n DESC, atom LIMIT 10")
 _same("topk_per_group", "SELECT k, c FROM (SELECT o_orderkey AS k, o_custkey AS c, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderkey) AS rn FROM orders) t WHERE rn <= 2")
 for _op in ("UNION", "UNION ALL", "INTERSECT", "INTERSECT ALL", "EXCEPT", "EXCEPT ALL"):

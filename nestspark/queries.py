@@ -9,11 +9,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from nestspark.functions.session import cut, table, workers_can_import
+from nestspark.functions.model import NestedSet
 from nestspark.operators import bloom, contain as con, flat, naive
 from nestspark.operators.cache import HotLists
 from nestspark.operators.index import build
 from nestspark.operators.query import QueryBatch
-from nestspark.plans import metrics, workload
+from nestspark.plans import catalog, metrics, workload
 from nestspark.sources import collections as col, synth
 from nestspark.sources.shred import Shredded
 
@@ -50,7 +51,7 @@ def _add(name: str, sql: str | None = None):
 def _ask(name: str, collection, query: str, sql: str | None = None, **options) -> None:
     @_add(name, sql)
     def run(spark, d):
-        got = con.contain(QueryBatch.of(spark, {1: query}), build(collection(spark, d)), **options)
+        got = con.contain(QueryBatch.of(spark, {1: query}), catalog.collection(spark, collection, d), **options)
         return got.withColumn("qid", F.col("qid").cast("int"))
 
 
@@ -124,18 +125,23 @@ for _eps in (1, 2):
     _ask(f"overlap_eps{_eps}", col.orders, OVER, _holds(_share("Brand#4,R,PROMO", _eps), _share("Brand#2,N,SMALL", _eps), root=_root), join_type="overlap", eps=_eps)
 _ask("relaxed_fraction", col.orders, OVER, _holds(_share("Brand#4,R,PROMO", 2), _share("Brand#2,N,SMALL", 2), root="(CAST(o_orderstatus = 'F' AS INT) + CAST(o_orderpriority = '1-URGENT' AS INT)) >= 1"), min_fraction=0.5)
 _ask("rarest_first", col.orders, TWO, TWO_SQL, strategy="rarest_first")
+_ask("leaf_sets_deep", col.customers, DEEP, DEEP_SQL, strategy="leaf_sets")
+_LINE_WORDS = "list_filter(list_distinct(regexp_split_to_array(lower(coalesce(line, '')), '[^a-z]+')), lambda x: x <> '')"
+_ask("rarest_first_skewed", col.document_lines, "{lang:en,{the,that,of}}",
+     f"""SELECT DISTINCT CAST(1 AS INT) AS qid, doc_id AS key FROM (SELECT doc_id, lang, unnest(string_split(coalesce(text, ''), chr(10))) AS line FROM documents)
+  WHERE lang = 'en' AND list_has_all({_LINE_WORDS}, ['the', 'that', 'of'])""", strategy="rarest_first")
 
 
 @_add("heads_false_pairs", f"SELECT count(*) AS found, (SELECT count(*) FROM ({DEEP_SQL})) AS truth, (SELECT count(*) FROM ({DEEP_SQL})) AS both, count(*) - (SELECT count(*) FROM ({DEEP_SQL})) AS false_pairs, CAST(0 AS BIGINT) AS missed_pairs FROM ({HEADS_SQL})")
 def _heads_error(spark, d):
-    batch, index = QueryBatch.of(spark, {1: DEEP}), build(col.customers(spark, d))
+    batch, index = QueryBatch.of(spark, {1: DEEP}), catalog.collection(spark, col.customers, d)
     return metrics.precision_recall(con.contain(batch, index, algorithm="top_down", branching="heads"), con.contain(batch, index))
 
 
 @_add("anchor_any", """SELECT CAST(1 AS INT) AS qid, key, count(*) AS nodes FROM (SELECT DISTINCT l_orderkey AS key, p_brand, p_type, l_returnflag, l_linestatus
   FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON o_orderkey = l_orderkey WHERE p_brand = 'Brand#4' AND l_returnflag = 'R') GROUP BY key""")
 def _anchor(spark, d):
-    got = con.contain(QueryBatch.of(spark, {1: "{Brand#4,R}"}), build(col.orders(spark, d)), anchor="any")
+    got = con.contain(QueryBatch.of(spark, {1: "{Brand#4,R}"}), catalog.collection(spark, col.orders, d), anchor="any")
     return got.groupBy(F.col("qid").cast("int").alias("qid"), "key").agg(F.count(F.lit(1)).alias("nodes"))
 
 
@@ -143,49 +149,46 @@ def _anchor(spark, d):
   FROM orders JOIN lineitem ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey GROUP BY ALL)
 SELECT a.k AS qid, b.k AS key FROM c a JOIN c b ON a.s = b.s AND a.p = b.p AND a.l = b.l AND a.k < b.k""")
 def _equal(spark, d):
-    sets = col.orders(spark, d, year=False)
-    withlines = sets.nodes.filter("depth = 0 and n_children > 0").select("rec_id")
-    got = con.contain(QueryBatch.from_records(sets, withlines), build(sets), "equality")
+    index = catalog.collection(spark, col.orders, d, year=False)
+    withlines = index.nodes.filter("depth = 0 and n_children > 0").select("rec_id")
+    got = con.contain(QueryBatch.from_records(Shredded(index.nodes), withlines), index, "equality")
     return got.filter("qid < key")
 
 
 def _pack(spark, d, q):
-    sets = col.orders(spark, d)
-    return QueryBatch.of(spark, {1: q}), sets
+    return QueryBatch.of(spark, {1: q}), catalog.collection(spark, col.orders, d)
 
 
 @_add("naive_pairs", TWO_SQL)
 def _naive(spark, d):
-    batch, sets = _pack(spark, d, TWO)
-    return naive.per_pair(batch, sets.packed()).withColumn("qid", F.col("qid").cast("int"))
+    batch, index = _pack(spark, d, TWO)
+    return naive.per_pair(batch, Shredded(index.nodes).packed()).withColumn("qid", F.col("qid").cast("int"))
 
 
 @_add("compiled_scan", TWO_SQL)
 def _compiled(spark, d):
-    batch, sets = _pack(spark, d, TWO)
-    return naive.compiled_scan(batch, sets.packed()).withColumn("qid", F.col("qid").cast("int"))
+    batch, index = _pack(spark, d, TWO)
+    return naive.compiled_scan(batch, Shredded(index.nodes).packed()).withColumn("qid", F.col("qid").cast("int"))
 
 
 for _by in ("data", "workload"):
     @_add(f"cached_lists_{_by}", TWO_SQL)
     def _cached(spark, d, by=_by):
-        batch, sets = _pack(spark, d, TWO)
-        index = build(sets)
+        batch, index = _pack(spark, d, TWO)
         hot = HotLists(index, 20, by, batch)
         return con.contain(batch, index, cache=hot).withColumn("qid", F.col("qid").cast("int"))
 
 
 @_add("cache_hits", "SELECT CAST(5 AS BIGINT) AS lists, CAST(5 AS BIGINT) AS hits")
 def _hits(spark, d):
-    batch, sets = _pack(spark, d, TWO)
-    return HotLists(build(sets), 250).hits(batch)
+    batch, index = _pack(spark, d, TWO)
+    return HotLists(index, 250).hits(batch)
 
 
 for _kind, _atoms in (("root", "all"), ("root", "rare"), ("levels", "all"), ("paths", "all")):
     @_add(f"bloom_{'rare' if _atoms == 'rare' else _kind}", TWO_SQL)
     def _bloom(spark, d, kind=_kind, atoms=_atoms):
-        batch, sets = _pack(spark, d, TWO)
-        index = build(sets)
+        batch, index = _pack(spark, d, TWO)
         filters = bloom.attach(index, 64, kind=kind, atoms=atoms)
         passed = bloom.survivors(filters, batch, index)
         return con.contain(batch, index, algorithm="top_down", survivors=passed).withColumn("qid", F.col("qid").cast("int"))
@@ -202,8 +205,8 @@ PASS_SQL = " UNION ALL ".join(
 
 @_add("bloom_pass_counts", PASS_SQL)
 def _passes(spark, d):
-    batch, sets = _pack(spark, d, TWO)
-    index, out = build(sets), None
+    batch, index = _pack(spark, d, TWO)
+    out = None
     for m in (20, 64, 256, 1024):
         passed = bloom.survivors(bloom.attach(index, m, hash="md5"), batch, index)
         n = passed.agg(F.lit(m).alias("m"), F.count(F.lit(1)).alias("passed"))
@@ -234,76 +237,57 @@ p AS (SELECT k, unnest(list_distinct([p_brand, p_type, l_returnflag, l_linestatu
 
 @_add("inverted_file_orders", f"{_POST} SELECT atom, count(*) AS n_postings, count(DISTINCT k) AS n_records FROM p GROUP BY atom")
 def _stats(spark, d):
-    return build(col.orders(spark, d)).stats()
+    return catalog.collection(spark, col.orders, d).stats()
 
 
 @_add("list_lookup", f"{_POST} SELECT atom, k AS rec_id, count(*) AS n FROM p WHERE atom IN ('Brand#4', 'R') GROUP BY atom, k")
 def _lookup(spark, d):
     asked = spark.createDataFrame([("Brand#4",), ("R",)], "atom string")
-    return build(col.orders(spark, d)).lists(asked).groupBy("atom", "rec_id").agg(F.count(F.lit(1)).alias("n"))
+    return catalog.collection(spark, col.orders, d).lists(asked).groupBy("atom", "rec_id").agg(F.count(F.lit(1)).alias("n"))
 
 
 @_add("leaf_cover", """SELECT DISTINCT l_orderkey AS rec_id, count(*) AS n FROM (SELECT DISTINCT l_orderkey, p_brand, p_type, l_returnflag, l_linestatus
   FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON o_orderkey = l_orderkey WHERE p_brand = 'Brand#4' AND l_returnflag = 'R') GROUP BY l_orderkey""")
 def _cover(spark, d):
-    got = con.candidates(QueryBatch.of(spark, {1: "{Brand#4,R}"}), build(col.orders(spark, d)))
+    got = con.candidates(QueryBatch.of(spark, {1: "{Brand#4,R}"}), catalog.collection(spark, col.orders, d))
     return got.groupBy("rec_id").agg(F.count(F.lit(1)).alias("n"))
 
 
 @_add("child_join_step", f"SELECT DISTINCT c_custkey AS key FROM {CUST} WHERE o_orderstatus = 'F' AND p_brand = 'Brand#4'")
 def _step(spark, d):
-    """The list join of F with Brand#4: sets with F that have a child with Brand#4."""
-    p = build(col.customers(spark, d)).postings
-    up = p.filter("atom = 'F' and depth = 1").select("rec_id", "pre")
-    down = p.filter("atom = 'Brand#4' and depth = 2").select("rec_id", F.col("parent_pre").alias("pre"))
-    return up.join(down, ["rec_id", "pre"], "left_semi").select(F.col("rec_id").alias("key")).distinct()
+    """The list join of F with Brand#4: sets with F that have a child with Brand#4, wherever they lie."""
+    got = con.contain(QueryBatch.of(spark, {1: "{F,{Brand#4}}"}), catalog.collection(spark, col.customers, d), anchor="any")
+    return got.select("key").distinct()
 
 
 _SETS = """WITH s AS (SELECT o_orderkey AS k, o_orderstatus AS a, o_orderpriority AS b, year(o_orderdate) AS y, list(DISTINCT [p_brand, p_type, l_returnflag, l_linestatus]) FILTER (p_brand IS NOT NULL) AS l
-  FROM orders LEFT JOIN lineitem ON l_orderkey = o_orderkey LEFT JOIN part ON l_partkey = p_partkey GROUP BY ALL),
-q AS (SELECT * FROM s ORDER BY md5('7/' || k), k LIMIT 100)"""
+  FROM orders LEFT JOIN lineitem ON l_orderkey = o_orderkey LEFT JOIN part ON l_partkey = p_partkey GROUP BY ALL)"""
 
 
-@_add("set_join_tables", f"{_SETS} SELECT q.k AS qid, s.k AS key FROM q JOIN s ON q.a = s.a AND q.b = s.b AND q.y = s.y AND list_has_all(coalesce(s.l, []), coalesce(q.l, []))")
+@_add("set_join_tables", f"{_SETS} SELECT q.k AS qid, s.k AS key FROM s q JOIN s ON q.a = s.a AND q.b = s.b AND q.y = s.y AND list_has_all(coalesce(s.l, []), coalesce(q.l, []))")
 def _tables(spark, d):
-    sets = col.orders(spark, d)
-    roots = sets.nodes.filter("depth = 0").select("rec_id")
-    keys = roots.orderBy(F.md5(F.concat_ws("/", F.lit("7"), "rec_id").cast("binary")), "rec_id").limit(100)
-    return con.containment_join(QueryBatch.from_records(sets, keys), build(sets))
-
-
-_BRANDS = "SELECT l_orderkey AS k, list(DISTINCT p_brand) AS s FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY l_orderkey"
-
-
-@_add("flat_brand_subset", f"WITH b AS ({_BRANDS}) SELECT q.k AS qid, s.k AS key FROM b q JOIN b s ON q.k < 200 AND q.k <> s.k AND list_has_all(s.s, q.s)")
-def _brands(spark, d):
-    lines = table(spark, d, "lineitem").join(table(spark, d, "part"), F.col("l_partkey") == F.col("p_partkey"))
-    sets = lines.groupBy(F.col("l_orderkey").alias("key")).agg(F.collect_set("p_brand").alias("atoms"))
-    asked = sets.filter("key < 200").select(F.col("key").alias("qid"), "atoms")
-    return flat.subset_join(asked, sets).filter("qid <> key")
-
-
-@_add("set_join_tables_whole")
-def _tables_whole(spark, d):
     """Every order as a query; equal sets are asked once."""
-    sets = col.orders(spark, d)
-    roots = sets.nodes.filter("depth = 0").select("rec_id", "canon")
+    index = catalog.collection(spark, col.orders, d)
+    roots = index.nodes.filter("depth = 0").select("rec_id", "canon")
     asked = roots.groupBy("canon").agg(F.min("rec_id").alias("rec_id"))
-    got = con.containment_join(QueryBatch.from_records(sets, asked.select("rec_id")), build(sets))
+    got = con.containment_join(QueryBatch.from_records(Shredded(index.nodes), asked.select("rec_id")), index, algorithm="top_down", strategy="leaf_sets")
     same = roots.withColumnRenamed("rec_id", "same").join(asked, "canon").select(F.col("rec_id").alias("qid"), "same")
     return got.join(same, "qid").select(F.col("same").alias("qid"), "key")
 
 
-@_add("flat_brand_subset_whole")
-def _brands_whole(spark, d):
-    """Every order as a query; equal sets of either side meet once."""
+_BRANDS = "SELECT l_orderkey AS k, bit_or(CAST(1 AS BIGINT) << CAST(substr(p_brand, 7) AS INT)) AS s FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY l_orderkey"
+
+
+@_add("flat_brand_subset", f"WITH b AS ({_BRANDS}), m AS (SELECT s, count(*) AS n FROM b GROUP BY s), h AS (SELECT q.s, sum(t.n) AS n FROM m q JOIN m t ON q.s & t.s = q.s GROUP BY q.s) SELECT k AS qid, CAST(h.n - 1 AS BIGINT) AS held_by FROM b JOIN h USING (s)")
+def _brands(spark, d):
+    """For every order, in how many other orders all its brands are. Equal sets of either side meet once; pairs are not expanded."""
     lines = table(spark, d, "lineitem").join(table(spark, d, "part"), F.col("l_partkey") == F.col("p_partkey"))
     sets = lines.groupBy(F.col("l_orderkey").alias("k")).agg(F.array_sort(F.collect_set("p_brand")).alias("atoms"))
-    least = sets.groupBy("atoms").agg(F.min("k").alias("key"))
-    met = flat.subset_join(least.select(F.col("key").alias("qid"), "atoms"), least)
-    named = sets.join(least, "atoms").select("k", "key")
-    asked, held = named.select(F.col("k").alias("q"), F.col("key").alias("qid")), named.select(F.col("k").alias("s"), "key")
-    return met.join(asked, "qid").join(held, "key").select(F.col("q").alias("qid"), F.col("s").alias("key")).filter("qid <> key")
+    kinds = sets.groupBy("atoms").agg(F.min("k").alias("key"), F.count(F.lit(1)).alias("n"))
+    met = flat.subset_join(kinds.select(F.col("key").alias("qid"), "atoms"), kinds.select("key", "atoms"))
+    held = met.join(kinds.select("key", "n"), "key").groupBy("qid").agg(F.sum("n").alias("held"))
+    named = sets.join(kinds.select("atoms", F.col("key").alias("qid")), "atoms").join(held, "qid")
+    return named.select(F.col("k").alias("qid"), (F.col("held") - 1).alias("held_by"))
 
 
 _TOK = "list_filter(list_distinct(regexp_split_to_array(lower(coalesce(text, '')), '[^a-z]+')), lambda x: x <> '')"
@@ -318,7 +302,7 @@ for _name, _way in (("flat_passage_in_document", flat.subset_join), ("flat_signa
 @_add("empty_level_conversation", """SELECT CAST(1 AS INT) AS qid, conv_id AS key FROM conversations GROUP BY conv_id HAVING bool_or(role = 'system')
 UNION ALL SELECT 2, conv_id FROM conversations GROUP BY conv_id HAVING bool_or(role = 'assistant') AND bool_or(role = 'user')""")
 def _empty(spark, d):
-    got = con.contain(QueryBatch.of(spark, {1: "{{role:system}}", 2: "{{role:assistant},{role:user}}"}), build(col.conversations(spark, d)))
+    got = con.contain(QueryBatch.of(spark, {1: "{{role:system}}", 2: "{{role:assistant},{role:user}}"}), catalog.collection(spark, col.conversations, d))
     return got.withColumn("qid", F.col("qid").cast("int"))
 
 
@@ -342,54 +326,48 @@ _ask("labels_optional_child", col.labels, "{src1,{quality:1}}",
 
 @_add("counters", f"{_POST}, s AS (SELECT (SELECT count(*) FROM orders) + (SELECT count(*) FROM l) AS s) SELECT CAST(3 AS BIGINT) AS lists_fetched, (SELECT count(*) FROM p WHERE atom IN ('F', 'Brand#4', 'R')) AS postings_read, CAST(5 * s AS BIGINT) AS bound FROM s")
 def _counters(spark, d):
-    batch, sets = _pack(spark, d, ONE)
-    return metrics.counters(batch, build(sets))
-
-
-def _experiment(sets, spark, how: str = "fresh", at: str = "root", n: int = 100, **options) -> DataFrame:
-    """(answer, queries, answered, self) of positive and negative halves: positives find themselves, negatives nothing."""
-    sets = Shredded(cut(sets.nodes))  # made once, as an index on disk would be
-    good, bad = workload.benchmark(sets, n, how=how, at=at)
-    index, out = build(sets), None
-    for name, half in (("positive", good), ("negative", bad)):
-        got = con.contain(QueryBatch.of(spark, half), index, **options)
-        row = got.agg(F.lit(name).alias("half"), F.lit(len(half)).cast("long").alias("queries"), F.countDistinct("qid").alias("answered"), F.coalesce(F.sum((F.col("qid") == F.col("key")).cast("long")), F.lit(0)).alias("found_self"))
-        out = row if out is None else out.unionAll(row)
-    return out
-
-
-def _halves(records: str = "100") -> str:
-    """All positives find themselves and no negative finds anything; ``records`` counts the collection."""
-    n = f"least(100, {records})"
-    return f"""SELECT 'positive' AS half, CAST(({n} + 1) // 2 AS BIGINT) AS queries, CAST(({n} + 1) // 2 AS BIGINT) AS answered, CAST(({n} + 1) // 2 AS BIGINT) AS found_self
-UNION ALL SELECT 'negative', {n} // 2, 0, 0"""
-
-
-for _name, _kind, _dist, _n in (("exp1_uniform_wide", "wide", "uniform", 1000), ("exp1_uniform_deep", "deep", "uniform", 300), ("exp2_skew_wide", "wide", "zipf", 1000), ("exp2_skew_deep", "deep", "zipf", 300)):
-    for _algorithm in ("bottom_up", "top_down"):
-        @_add(f"{_name}_{'bu' if _algorithm == 'bottom_up' else 'td'}", _halves())
-        def _exp(spark, d, kind=_kind, dist=_dist, n=_n, algorithm=_algorithm):
-            return _experiment(synth.nested_sets(spark, n, kind, dist, max_depth=4), spark, algorithm=algorithm)
-
-_COUNTS = {"exp3_json": "(SELECT count(DISTINCT user_id) FROM events)", "exp3_markup": "(SELECT count(*) FROM pages)", "exp4_orders": "(SELECT count(*) FROM orders)"}
-for _name, _set in (("exp3_json", col.user_events), ("exp3_markup", col.pages), ("exp4_orders", col.orders)):
-    for _algorithm in ("bottom_up", "top_down"):
-        @_add(f"{_name}_{'bu' if _algorithm == 'bottom_up' else 'td'}", _halves(_COUNTS[_name]))
-        def _exp(spark, d, make=_set, algorithm=_algorithm):
-            return _experiment(make(spark, d), spark, algorithm=algorithm)
-
-
-@_add("exp5_bloom_deep")
-def _exp5(spark, d):
-    """Records that pass filters of 20, 64 and 256 bits for all-negative queries, next to the number of tests made."""
-    sets = Shredded(cut(synth.nested_sets(spark, 100, "deep", max_depth=7, max_nodes=1000).nodes))
-    _, bad = workload.benchmark(sets, 100, at="deepest")
-    batch, index, out = QueryBatch.of(spark, bad), build(sets), None
-    for m, atoms in ((20, "all"), (64, "all"), (256, "all"), (20, "rare")):
-        passed = bloom.survivors(bloom.attach(index, m, atoms=atoms), batch, index)
-        row = passed.agg(F.lit(m).alias("m"), F.lit(atoms).alias("atoms"), F.count(F.lit(1)).alias("passed"), F.lit(sets.nodes.filter('depth = 0').count() * len(bad)).cast("long").alias("tests"))
-        out = row if out is None else out.unionAll(row)
-    return out
+    return metrics.counters(*_pack(spark, d, ONE))
+
+
+#: One query for each join type on orders, and one on customers for embeddings that skip levels; the same tests in SQL.
+_MATRIX = {
+    "subset": ("{F,{Brand#4},{R}}", "{BUILDING,{Brand#4,R},{F}}", lambda s, q: f"list_has_all({s}, {q})"),
+    "equality": ("{P,1-URGENT,1996,{Brand#7,ECONOMY,R,O}}", "{BUILDING,FRANCE,{F,1-URGENT},{O,2-HIGH}}", lambda s, q: f"(list_has_all({s}, {q}) AND list_has_all({q}, {s}))"),
+    "superset": (SUPER, "{BUILDING,FRANCE,GERMANY,{F,1-URGENT,2-HIGH},{" + _A + ",N}}", lambda s, q: f"list_has_all({q}, {s})"),
+    "overlap": (OVER, "{BUILDING,FRANCE,{Brand#4,R,PROMO},{1-URGENT,N}}", lambda s, q: f"len(list_intersect({s}, {q})) >= 1"),
+}
+_ORDER_SETS = """r AS (SELECT o_orderkey AS k, [o_orderstatus, o_orderpriority, CAST(year(o_orderdate) AS VARCHAR)] AS s FROM orders),
+  t AS (SELECT DISTINCT l_orderkey AS k, concat_ws('/', p_brand, p_type, l_returnflag, l_linestatus) AS spot, [p_brand, p_type, l_returnflag, l_linestatus] AS s FROM lineitem JOIN part ON l_partkey = p_partkey)"""
+_CUSTOMER_SETS = """r AS (SELECT c_custkey AS k, [c_mktsegment, n_name] AS s FROM customer JOIN nation ON c_nationkey = n_nationkey),
+  t AS (SELECT o_custkey AS k, CAST(o_orderkey AS VARCHAR) AS spot, [o_orderstatus, o_orderpriority] AS s FROM orders UNION ALL
+    SELECT DISTINCT o_custkey, concat_ws('/', o_orderkey, p_brand, p_type, l_returnflag, l_linestatus), [p_brand, p_type, l_returnflag, l_linestatus]
+    FROM orders JOIN lineitem ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey)"""
+
+
+def _matrix_sql(query: str, test, embedding: str) -> str:
+    value = NestedSet.parse(query)
+    atoms = lambda v: "[" + ", ".join(f"'{a}'" for a in sorted(v.leaves)) + "]"
+    kids = [test("t.s", atoms(c)) for c in value.ordered()]
+    having = " AND ".join(f"bool_or({k})" for k in kids)
+    if embedding == "iso":  # by Hall's condition, for two children at most
+        having += f" AND count(DISTINCT spot) FILTER ({' OR '.join(kids)}) >= {len(kids)}"
+    sets = _CUSTOMER_SETS if embedding == "homeo" else _ORDER_SETS
+    return f"WITH {sets} SELECT 1 AS qid, r.k AS key FROM r JOIN t ON t.k = r.k WHERE {test('r.s', atoms(value))} GROUP BY r.k HAVING {having}"
+
+
+for _join, (_flat_query, _deep_query, _test) in _MATRIX.items():
+    for _embedding in ("hom", "iso", "homeo"):
+        _query = _deep_query if _embedding == "homeo" else _flat_query
+        _ask(f"matrix_{_join}_{_embedding}", col.customers if _embedding == "homeo" else col.orders, _query, _matrix_sql(_query, _test, _embedding),
+             join_type=_join, embedding=_embedding, equality="per_node", superset="per_node")
+
+
+@_add("multiset_leaves", """SELECT CAST(1 AS INT) AS qid, o_orderkey AS key FROM orders JOIN lineitem ON l_orderkey = o_orderkey
+  WHERE o_orderstatus = 'F' GROUP BY o_orderkey HAVING count(*) FILTER (l_returnflag = 'R') >= 2 AND count(*) FILTER (l_returnflag = 'A') >= 1""")
+def _multiset(spark, d):
+    """Orders with a bag of return flags that holds R twice and A once: the second copy of an atom is an atom of its own."""
+    got = con.contain(QueryBatch.of(spark, {1: "{F,{R,R#2,A}}"}), catalog.collection(spark, col.order_flags, d))
+    return got.withColumn("qid", F.col("qid").cast("int"))
 
 
 def queries() -> dict:

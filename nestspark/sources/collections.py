@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from nestspark.functions.session import table
-from nestspark.sources.shred import Level, Shredded, from_arrays, from_html, from_json, from_relational
+from nestspark.sources.shred import Level, Shredded, bag, from_arrays, from_html, from_json, from_relational
 
 
 def _lines(spark: SparkSession, d: str) -> DataFrame:
@@ -25,6 +25,13 @@ def orders(spark: SparkSession, d: str, year: bool = True) -> Shredded:
     return from_relational([Level(rows, "o_orderkey", None, atoms), Level(_lines(spark, d), None, "l_orderkey", LINE)])
 
 
+def order_flags(spark: SparkSession, d: str) -> Shredded:
+    """{status, {return flags, as a bag}} of each order: the nth copy of an atom is named atom#n."""
+    flags = table(spark, d, "lineitem").select("l_orderkey", F.col("l_returnflag").alias("flag"))
+    bags = flags.groupBy("l_orderkey").agg(bag(F.collect_list("flag")).alias("flags"))
+    return from_arrays(table(spark, d, "orders").select("o_orderkey", "o_orderstatus").join(bags, F.col("l_orderkey") == F.col("o_orderkey"), "left"), "o_orderkey", ["o_orderstatus"], ["flags"])
+
+
 def customers(spark: SparkSession, d: str) -> Shredded:
     """{segment, nation, {status, priority, {brand, type, flag, status}...}...} of each customer."""
     top = table(spark, d, "customer").join(table(spark, d, "nation"), F.col("c_nationkey") == F.col("n_nationkey"))

@@ -46,6 +46,18 @@ def _leaves(atoms: list[Column]) -> Column:
     return F.array_sort(F.array_distinct(F.array_compact(F.array(*[a.cast("string") for a in atoms]))))
 
 
+def bag(atoms: Column) -> Column:
+    """An array with repeats as a set: the second a becomes a#2, and so on. Order does not matter."""
+    sorted_ = F.array_sort(F.array_compact(atoms.cast("array<string>")))
+    nth = lambda x, i: i - F.array_position(sorted_, x).cast("int") + 2
+    return F.transform(sorted_, lambda x, i: F.when(nth(x, i) > 1, F.concat(x, F.lit("#"), nth(x, i).cast("string"))).otherwise(x))
+
+
+def positions(atoms: Column) -> Column:
+    """An array as a list: each atom with its place, from 0, in front."""
+    return F.transform(atoms.cast("array<string>"), lambda x, i: F.concat(i.cast("string"), F.lit(":"), x))
+
+
 def _canon(leaves: Column, children: Column) -> Column:
     return F.sha2(F.concat_ws("\x1f", F.array_join(leaves, "\x1e"), F.array_join(children, "\x1e")), 256)
 

@@ -66,6 +66,7 @@ def test_record_executor_and_rarest_first(world):
     want = truth(queries, data, contains)
     assert pairs(contain(batch, index, executor="record")) == want
     assert pairs(contain(batch, index, strategy="rarest_first")) == want
+    assert pairs(contain(batch, index, strategy="leaf_sets")) == pairs(contain(batch, index, strategy="leaf_sets", algorithm="top_down")) == want
 
 
 @pytest.mark.parametrize("matcher", ["kuhn", "backtrack"])

@@ -1,4 +1,4 @@
-"""The joins over whole tables against brute force on a small fixture with keys beyond the cuts of the short ones."""
+"""The joins over whole tables against brute force on a small fixture."""
 
 import datetime
 import random
@@ -35,18 +35,18 @@ def pairs(df):
 
 def test_flat_brands(spark, small):
     d, _, _, held = small
-    want = {(q, k) for q in held for k in held if q != k and held[q] and held[q] <= held[k]}
-    assert any(q >= 200 for q, _ in want) and pairs(queries.queries()["flat_brand_subset_whole"](spark, d)) == want
+    want = {(q, sum(held[q] <= held[k] for k in held) - 1) for q in held if held[q]}
+    assert any(q >= 200 and n for q, n in want) and pairs(queries.queries()["flat_brand_subset"](spark, d)) == want
 
 
 def test_set_join(spark, small):
     d, _, status, held = small
     want = {(q, k) for q in held for k in held if status[q] == status[k] and held[q] <= held[k]}
-    assert len({q for q, _ in want}) == 120 and pairs(queries.queries()["set_join_tables_whole"](spark, d)) == want
+    assert len({q for q, _ in want}) == 120 and pairs(queries.queries()["set_join_tables"](spark, d)) == want
 
 
 def test_range(spark, small, monkeypatch):
     d, parts, _, _ = small
     monkeypatch.setattr(ops, "TABLES", ["supplier", "part"])
     want = {(s, p[0]) for s in range(1, 9) for p in parts if s < p[3] <= s + 2}
-    assert any(p >= 200 for _, p in want) and pairs(ops.queries()["ops_join_range_whole"](spark, d)) == want
+    assert any(p >= 200 for _, p in want) and pairs(ops.queries()["ops_join_range"](spark, d)) == want
