@@ -1,17 +1,22 @@
 """Near duplicates: an exact Jaccard join of word shingles by PartEnum signatures.
 
-Sets whose sizes lie in one band, or in neighbouring ones, and whose Jaccard similarity reaches
-0.8 differ in at most k elements, k fixed by their sizes. The hashed feature domain of a band is cut
-into k + 1 + z parts, so at least z + 1 parts of two such sets are equal; a set's signatures are the
-hashes of its parts (subsets of size one of the parts, with enough parts for that). Empty parts are
-left out of sets with at most z of them, which loses no pair: z + 1 equal parts can't all be empty then.
+Sets whose sizes lie in one band, or in neighbouring ones, and whose Jaccard similarity reaches 0.8 differ in at most k
+elements, k fixed by their sizes. The hashed feature domain of a band is cut in two levels: into first parts, and each of them
+into second parts. If there are (k+1)/(j+1) first parts, rounded up, in one of them the sets differ in at most j elements, so
+if it has m second parts, some m - j of these are equal: the set's signatures are the hashes of all subsets of m - j second parts of
+each first part. The parameters go by k (``PLANS``): small sets have one first part and all pairs of k + 2 second parts, middle ones
+parts that aren't cut again (j = 0, m = 1), large ones the three pairs of three second parts (j = 1).
+
+With z first parts more than needed, z + 1 of them have that property. So a set with at most z first parts that make an empty
+subset leaves empty ones out, which loses no pair; one with more of them sends them, too.
 
 1. Texts become sets, sets become classes of equal ones (copies need no comparison).
 2. Signatures of classes travel in blocks of hash ranges; each map task sends a set once.
 3. In each run of equal signatures all sets are paired with the least one only. Pairs that pass an
    exact bound (sizes, and parities of hashed elements) are verified on the whole sets.
 4. In runs that still hold several components of verified links, all pairs across components that
-   pass the bound are verified as well. So components are right, and every link lies inside one.
+   pass the bound are verified as well; a long run is dealt into chunks, and each pair of chunks is a group of its own. So
+   components are right, and every link lies inside one.
 5. All pairs inside each component are counted exactly, so no link is lost. A component of many sets is
    dealt into chunks by hash, and each pair of chunks is a group of its own; small ones share groups.
 
@@ -22,6 +27,8 @@ null id never is a component's id unless alone. Other columns are ignored; empty
 
 from __future__ import annotations
 
+import itertools
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -31,9 +38,11 @@ from nestspark.functions.session import cut
 from nestspark.llm.components import components
 from nestspark.llm.packed import U64, bits_for, by_range, deltas, flat, mixed, planes, runs, tidied, undeltas, unplanes, words
 
-SETS = "doc_id long, n_shingles long, k1 long, k2 long, parity binary"
+SETS = "doc_id long, carried long, n_shingles long, k1 long, k2 long, parity binary"
 BLOCKS = "bucket int, sigs binary, owner binary, sets binary"
-RUNS = "run long, members array<long>"
+RUNS = "run long, lead long, members array<long>"
+RUN_CHUNK = 1024  # so many members of a run are in one row
+ACROSS_CHUNK = 2048  # so many of an open run are compared with as many others in one task
 PARITIES = 1024
 
 
@@ -49,8 +58,13 @@ def bands(most: int) -> tuple[np.ndarray, np.ndarray]:
 _LOW, _HIGH = bands(1 << 40)
 
 
-def _spare(k: np.ndarray) -> np.ndarray:
-    return 4 + k // 8
+#: (greatest k, elements j that may differ in a first part or None for all k, second parts m or None for k + 2, first parts to
+#: spare for k): the plan of a set is the first one whose k is not below its own.
+PLANS = ((3, None, None, None), (15, 0, 1, (4, 8)), (1 << 60, 1, 3, (2, 16)))
+
+
+def _firsts(k: np.ndarray, j: int) -> np.ndarray:
+    return (k + j + 1) // (j + 1)
 
 
 def shingle_sets(column, words_each: int = 5, seed: int = 0):
@@ -93,9 +107,9 @@ def _keys(sizes: np.ndarray, elements: np.ndarray) -> tuple[np.ndarray, np.ndarr
 
 def signatures(sizes: np.ndarray, elements: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(signature, set number) of all sets, in their own band and, where it matters, in the one below."""
-    sigs, owners = [], []
+    sigs, owners = [np.zeros(0, U64)], [np.zeros(0, np.int64)]
     band = np.searchsorted(_HIGH, sizes)
-    owner = np.repeat(np.arange(len(sizes)), sizes)
+    starts = np.cumsum(sizes) - sizes
     for below in (0, 1):
         level = band - below
         top = _HIGH[np.maximum(level, 0)]
@@ -103,40 +117,66 @@ def signatures(sizes: np.ndarray, elements: np.ndarray) -> tuple[np.ndarray, np.
         if below:
             use &= 4 * sizes <= 5 * top
         k = top // 4
-        parts = np.where(use, k + 1 + _spare(k), 0)
+        use &= k > 0  # smaller sets reach it with equal ones only, which are one class
+        # No partner that reaches the similarity differs from a set in more elements than this.
         own_k = np.where(below, 2 * sizes // 9, sizes // 4)
-        sent = np.minimum(parts, np.where(use, own_k + 1 + _spare(k), 0))
-        live = use[owner]
-        e, o = elements[live], owner[live]
-        x = mixed(e + (level[o].astype(U64) + U64(1)) * U64(0x9E3779B97F4A7C15))
-        part = ((x >> U64(32)) * parts[o].astype(U64) >> U64(32)).astype(np.int64)
-        inside = part < sent[o]
-        base = np.cumsum(sent) - sent
-        cell = (base[o] + part)[inside]
-        x = x[inside]
-        total = int(sent.sum())
-        count = np.bincount(cell, minlength=total)
-        h = np.zeros(total, U64)
-        for shift in (0, 22, 43):  # sums of 22 bits are exact in doubles
-            piece = np.bincount(cell, ((x >> U64(shift)) & U64((1 << 22) - 1)).astype(float), total)
-            h = mixed(h + piece.astype(U64) + U64(shift + 1))
-        cell_owner = np.repeat(np.arange(len(sizes)), sent)
-        number = np.arange(total) - base[cell_owner]
-        h = mixed(h + count.astype(U64) * U64(0xD6E8FEB86659FD93) + mixed((level[cell_owner].astype(U64) << U64(40)) + number.astype(U64) + U64(1)))
-        empty = np.bincount(cell_owner[count == 0], minlength=len(sizes))
-        keep = (count > 0) | (empty > _spare(k))[cell_owner]
-        sigs.append(h[keep])
-        owners.append(cell_owner[keep])
+        least = 0
+        for most, j, m, spare in PLANS:
+            for step in [most] if j is not None else range(least + 1, most + 1):
+                those = np.flatnonzero(use & (k > least) & (k <= step))
+                least = step
+                if len(those):
+                    plan = (j, m, spare) if j is not None else (step, step + 2, None)
+                    h, of = _enumerated(sizes[those], starts[those], elements, level[those], k[those], own_k[those], *plan)
+                    sigs.append(h)
+                    owners.append(those[of])
     return np.concatenate(sigs), np.concatenate(owners)
 
 
+def _enumerated(sizes, starts, elements, level, k, own_k, j: int, m: int, spare) -> tuple[np.ndarray, np.ndarray]:
+    """(signature, set number) of sets of one plan: all subsets of m - j of the m second parts of each first part."""
+    z = spare[0] + k // spare[1] if spare else np.zeros_like(k)
+    firsts = _firsts(k, j) + z
+    sent = np.minimum(firsts, _firsts(own_k, j) + z)  # as many of them do for this set's partners
+    owner = np.repeat(np.arange(len(sizes)), sizes)
+    e = elements[np.arange(len(owner)) + np.repeat(starts - (np.cumsum(sizes) - sizes), sizes)]
+    x = mixed(e + (level[owner].astype(U64) + U64(1)) * U64(0x9E3779B97F4A7C15))
+    first = ((x >> U64(32)) * firsts[owner].astype(U64) >> U64(32)).astype(np.int64)
+    inside = first < sent[owner]
+    base = np.cumsum(sent) - sent
+    n = int(sent.sum())
+    cell = (base[owner] + first)[inside]
+    x = x[inside]
+    if m > 1:
+        second = ((mixed(x + U64(0xA0761D6478BD642F)) >> U64(32)) * U64(m) >> U64(32)).astype(np.int64)
+        cell = cell * m + second
+    # Sums of 22 bits are exact in doubles; three of them tell sets of elements apart.
+    pieces = [np.bincount(cell, ((x >> U64(shift)) & U64((1 << 22) - 1)).astype(float), n * m).reshape(n, m) for shift in (0, 22, 43)]
+    count = np.bincount(cell, minlength=n * m).reshape(n, m)
+    cell_owner = np.repeat(np.arange(len(sizes)), sent)
+    number = np.arange(n) - base[cell_owner]
+    salt = mixed((level[cell_owner].astype(U64) << U64(40)) + number.astype(U64) + U64(1))
+    made, empty = [], np.zeros(n, bool)
+    for i, some in enumerate(itertools.combinations(range(m), m - j)):
+        some, own = list(some), U64((i + 1) * 0xC2B2AE3D27D4EB4F & ((1 << 64) - 1))
+        size = count[:, some].sum(axis=1)
+        h = np.zeros(n, U64)
+        for q, piece in enumerate(pieces):
+            h = mixed(h + piece[:, some].sum(axis=1).astype(U64) + U64(q + 1))
+        made.append((mixed(h + size.astype(U64) * U64(0xD6E8FEB86659FD93) + salt + own), size))
+        empty |= size == 0
+    all_sent = (np.bincount(cell_owner[empty], minlength=len(sizes)) > z)[cell_owner] if spare else np.ones(n, bool)
+    keep = [(size > 0) | all_sent for _, size in made]
+    return np.concatenate([h[w] for (h, _), w in zip(made, keep)]), np.concatenate([cell_owner[w] for w in keep])
+
+
 def _sets(seed: int):
     def sets(batches):
         for batch in batches:
-            ids = batch.column("doc_id")
             for i, sizes, elements in shingle_sets(batch.column("text"), seed=seed):
+                own = {c: batch.column(c).slice(i, len(sizes)) for c in ("doc_id", "carried")}
                 k1, k2 = _keys(sizes, elements)
-                yield pa.RecordBatch.from_pydict({"doc_id": ids.slice(i, len(sizes)), "k1": pa.array(k1), "k2": pa.array(k2)} | _parity(sizes, elements)).select(["doc_id", "n_shingles", "k1", "k2", "parity"])
+                yield pa.RecordBatch.from_pydict(own | {"k1": pa.array(k1), "k2": pa.array(k2)} | _parity(sizes, elements)).select(["doc_id", "carried", "n_shingles", "k1", "k2", "parity"])
 
     return sets
 
@@ -171,7 +211,7 @@ def _blocks(bits: int, seed: int):
 
 
 def _runs(table: pa.Table) -> pa.Table:
-    """Runs of equal signatures of at least two sets, each different one once; members in order."""
+    """Runs of equal signatures of at least two sets, each different one once: its least member, and members in order, in chunks."""
     rows = table.to_pylist()
     sig = np.concatenate([undeltas(r["sigs"]) for r in rows])
     key = np.concatenate([unplanes(r["sets"], np.int64)[unplanes(r["owner"], np.uint32)] for r in rows])
@@ -194,14 +234,24 @@ def _runs(table: pa.Table) -> pa.Table:
     sums = np.add.reduceat(mixed(key.view(U64)), at) if len(at) else np.zeros(0, U64)
     name = mixed(sums + sizes.astype(U64)).view(np.int64)
     name, one = np.unique(name, return_index=True)
-    pick = np.repeat(at[one] - (np.cumsum(sizes[one]) - sizes[one]), sizes[one]) + np.arange(sizes[one].sum())
-    offsets = np.concatenate(([0], np.cumsum(sizes[one]))).astype(np.int32)
-    return pa.table({"run": pa.array(name), "members": pa.ListArray.from_arrays(pa.array(offsets), pa.array(key[pick]))})
+    sizes = sizes[one]
+    pick = np.repeat(at[one] - (np.cumsum(sizes) - sizes), sizes) + np.arange(sizes.sum())
+    chunks = -(-sizes // RUN_CHUNK)
+    of = np.repeat(np.arange(len(one)), chunks)
+    nth = np.arange(len(of)) - np.repeat(np.cumsum(chunks) - chunks, chunks)
+    ends = np.minimum((nth + 1) * RUN_CHUNK, sizes[of]) + (np.cumsum(sizes) - sizes)[of]
+    offsets = np.concatenate(([0], ends)).astype(np.int32)
+    members = pa.ListArray.from_arrays(pa.array(offsets), pa.array(key[pick]))
+    return pa.table({"run": pa.array(name[of]), "lead": pa.array(key[at[one]][of]), "members": members})
 
 
 def _across(table: pa.Table) -> pa.Table:
-    """Pairs across components within runs that pass the bound, of (run, k1, component, n_shingles, parity) rows."""
-    run, key, comp, n = (table.column(c).to_numpy() for c in ("run", "k1", "component", "n_shingles"))
+    """Pairs across components within runs that pass the bound, of (run, k1, component, n_shingles, parity, chunk) rows.
+
+    Rows of two chunks of one run are compared across the chunks only: those of one chunk are in that chunk's own group.
+    """
+    run, key, comp, n, chunk = (table.column(c).to_numpy() for c in ("run", "k1", "component", "n_shingles", "chunk"))
+    apart = table.column("lo")[0].as_py() != table.column("hi")[0].as_py()
     bit = np.frombuffer(b"".join(table.column("parity").to_pylist()), U64).reshape(-1, PARITIES // 64)
     order = np.lexsort((comp, run))
     a_out, b_out = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
@@ -211,6 +261,8 @@ def _across(table: pa.Table) -> pa.Table:
         c = comp[p]
         for i, behind in enumerate(np.searchsorted(c, c, "right").tolist()):
             rest = p[behind:]  # members of later components
+            if apart:
+                rest = rest[chunk[rest] != chunk[p[i]]]
             ok = rest[passes(n[p[i]], n[rest], bit[p[i]], bit[rest])]
             b_out.append(key[ok])
             a_out.append(np.full(len(ok), key[p[i]]))
@@ -338,7 +390,7 @@ def _links_inside(texts: DataFrame, sets: DataFrame, known: DataFrame, seed: int
     return grouped.applyInArrow(_inside(pairs), "a long, b long" if pairs else "k1 long, n long")
 
 
-def near_links(docs: DataFrame, range_bytes: int = 32 << 20, chunk_sets: int = 256) -> DataFrame:
+def near_links(docs: DataFrame, range_bytes: int = 8 << 20, chunk_sets: int = 256) -> DataFrame:
     """(a, b, doc_a, doc_b): each link of two different sets once, a < b; with the least doc_id of either set."""
     texts, sets, nodes, known, seed, bits = _resolved(docs, range_bytes)
     x, y = (nodes.select(F.col("k1").alias(k), F.col("least").alias(f"doc_{k}")) for k in ("a", "b"))
@@ -346,7 +398,17 @@ def near_links(docs: DataFrame, range_bytes: int = 32 << 20, chunk_sets: int = 2
     return links.join(x, "a").join(y, "b").select("a", "b", "doc_a", "doc_b")
 
 
-def near_duplicates(docs: DataFrame, range_bytes: int = 32 << 20, chunk_sets: int = 256) -> DataFrame:
+def near_classes(docs: DataFrame, carried: str, range_bytes: int = 8 << 20) -> DataFrame:
+    """(doc_id, carried, n_shingles, class) of each row: rows of one class reach each other by links; null without shingles.
+
+    ``carried`` names a long column that tells rows of one doc_id apart.
+    """
+    _, sets, _, known, _, _ = _resolved(docs, range_bytes, carried)
+    named = sets.join(known, "k1", "left")
+    return named.select("doc_id", F.col("carried").alias(carried), "n_shingles", F.when(F.col("n_shingles") > 0, F.coalesce("component", "k1")).alias("class"))
+
+
+def near_duplicates(docs: DataFrame, range_bytes: int = 8 << 20, chunk_sets: int = 256) -> DataFrame:
     """(doc_id, n_shingles, component_id, n_links) of each row.
 
     ``n_links`` is the number of different sets that the row's set reaches the similarity with: the rows
@@ -364,9 +426,9 @@ def near_duplicates(docs: DataFrame, range_bytes: int = 32 << 20, chunk_sets: in
     )
 
 
-def _resolved(docs: DataFrame, range_bytes: int):
+def _resolved(docs: DataFrame, range_bytes: int, carried: str | None = None):
     """(texts, sets, nodes, components of nodes with a link, seed, bits)."""
-    texts = docs.select("doc_id", "text")
+    texts = docs.select("doc_id", "text", (F.col(carried) if carried else F.lit(None)).cast("long").alias("carried"))
     for seed in range(8):
         sets = cut(texts.mapInArrow(tidied(_sets(seed)), SETS))
         classes = sets.filter("n_shingles > 0").groupBy("k1").agg(
@@ -381,8 +443,7 @@ def _resolved(docs: DataFrame, range_bytes: int):
     sketches = sets.filter("n_shingles > 0").select("k1", "n_shingles", "parity").dropDuplicates(["k1"])
     nodes = classes.select("k1", "least")
     # The least member with each other one.
-    first = F.element_at("members", 1)
-    stars = met.select(first.alias("a"), F.explode(F.slice("members", 2, F.size("members"))).alias("b")).distinct()
+    stars = met.select(F.col("lead").alias("a"), F.explode("members").alias("b")).filter("a <> b").distinct()
     x, y = (sketches.select(F.col("k1").alias(k), F.col("n_shingles").alias(f"n{k}"), F.col("parity").alias(v)) for k, v in (("a", "x"), ("b", "y")))
     stars = cut(stars.join(x, "a").join(y, "b").select("a", "b", "na", "nb", "x", "y").mapInArrow(tidied(_bound), "a long, b long"))
     links = cut(_linked(texts, sets, stars, seed), release=True)
@@ -390,10 +451,17 @@ def _resolved(docs: DataFrame, range_bytes: int):
     # Runs that hold several components yet: all pairs across them.
     members = met.select("run", F.explode("members").alias("k1")).join(known, "k1", "left")
     members = members.select("run", "k1", F.coalesce("component", "k1").alias("component"))
-    open_runs = members.groupBy("run").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low <> high")
-    left = members.join(open_runs.select("run"), "run", "left_semi").join(sketches, "k1")
-    left = left.withColumn("part", F.pmod("run", F.lit(1 << bits)))
-    across = left.groupBy("part").applyInArrow(_across_part, "a long, b long").distinct()
+    sized = F.ceil(F.count(F.lit(1)) / ACROSS_CHUNK).cast("long").alias("chunks")
+    open_runs = members.groupBy("run").agg(F.min("component").alias("low"), F.max("component").alias("high"), sized).filter("low <> high")
+    left = members.join(open_runs.select("run", "chunks"), "run").join(sketches, "k1").withColumn("chunk", F.pmod(F.xxhash64("k1", "run"), "chunks"))
+    # Short runs share groups; of a long one each pair of chunks is a group.
+    part = F.when(F.col("chunks") == 1, F.pmod("run", F.lit(4 << bits))).otherwise(F.col("run"))
+    left = left.withColumn("part", part).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1)))
+    left = left.select(
+        "run", "k1", "component", "n_shingles", "parity", "chunk", "part", F.least("chunk", "other").alias("lo"), F.greatest("chunk", "other").alias("hi"),
+        (F.col("chunks") > 1).alias("dealt"),
+    )
+    across = left.groupBy("dealt", "part", "lo", "hi").applyInArrow(_across, "a long, b long").distinct()
     across = cut(across.join(stars, ["a", "b"], "left_anti"))
     if not across.isEmpty():
         links = cut(links.unionAll(_linked(texts, sets, across, seed)), release=True)
@@ -411,10 +479,6 @@ def _of_sets(texts: DataFrame, sets: DataFrame, wanted: DataFrame) -> DataFrame:
     return texts.join(one, texts["doc_id"].eqNullSafe(one["least"])).select("k1", "text")
 
 
-def _across_part(table: pa.Table) -> pa.Table:
-    return _across(table.drop_columns(["part"]))
-
-
 def _linked(texts: DataFrame, sets: DataFrame, pairs: DataFrame, seed: int) -> DataFrame:
     """The pairs that reach the similarity, by their whole sets."""
     ends = pairs.select(F.explode(F.array("a", "b")).alias("k1")).distinct()
