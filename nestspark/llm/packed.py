@@ -179,10 +179,26 @@ def in_groups(docs: DataFrame, columns: list[str], each: int = 4 << 20) -> tuple
     return docs.select(*columns).withColumn("g", g), total
 
 
-def tidied(work):
-    """A mapInArrow function that hands memory back when its partition is done: workers live on, idle."""
+_held: dict = {}
+
+
+def held(key, make):
+    """What a worker keeps from task to task: one thing at a time, made where it isn't there."""
+    if key not in _held:
+        _held.clear()
+        _held[key] = make()
+    return _held[key]
+
+
+def tidied(work, holds=None):
+    """A mapInArrow function that hands memory back when its partition is done: workers live on, idle.
+
+    ``holds`` is the key of what the function asks ``held`` for; all else that the worker still has is dropped first.
+    """
 
     def tidy(batches):
+        for key in [k for k in _held if k != holds]:
+            del _held[key]
         try:
             yield from work(batches)
         finally:

@@ -19,7 +19,6 @@ Other columns are ignored; repeated rows of one key are split alike, unless thei
 
 from __future__ import annotations
 
-import functools
 import hashlib
 import re
 import zlib
@@ -29,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nestspark.llm.packed import tidied
+from nestspark.llm.packed import held, tidied
 
 MARK = "▁"
 FAR = (1 << 31) - 1
@@ -38,8 +37,8 @@ ALL = (1 << 64) - 1
 PAIR = 0x9E3779B97F4A7C15
 _SALT = np.array([PAIR, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0x9FB21C651E98DF25], U64)
 SHORT = 48  # longer words run an agenda of their own, a heap
-MOST_WORDS = 500_000
-CHARS = 1 << 20  # texts that are encoded together have about so many characters
+MOST_WORDS = 250_000
+CHARS = 1 << 19  # texts that are encoded together have about so many characters
 
 
 def default_model() -> str:
@@ -400,28 +399,6 @@ class Pieces:
         return self.decode_bytes(ids).decode("utf-8", "replace")
 
 
-@functools.lru_cache(2)
-def _loaded(digest: str, shared) -> Pieces:
-    return Pieces(shared.value)
-
-
-class _Held:
-    """A broadcast that a cache can be keyed by."""
-
-    def __init__(self, shared):
-        self.shared = shared
-
-    def __hash__(self):
-        return 0
-
-    def __eq__(self, other):
-        return isinstance(other, _Held)
-
-    @property
-    def value(self):
-        return self.shared.value
-
-
 def encoded(docs: DataFrame, columns: str, make, dropout: float, seed: int, model: str | None, copy: str | None = None) -> DataFrame:
     """mapInArrow of ``make(doc_ids, texts, ids, ends, tables)`` for some rows at a time; the model's bytes are broadcast (under 1 MB).
 
@@ -431,10 +408,10 @@ def encoded(docs: DataFrame, columns: str, make, dropout: float, seed: int, mode
         raise ValueError("dropout is a probability")
     with open(model or default_model(), "rb") as f:  # a file of the driver; workers get its bytes
         content = f.read()
-    shared, digest = _Held(docs.sparkSession.sparkContext.broadcast(content)), hashlib.sha256(content).hexdigest()
+    shared, holds = docs.sparkSession.sparkContext.broadcast(content), ("pieces", hashlib.sha256(content).hexdigest())
 
     def encode(batches):
-        tables = _loaded(digest, shared)
+        tables = held(holds, lambda: Pieces(shared.value))
         for batch in batches:
             doc_ids, texts, copies = (batch.column(n).to_pylist() for n in ("doc_id", "text", "copy"))
             a = 0
@@ -447,7 +424,7 @@ def encoded(docs: DataFrame, columns: str, make, dropout: float, seed: int, mode
                 yield make(doc_ids[a:b], texts[a:b], ids, ends, tables)
                 a = b
 
-    return docs.select("doc_id", "text", (F.col(copy) if copy else F.lit(0)).cast("long").alias("copy")).mapInArrow(tidied(encode), columns)
+    return docs.select("doc_id", "text", (F.col(copy) if copy else F.lit(0)).cast("long").alias("copy")).mapInArrow(tidied(encode, holds), columns)
 
 
 def encode_documents(docs: DataFrame, dropout: float = 0.1, seed: int = 1, model: str | None = None, copy: str | None = None) -> DataFrame:
