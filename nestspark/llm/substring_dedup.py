@@ -2,11 +2,15 @@
 
 A byte goes if it lies in a string of ``length`` bytes that also starts anywhere else. Every
 window of that length is dealt to a shard by its least hashed GRAM-gram, so equal windows meet;
-neighbouring windows with the same least gram travel as one stretch of bytes. Stretches whose
-least gram occurs once in the corpus cannot repeat and stay at home (grams are counted in a first
-consultation). A group of documents sends equal stretches once. A shard sorts the suffixes of
-its stretches by external induced sorting with common prefixes (``induced``); a window repeats if
-it shares ``length`` bytes with a neighbour in that order, or if its whole stretch came more than once.
+neighbouring windows with the same least gram travel as one stretch of bytes. Grams are counted in a first consultation:
+stretches whose least gram occurs once in the corpus cannot repeat and stay at home. A gram with more than ``hot`` places
+deals no windows: they go by their least gram that is not hot, so that what surrounds a common line is spread; windows
+all of whose grams are hot go by the least of these, and are few different ones. A group of documents sends equal stretches once.
+
+A shard's rows are streamed into files of the task's own scratch folder; equal stretches are found by hash, compared byte by
+byte and kept once. The suffixes of those whose least gram is in another stretch, too, or twice in its own, are sorted by external
+induced sorting with common prefixes (``induced``); a window repeats if it shares ``length`` bytes with a neighbour in that
+order, or if its whole stretch came more than once. Beside the files a shard has some 20 bytes for each stretch in memory.
 
 Edge cases: null text is empty; texts shorter than ``length`` stay whole; repeated rows repeat each
 other; matches never cross documents, and same-document repeats count, overlapping ones too. Hash
@@ -16,7 +20,9 @@ clashes only cost time, never a wrong byte. Other columns are ignored; empty tab
 from __future__ import annotations
 
 import hashlib
+import os
 import tempfile
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -28,7 +34,7 @@ from nestspark.llm.packed import (
 )
 
 GRAM = 32
-ASK = pa.schema([("g", pa.int32()), ("bucket", pa.int32()), ("keys", pa.binary()), ("twice", pa.binary())])
+ASK = pa.schema([("g", pa.int32()), ("bucket", pa.int32()), ("keys", pa.binary()), ("places", pa.binary())])
 ASK2 = pa.schema([(x, pa.int32()) for x in ("g", "bucket")] + [(x, pa.binary()) for x in ("bytes", "sizes", "keys", "twice", "inner")])
 ANSWER = pa.schema([(x, pa.int32()) for x in ("kind", "g", "bucket")] + [(x, pa.binary()) for x in ("a", "b", "c")])
 
@@ -52,12 +58,16 @@ def _sliding(x: np.ndarray, width: int, op) -> np.ndarray:
     return op(x[: len(x) - more], x[more:]) if more else x
 
 
-def _stretches(data: np.ndarray, offsets: np.ndarray, length: int):
-    """(first byte, windows, key) of the stretches of some documents, and all grams that are a window's least."""
+def _stretches(data: np.ndarray, offsets: np.ndarray, length: int, hot: np.ndarray | None = None):
+    """(first byte, windows, key, dealt anew) of the stretches of some documents, and all grams that are a window's least.
+
+    ``hot``: sorted keys of grams that deal no windows, unless a window has no other.
+    """
     start, n, width = int(offsets[0]), int(offsets[-1] - offsets[0]), length - GRAM + 1
     z = np.zeros(0, np.int64)
+    none = (z, z, np.zeros(0, U64), np.zeros(0, bool), np.zeros(0, U64))
     if n < length:
-        return z, z, np.zeros(0, U64), np.zeros(0, U64)
+        return none
     p = prefix_hash(data[start : start + n])
     _, down = powers(n + 1)
     grams = mixed((p[GRAM:] - p[:-GRAM]) * down[: n - GRAM + 1])
@@ -66,53 +76,65 @@ def _stretches(data: np.ndarray, offsets: np.ndarray, length: int):
     ok = np.arange(len(least)) + length <= ends[: len(least)]
     at = np.flatnonzero(ok)
     if not len(at):
-        return z, z, np.zeros(0, U64), np.zeros(0, U64)
-    value = least[at]
-    i = np.flatnonzero(np.append(True, (at[1:] != at[:-1] + 1) | (value[1:] != value[:-1])))
+        return none
+    value, anew = least[at], np.zeros(len(at), bool)
+    if hot is not None and len(hot):
+        place = np.minimum(np.searchsorted(hot, mixed(grams)), len(hot) - 1)
+        cool = np.where(hot[place] == mixed(grams), ~U64(0), grams)
+        other = _sliding(cool, width, np.minimum)[at]
+        anew = (other != value) & (other != ~U64(0))
+        value = np.where(anew, other, value)
+    i = np.flatnonzero(np.append(True, (at[1:] != at[:-1] + 1) | (value[1:] != value[:-1]) | (anew[1:] != anew[:-1])))
     # A gram is the least of a window if the greatest of the minima around it is itself.
     around = np.zeros(len(least) + 2 * (width - 1), U64)
     around[width - 1 : width - 1 + len(least)] = np.where(ok, least, U64(0))
     most = _sliding(around, width, np.maximum)
-    return at[i] + start, np.diff(np.append(i, len(at))), mixed(value[i]), grams[grams == most[: len(grams)]]
+    return at[i] + start, np.diff(np.append(i, len(at))), mixed(value[i]), anew[i], grams[grams == most[: len(grams)]]
 
 
 class _Stretches:
     """The stretches of a group of documents: first byte, number of windows, and key of the least gram."""
 
-    def __init__(self, docs: pa.Table, length: int):
+    def __init__(self, docs: pa.Table, length: int, answers: list[dict] | None = None):
         self.data, self.offsets = flat(docs.column("text"))
         self.length = length
-        firsts, windows, keys, self.grams = [], [], [], []
+        self._cut(None)
+        self.keys, self.places = self.counted()
+        if answers is not None:
+            got = sorted((r for r in answers if r["kind"] == 1), key=lambda r: r["bucket"])
+            bits = lambda c: np.concatenate([np.unpackbits(np.frombuffer(r[c], np.uint8), count=r["g2"]) for r in got]) if got else np.zeros(0)
+            self.again, hot = bits("a"), self.keys[bits("c") > 0]
+            if len(hot):
+                self._cut(hot)
+
+    def _cut(self, hot: np.ndarray | None) -> None:
+        columns = [[], [], [], [], []]
         for i, j in runs(self.offsets, 1 << 17):  # so many bytes that arrays over them stay in cache
-            at, n, key, grams = _stretches(self.data, self.offsets[i : j + 1], length)
-            firsts.append(at)
-            windows.append(n)
-            keys.append(key)
-            self.grams.append(grams)
-        join = lambda x, kind: np.concatenate(x) if x else np.zeros(0, kind)
-        self.first, self.windows, self.key = join(firsts, np.int64), join(windows, np.int64), join(keys, U64)
+            for column, part in zip(columns, _stretches(self.data, self.offsets[i : j + 1], self.length, hot)):
+                column.append(part)
+        kinds = (np.int64, np.int64, U64, bool, U64)
+        self.first, self.windows, self.key, self.anew, self.grams = (np.concatenate(x) if x else np.zeros(0, k) for x, k in zip(columns, kinds))
 
     def counted(self) -> tuple[np.ndarray, np.ndarray]:
         """Sorted keys of the least grams, and at how many places of this group each stands."""
-        return np.unique(mixed(np.concatenate(self.grams)) if self.grams else np.zeros(0, U64), return_counts=True)
+        return np.unique(mixed(self.grams), return_counts=True)
 
-    def asked(self, answers: list[dict], bits: int):
+    def asked(self, bits: int):
         """Different stretches that may repeat, by shard, in the order of their bytes: rows of a group may come in any order.
 
         Gives {shard: (numbers of contents, contents, keys, came twice, least gram may occur twice in it)}
-        and keeps each live stretch's shard and number.
+        and keeps each live stretch's shard and number. Of windows that are dealt anew, all may repeat.
         """
-        keys, places = self.counted()
-        inner = places > np.bincount(np.searchsorted(keys, self.key), minlength=len(keys))
-        got = sorted((r for r in answers if r["kind"] == 1), key=lambda r: r["bucket"])
-        again = np.concatenate([np.unpackbits(np.frombuffer(r["a"], np.uint8), count=r["g2"]) for r in got]) if got else np.zeros(0)
-        live = np.flatnonzero(again[np.searchsorted(keys, self.key)] > 0) if len(self.key) else np.zeros(0, np.int64)
+        at = np.minimum(np.searchsorted(self.keys, self.key), max(0, len(self.keys) - 1))
+        old = ~self.anew
+        inside = self.places > np.bincount(at[old], minlength=len(self.keys))
+        live = np.flatnonzero(self.anew | (self.again[at] > 0)) if len(self.key) else np.zeros(0, np.int64)
         shard = (self.key[live] >> U64(64 - bits)).astype(np.int64) if bits else np.zeros(len(live), np.int64)
+        inner = (self.anew[live] | inside[at[live]]).tolist() if len(live) else []
+        firsts, ends = self.first[live].tolist(), (self.first[live] + self.windows[live] + self.length - 1).tolist()
+        self.live, number = live, np.zeros(len(live), np.int64)
         view = self.data.tobytes()
         shards: dict[int, tuple] = {}
-        self.live, number = live, np.zeros(len(live), np.int64)
-        firsts, ends = self.first[live].tolist(), (self.first[live] + self.windows[live] + self.length - 1).tolist()
-        inner = inner[np.searchsorted(keys, self.key[live])].tolist() if len(live) else []
         for i, (s, a, b, k) in enumerate(zip(shard.tolist(), firsts, ends, self.key[live].tolist())):
             got = shards.get(s)
             if got is None:
@@ -143,25 +165,27 @@ class _Stretches:
 
 def _count_grams(bits: int, length: int):
     def ask(docs: pa.Table) -> pa.Table:
-        g = docs.column("g")[0].as_py()
-        keys, places = _Stretches(docs, length).counted()
-        twice = places > 1
-        return _made([(g, k, deltas(keys[a:b]), np.packbits(twice[a:b]).tobytes()) for k, a, b in by_range(keys, bits)], ASK)
+        g, x = docs.column("g")[0].as_py(), _Stretches(docs, length)
+        return _made([(g, k, deltas(x.keys[a:b]), planes(x.places[a:b].astype(np.uint32))) for k, a, b in by_range(x.keys, bits)], ASK)
 
     return ask
 
 
-def _answer_grams(table: pa.Table) -> pa.Table:
-    rows = table.to_pylist()
-    blocks = [undeltas(r["keys"]) for r in rows]
-    twice = [np.unpackbits(np.frombuffer(r["twice"], np.uint8), count=len(b)) for r, b in zip(rows, blocks)]
-    keys, at = np.unique(np.concatenate(blocks), return_inverse=True)
-    again = np.bincount(at, 1 + np.concatenate(twice), len(keys)) > 1
-    out, i = [], 0
-    for r, b in zip(rows, blocks):
-        out.append((1, r["g"], r["bucket"], np.packbits(again[at[i : i + len(b)]]).tobytes(), np.array([len(b)]).tobytes(), None))
-        i += len(b)
-    return _made(out, ANSWER)
+def _answer_grams(hot: int):
+    def answer(table: pa.Table) -> pa.Table:
+        """Per block, for each gram: whether it has a second place, and whether it has more than ``hot``."""
+        rows = table.to_pylist()
+        blocks = [undeltas(r["keys"]) for r in rows]
+        keys, at = np.unique(np.concatenate(blocks), return_inverse=True)
+        places = np.bincount(at, np.concatenate([unplanes(r["places"], np.uint32) for r in rows]), len(keys))
+        out, i = [], 0
+        for r, b in zip(rows, blocks):
+            own = places[at[i : i + len(b)]]
+            out.append((1, r["g"], r["bucket"], np.packbits(own > 1).tobytes(), np.array([len(b)]).tobytes(), np.packbits(own > hot).tobytes()))
+            i += len(b)
+        return _made(out, ANSWER)
+
+    return answer
 
 
 def _rows(answers: pa.Table) -> list[dict]:
@@ -174,7 +198,7 @@ def _send_stretches(bits: int, length: int):
             return _made([], ASK2)
         g = docs.column("g")[0].as_py()
         rows = []
-        for shard, (_, contents, keys, twice, inner) in _Stretches(docs, length).asked(_rows(answers), bits).items():
+        for shard, (_, contents, keys, twice, inner) in _Stretches(docs, length, _rows(answers)).asked(bits).items():
             sizes = np.array([len(c) for c in contents], np.uint32)
             rows.append((g, shard, b"".join(contents), planes(sizes), planes(np.array(keys, U64)), np.packbits(np.array(twice)).tobytes(), np.packbits(np.array(inner)).tobytes()))
         return _made(rows, ASK2)
@@ -182,81 +206,104 @@ def _send_stretches(bits: int, length: int):
     return ask
 
 
+class _Shard:
+    """The different stretches of a shard: bytes in a file, some numbers of each in memory."""
+
+    def __init__(self, batches, folder: str):
+        name, at = os.path.join(folder, "stretches"), 0
+        sizes, keys, twice, inner, self.asked = [], [], [], [], []
+        with open(name, "wb") as f:
+            for batch in batches:
+                for r in batch.to_pylist():
+                    n = unplanes(r["sizes"], np.uint32).astype(np.int64)
+                    sizes.append(n)
+                    keys.append(unplanes(r["keys"], U64))
+                    for column, k in ((twice, "twice"), (inner, "inner")):
+                        column.append(np.unpackbits(np.frombuffer(r[k], np.uint8), count=len(n)))
+                    f.write(r["bytes"])
+                    self.asked.append((r["g"], r["bucket"], at, at + len(n)))
+                    at += len(n)
+        size, key = np.concatenate(sizes), np.concatenate(keys)
+        self.bytes = np.memmap(name, np.uint8, "r")
+        first = np.cumsum(size) - size
+        self.number = self._numbered(first, size, key)  # of each stretch that was sent, among the different ones
+        _, one = np.unique(self.number, return_index=True)
+        self.first, self.size, self.key = first[one], size[one], key[one]
+        self.times = np.bincount(self.number, 1 + np.concatenate(twice))
+        self.inner = np.bincount(self.number, np.concatenate(inner)) > 0
+
+    def _numbered(self, first: np.ndarray, size: np.ndarray, key: np.ndarray) -> np.ndarray:
+        print_ = np.empty(len(first), U64)
+        for i, j in runs(np.append(first, len(self.bytes)), 1 << 20):
+            p = prefix_hash(self.bytes[first[i] : first[j - 1] + size[j - 1]])
+            a = first[i:j] - first[i]
+            _, down = powers(len(p))
+            print_[i:j] = (p[a + size[i:j]] - p[a]) * down[a]
+        order = np.lexsort((print_, size, key))
+        same = (key[order][1:] == key[order][:-1]) & (size[order][1:] == size[order][:-1]) & (print_[order][1:] == print_[order][:-1])
+        number, lead, known = np.empty(len(first), np.int64), -1, []
+        made = 0
+        content = lambda i: self.bytes[first[i] : first[i] + size[i]].tobytes()
+        for i, again in zip(order.tolist(), np.append(False, same).tolist()):
+            if not again:
+                lead, known = i, [(None, made)]
+            else:  # equal hashes: bytes decide, so that a clash only makes another number
+                if known[0][0] is None:
+                    known[0] = (content(lead), known[0][1])
+                own = content(i)
+                hit = next((k for c, k in known if c == own), None)
+                if hit is not None:
+                    number[i] = hit
+                    continue
+                known.append((own, made))
+            number[i] = made
+            made += 1
+        return number
+
+
 def _sort_shard(length: int, budget: int):
-    def answer(table: pa.Table) -> pa.Table:
+    def answer(batches):
         """Runs of repeated window starts in each stretch that was sent."""
-        rows = table.to_pylist()
-        known: dict[bytes, int] = {}
-        times: list[int] = []
-        key_of: list[int] = []
-        more: list[int] = []
-        asked = []
-        for r in rows:
-            sizes = unplanes(r["sizes"], np.uint32).astype(np.int64)
-            ends = np.cumsum(sizes)
-            twice, inner = (np.unpackbits(np.frombuffer(r[k], np.uint8), count=len(sizes)).tolist() for k in ("twice", "inner"))
-            keys = unplanes(r["keys"], np.int64).tolist()
-            own = []
-            for a, b, t, m, key in zip((ends - sizes).tolist(), ends.tolist(), twice, inner, keys):
-                content = r["bytes"][a:b]
-                i = known.setdefault(content, len(times))
-                if i == len(times):
-                    times.append(0)
-                    more.append(0)
-                    key_of.append(key)
-                more[i] |= m
-                times[i] += 1 + t
-                own.append(i)
-            asked.append((r["g"], r["bucket"], np.array(own, np.int64)))
-        # A stretch whose least gram is in no other stretch, and once in it, has nothing to be compared with.
-        _, at, n = np.unique(np.array(key_of, np.int64), return_inverse=True, return_counts=True)
-        sort = (n[at] > 1) | (np.array(more) > 0)
-        contents = list(known)
-        order = np.concatenate([np.flatnonzero(sort), np.flatnonzero(~sort)])
-        back = np.empty(len(order), np.int64)
-        back[order] = np.arange(len(order))
-        asked = [(g, bucket, back[own]) for g, bucket, own in asked]
-        times = np.array(times)[order]
-        sizes = np.array([len(c) for c in contents], np.int64)[order]
-        starts = np.cumsum(sizes + 1) - sizes - 1
-        repeats = np.zeros(int((sizes + 1).sum()) + 1, bool)
-        m = int(sort.sum())
-        if m:
-            with tempfile.TemporaryDirectory() as folder:
-                space = Space(folder, budget)
-                text = space.full(int((sizes[:m] + 1).sum()), 0, np.uint16)
-                joined = np.frombuffer(b"\0".join(contents[i] for i in order[:m].tolist()), np.uint8)
-                text[: len(joined)] = joined
-                text += 1
-                text[starts[:m] + sizes[:m]] = 0
+        with tempfile.TemporaryDirectory() as folder:
+            x = _Shard(batches, folder)
+            # A stretch whose least gram is in no other stretch, and once in it, has nothing to be compared with.
+            _, at, n = np.unique(x.key, return_inverse=True, return_counts=True)
+            sort = np.flatnonzero((n[at] > 1) | x.inner)
+            space = Space(folder, budget)
+            total = int((x.size[sort] + 1).sum())
+            starts = np.cumsum(x.size[sort] + 1) - x.size[sort] - 1
+            repeats = space.full(total, False, bool)
+            if len(sort):
+                text = space.full(total, 0, np.uint16)
+                for to, i in zip(starts.tolist(), sort.tolist()):
+                    text[to : to + x.size[i]] = x.bytes[x.first[i] : x.first[i] + x.size[i]]
+                    text[to : to + x.size[i]] += 1
                 order, shared = suffix_array(text, space, length)
-                deep = shared >= length
-                deep[:-1] |= deep[1:]
-                repeats[order[deep]] = True
+                for a in range(0, total, 1 << 20):
+                    deep = shared[a : a + (1 << 20) + 1] >= length
+                    deep[:-1] |= deep[1:]
+                    repeats[order[a : a + (1 << 20)][deep[: 1 << 20]]] = True
                 del order, shared, text
-        # Starts of windows that lie in one stretch; those of stretches that came twice all repeat.
-        windows = sizes - length + 1
-        inside = np.zeros(len(repeats) + 1, np.int8)
-        np.add.at(inside, starts, 1)
-        np.add.at(inside, starts + windows, -1)
-        inside = np.cumsum(inside)[: len(repeats)] > 0
-        whole = np.zeros(len(repeats) + 1, np.int8)
-        many = times > 1
-        np.add.at(whole, starts[many], 1)
-        np.add.at(whole, (starts + windows)[many], -1)
-        repeats = (repeats | (np.cumsum(whole)[: len(repeats)] > 0)) & inside
-        edge = np.diff(np.concatenate(([0], repeats.view(np.int8), [0])))
-        a, b = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
-        of = np.searchsorted(starts, a, "right") - 1
-        per = np.bincount(of, minlength=len(starts))
-        from_ = np.cumsum(per) - per
-        out = []
-        for g, bucket, own in asked:
-            n = per[own]
-            pick = np.repeat(from_[own] - (np.cumsum(n) - n), n) + np.arange(n.sum())
-            low = a[pick] - starts[of[pick]]
-            out.append((2, g, bucket, planes(n.astype(np.uint32)), planes(low.astype(np.uint32)), planes((b[pick] - a[pick]).astype(np.uint32))))
-        return _made(out, ANSWER)
+            where = np.full(len(x.size), -1, np.int64)
+            where[sort] = starts
+            for g, bucket, f, t in x.asked:
+                own = x.number[f:t]
+                count, low, long = [], [], []
+                for i in own.tolist():
+                    windows = int(x.size[i]) - length + 1
+                    if x.times[i] > 1:  # it came twice: all its windows repeat
+                        count.append(1)
+                        low.append([0])
+                        long.append([windows])
+                    elif where[i] < 0:
+                        count.append(0)
+                    else:
+                        edge = np.diff(np.concatenate(([0], repeats[where[i] : where[i] + windows].view(np.int8), [0])))
+                        low.append(np.flatnonzero(edge == 1))
+                        long.append(np.flatnonzero(edge == -1) - low[-1])
+                        count.append(len(low[-1]))
+                join = lambda v: planes(np.concatenate(v).astype(np.uint32) if v else np.zeros(0, np.uint32))
+                yield from _made([(2, g, bucket, planes(np.array(count, np.uint32)), join(low), join(long))], ANSWER).to_batches()
 
     return answer
 
@@ -272,9 +319,9 @@ def _clean(bits: int, length: int, with_bytes: bool):
     def clean(docs: pa.Table, answers: pa.Table) -> pa.Table:
         if not docs.num_rows:
             return _made([], schema)
-        x = _Stretches(docs, length)
         rows = _rows(answers)
-        x.asked(rows, bits)
+        x = _Stretches(docs, length, rows)
+        x.asked(bits)
         edge = np.zeros(len(x.data) + 1, np.int32)
         for r in rows:
             if r["kind"] != 2:
@@ -302,17 +349,27 @@ def _clean(bits: int, length: int, with_bytes: bool):
 
 
 def substring_dedup(
-    docs: DataFrame, length: int = 200, with_bytes: bool = False, group_bytes: int = 4 << 20, shard_bytes: int = 2 << 20, budget: int = 16 << 20
+    docs: DataFrame, length: int = 200, with_bytes: bool = False, group_bytes: int = 4 << 20, shard_bytes: int = 2 << 20, budget: int = 16 << 20, hot: int = 100_000
 ) -> DataFrame:
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256[, kept]) of each row.
 
     ``shard_bytes`` of text, on average, are dealt to one shard; what a shard gets beyond ``budget``
-    in one array lies on disk.
+    in one array lies on disk. ``hot`` is the number of places from which a gram deals no windows.
     """
     grouped, total = in_groups(docs, ["doc_id", "text"], group_bytes)
     bits, shards = bits_for(total, 4 * shard_bytes), bits_for(total, shard_bytes)
     asked = grouped.groupBy("g").applyInArrow(_count_grams(bits, length), ddl(ASK))
-    again = asked.groupBy("bucket").applyInArrow(_answer_grams, ddl(ANSWER))
+    again = asked.groupBy("bucket").applyInArrow(_answer_grams(hot), ddl(ANSWER))
     sent = grouped.groupBy("g").cogroup(again.groupBy("g")).applyInArrow(_send_stretches(shards, length), ddl(ASK2))
-    found = again.unionAll(sent.groupBy("bucket").applyInArrow(_sort_shard(length, budget), ddl(ANSWER)))
+    found = again.unionAll(sent.groupBy("bucket").applyInArrow(_typed(_sort_shard(length, budget)), ddl(ANSWER)))
     return grouped.groupBy("g").cogroup(found.groupBy("g")).applyInArrow(_clean(shards, length, with_bytes), ddl(_result(with_bytes)))
+
+
+def _typed(work):
+    """With the hints by which Spark knows a function that streams a group's batches."""
+
+    def stream(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        return work(batches)
+
+    stream.__annotations__ = {"batches": Iterator[pa.RecordBatch], "return": Iterator[pa.RecordBatch]}
+    return stream
