@@ -7,16 +7,19 @@ known, and the true one differs from it by at most the two left-over norms. In a
 smallest upper bound rules out all candidates whose lower bound is above it; the rest are recomputed in
 double precision on the original vectors and kept in a heap of k. A last step merges heaps.
 
-A query block is sent to each block of candidates, not each query to each candidate; its share
-of what moves is the number of query blocks times the candidates' size.
+Blocks of candidates lie in parts of PART_BLOCKS; each query block is sent to every part once, not each query to each
+candidate. So what moves is the candidates once, and the queries as many times as there are parts: both sides of a matrix
+product over all candidates have to meet.
 
 Edge cases: vectors that are null, empty, all zero, or hold null or non-finite components take no
 part; vectors of different lengths are never compared; a row is not its own neighbour, which holds for all rows that
-share its id; equal distances go to the smaller id; fewer than k candidates are all given. Other columns are ignored.
+share its id; query rows that share an id are answered each by itself if their vectors differ, and once if they are equal; equal
+distances go to the smaller id; fewer than k candidates are all given. Other columns are ignored; empty tables give empty results.
 """
 
 from __future__ import annotations
 
+import hashlib
 import heapq
 
 import numpy as np
@@ -25,7 +28,8 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 BLOCK = "block long, dims int, ids binary, floats binary"
-HITS = "query_id long, vec_id long, score double"
+HITS = "query_id long, query_print long, vec_id long, score double"
+PART_BLOCKS = 16
 
 
 def _valid(vector: Column) -> Column:
@@ -91,20 +95,21 @@ def _distances(x: np.ndarray, y: np.ndarray) -> np.ndarray:
 
 def _tiles(k: int):
     def tiles(batches):
-        heaps: dict[int, list] = {}
+        heaps: dict[tuple, list] = {}
         for batch in batches:
             for r in batch.to_pylist():
                 dims = r["dims"]
                 q_ids, c_ids = (np.frombuffer(r[n], np.int64) for n in ("q_ids", "ids"))
                 q, c = (np.frombuffer(r[n], np.float64).reshape(-1, dims) for n in ("q_floats", "floats"))
                 low, high = bounds(quantised(q), quantised(c))
+                names = [(i, int.from_bytes(hashlib.blake2b(v.tobytes(), digest_size=7).digest(), "little")) for i, v in zip(q_ids.tolist(), q)]
                 own = q_ids[:, None] == c_ids[None, :]
                 low[own], high[own] = np.inf, np.inf
                 worst = np.partition(high, k - 1, axis=1)[:, k - 1] if high.shape[1] > k else np.full(len(q_ids), np.inf)
-                held = np.array([-heaps[i][0][0] if len(heaps.get(i, ())) == k else np.inf for i in q_ids.tolist()])
+                held = np.array([-heaps[i][0][0] if len(heaps.get(i, ())) == k else np.inf for i in names])
                 i, j = np.nonzero((low <= np.minimum(worst, held)[:, None]) & ~own)
-                for query, score, other in zip(q_ids[i].tolist(), _distances(q[i], c[j]).tolist(), c_ids[j].tolist()):
-                    heap = heaps.setdefault(query, [])
+                for query, score, other in zip(i.tolist(), _distances(q[i], c[j]).tolist(), c_ids[j].tolist()):
+                    heap = heaps.setdefault(names[query], [])
                     if len(heap) < k:
                         heapq.heappush(heap, (-score, -other))
                     elif (-score, -other) > heap[0]:
@@ -116,12 +121,12 @@ def _tiles(k: int):
     return tiles
 
 
-def _drained(heaps: dict[int, list]):
-    rows = [(q, -o, -s) for q, heap in heaps.items() for s, o in heap]
+def _drained(heaps: dict[tuple, list]):
+    rows = [(*q, -o, -s) for q, heap in heaps.items() for s, o in heap]
     heaps.clear()
     for i in range(0, len(rows), 50_000):
-        q, v, s = zip(*rows[i : i + 50_000])
-        yield pa.RecordBatch.from_arrays([pa.array(q, pa.int64()), pa.array(v, pa.int64()), pa.array(s, pa.float64())], ["query_id", "vec_id", "score"])
+        columns = [pa.array(list(c), t) for c, t in zip(zip(*rows[i : i + 50_000]), [*[pa.int64()] * 3, pa.float64()])]
+        yield pa.RecordBatch.from_arrays(columns, ["query_id", "query_print", "vec_id", "score"])
 
 
 def nearest(vectors: DataFrame, queries: Column, k: int = 10, block_rows: int = 2048) -> DataFrame:
@@ -130,14 +135,15 @@ def nearest(vectors: DataFrame, queries: Column, k: int = 10, block_rows: int =
     ``vectors`` has vec_id and embedding. Distances are those of the original vectors, in doubles.
     """
     rows = vectors.filter(_valid(F.col("embedding")) & F.col("vec_id").isNotNull()).select("vec_id", F.col("embedding").cast("array<double>").alias("embedding"))
-    parts = max(1, -(-rows.count() // (8 * block_rows)))
+    parts = max(1, -(-rows.count() // (PART_BLOCKS * block_rows)))
     spread = rows.repartition(parts, F.xxhash64("vec_id"))
     right = spread.mapInArrow(_packed(block_rows), BLOCK).withColumn("part", F.pmod(F.xxhash64("block"), F.lit(parts)))
-    left = rows.filter(queries).repartition(F.lit(0)).mapInArrow(_packed(block_rows), BLOCK) if parts == 1 else spread.filter(queries).mapInArrow(_packed(block_rows), BLOCK)
+    asked = rows.filter(queries).dropDuplicates(["vec_id", "embedding"])
+    left = asked.repartition(parts, F.xxhash64("vec_id")).mapInArrow(_packed(block_rows), BLOCK)
     left = left.select(
         "dims", F.col("ids").alias("q_ids"), F.col("floats").alias("q_floats"), F.explode(F.sequence(F.lit(0), F.lit(parts - 1)).cast("array<long>")).alias("part")
     )
     tiles = left.join(right, ["part", "dims"]).select("dims", "q_ids", "q_floats", "ids", "floats")
     found = tiles.mapInArrow(_tiles(k), HITS)
-    order = Window.partitionBy("query_id").orderBy("score", "vec_id")
+    order = Window.partitionBy("query_id", "query_print").orderBy("score", "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

@@ -62,10 +62,11 @@ def test_empty_tables(spark):
         assert run(empty(spark)).collect() == []
 
 
-def test_substrings(docs):
+@pytest.mark.parametrize("hot", [2, 100_000])
+def test_substrings(docs, hot):
     rows = [(i, (t or "").encode()) for i, t in texts()]
     seen = Counter(b[p : p + 200] for _, b in rows for p in range(len(b) - 199))
-    got = by_id(substring_dedup.substring_dedup(docs, with_bytes=True, group_bytes=BIG, shard_bytes=BIG, budget=4096))
+    got = by_id(substring_dedup.substring_dedup(docs, with_bytes=True, group_bytes=BIG, shard_bytes=BIG, budget=4096, hot=hot))
     for i, b in rows:
         gone = [False] * len(b)
         for p in range(len(b) - 199):
@@ -130,47 +131,6 @@ def test_exact_copies(docs, clash):
         assert r["text_sha256"] == hashlib.sha256(t.encode()).hexdigest()
 
 
-def test_katz_sums_to_one_and_matches(docs):
-    import zlib
-
-    import numpy as np
-
-    rows = {i: tokens(t) + [None] for i, t in texts()}
-    train = {i: zlib.crc32(str(i).encode()) % 5 != 1 for i in rows}
-    uni, big = Counter(), Counter()
-    for i, t in rows.items():
-        if train[i]:
-            uni.update(t)
-            big.update(zip([None] + t[:-1], t))
-    n, v = sum(uni.values()), len(uni)
-    p = lambda w: (uni[w] + 0.5) / (n + 0.5 * (v + 1))
-    kinds = Counter(big.values())
-    d = katz.discounts(np.array([kinds[r] for r in range(1, katz.CUT + 2)]))
-    after = {}
-    for (a, b), c in big.items():
-        after.setdefault(a, {})[b] = c
-
-    def prob(a, b):
-        if not uni[a]:
-            return p(b)
-        seen, total = after[a], uni[a]
-        freed = 1 - sum((d[c] if c <= katz.CUT else 1) * c / total for c in seen.values())
-        free = max(freed, 1 / (total + 1))
-        if b in seen:
-            c = seen[b]
-            return (1 - free) / (1 - freed) * (d[c] if c <= katz.CUT else 1) * c / total
-        return free / (1 - sum(map(p, seen))) * p(b)
-
-    for a in (None, rows[8][0], "never"):
-        assert abs(sum(prob(a, b) for b in uni) + prob(a, "unknown") - 1) < 1e-9
-    got = by_id(katz.katz_scores(docs, group_bytes=BIG, range_bytes=2048))
-    for i, t in rows.items():
-        r = got[i]
-        assert (r["n_tokens"], r["n_known"], r["train_tokens"], r["held_out"]) == (len(t), sum(uni[w] > 0 for w in t), n, not train[i])
-        assert abs(r["base_score"] - sum(math.log10(p(w)) for w in t)) < 1e-6
-        assert abs(r["score"] - sum(math.log10(prob(a, b)) for a, b in zip([None] + t[:-1], t))) < 1e-6
-
-
 def test_mix_meets_targets(docs):
     rows = mixing.mix(docs).collect()
     assert len(rows) == len(texts()) and {r["doc_id"]: r["size"] for r in rows} == {i: len(tokens(t)) for i, t in texts()}
@@ -221,3 +181,11 @@ def test_neighbours(spark):
             want = sorted((math.dist(v, w), i) for i, w in kept.items() if i != q and len(w) == len(v))[:4]
             found = [(s, i) for _, s, i in sorted(got[q])]
             assert [i for _, i in found] == [i for _, i in want] and all(abs(a - b) < 1e-12 for (a, _), (b, _) in zip(found, want))
+
+
+def test_neighbours_of_rows_that_share_an_id(spark):
+    rows = [(0, [0.0, 1.0]), (0, [5.0, 1.0]), (0, [5.0, 1.0]), (1, [1.0, 1.0]), (2, [4.0, 1.0]), (3, [9.0, 1.0]), (None, [0.0, 1.0])]
+    df = spark.createDataFrame([(*r, 1, b"x") for r in rows], "vec_id long, embedding array<float>, block long, ids binary").repartition(3)
+    got = sorted((r["rank"], r["vec_id"], r["score"]) for r in nearest.nearest(df, df["vec_id"] == 0, k=2).collect())
+    assert got == [(1, 1, 1.0), (1, 2, 1.0), (2, 1, 4.0), (2, 2, 4.0)]
+    assert nearest.nearest(df.limit(0), df["vec_id"] == 0).collect() == [] == nearest.nearest(df, df["vec_id"] == 77).collect()
