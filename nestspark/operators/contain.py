@@ -158,9 +158,11 @@ def _collect(batch: QueryBatch, levels: list[DataFrame], embedding: str, structu
     return below
 
 
-def _reduce(batch: QueryBatch, levels: list[DataFrame], embedding: str) -> list[DataFrame]:
-    """Downwards: each level keeps only sets below a kept image of the parent."""
-    kept = [levels[0]]
+def _reduce(batch: QueryBatch, levels: list[DataFrame], embedding: str, look: bool = False) -> list[DataFrame] | None:
+    """Downwards: each level keeps only sets below a kept image of the parent. With ``look``, None if a level is empty."""
+    kept = [cut(levels[0]) if look else levels[0]]
+    if look and kept[0].isEmpty():
+        return None
     for d in range(1, batch.depth + 1):
         up = kept[-1].select("qid", F.col("qn").alias("parent_qn"), "rec_id", F.col("pre").alias("above")).distinct()
         own = levels[d]
@@ -170,7 +172,9 @@ def _reduce(batch: QueryBatch, levels: list[DataFrame], embedding: str) -> list[
             below = own.join(fit, NODE, "left_semi")
         else:
             below = own.join(up.withColumnRenamed("above", "parent_pre"), ["qid", "parent_qn", "rec_id", "parent_pre"], "left_semi")
-        kept.append(cut(below) if batch.depth > DEEP else below)
+        kept.append(cut(below) if look or batch.depth > DEEP else below)
+        if look and kept[-1].isEmpty():
+            return None
     return kept
 
 
@@ -246,8 +250,14 @@ def choose(batch: QueryBatch, index: SetIndex) -> str:
     return "top_down" if (n["root"] or 0) < (n["rest"] or 0) else "bottom_up"
 
 
-def contain(batch: QueryBatch, index: SetIndex, join_type: str = "subset", embedding: str = "hom", algorithm: str = "bottom_up", branching: str = "frames", executor: str = "levels", anchor: str = "root", eps: int = 1, min_fraction: float | None = None, equality: str = "definition", superset: str = "definition", leaf_axis: str = "child", structural: str = "path", matcher: str = "hall", survivors: DataFrame | None = None, cache=None, strategy: str = "all") -> DataFrame:
-    """(qid, key) of all answers, or (qid, key, pre) with ``anchor="any"``."""
+def contain(batch: QueryBatch, index: SetIndex, join_type: str = "subset", embedding: str = "hom", algorithm: str = "bottom_up", branching: str = "frames", executor: str = "levels", anchor: str = "root", eps: int = 1, min_fraction: float | None = None, equality: str = "definition", superset: str = "definition", leaf_axis: str = "child", structural: str = "path", matcher: str = "hall", survivors: DataFrame | None = None, cache=None, strategy: str = "all", early_stop: str = "aqe") -> DataFrame:
+    """(qid, key) of all answers, or (qid, key, pre) with ``anchor="any"``.
+
+    Where a level of a top-down run is empty nothing is left to do: with ``early_stop="aqe"`` the engine finds that while it runs
+    and drops what follows; with ``"driver"`` each level is written and looked at before the next one is planned.
+    """
+    if early_stop not in ("aqe", "driver") or early_stop == "driver" and algorithm != "top_down":
+        raise ValueError("stopping between levels is a way of the top-down algorithm")
     checked(join_type=join_type, embedding=embedding, branching=branching, algorithm=algorithm, leaf_axis=leaf_axis, eps=eps)
     if join_type == "equality" and equality == "definition":
         at = index.nodes if anchor == "any" else index.nodes.filter("depth = 0")
@@ -269,7 +279,9 @@ def contain(batch: QueryBatch, index: SetIndex, join_type: str = "subset", embed
     if algorithm == "top_down" and branching == "heads":
         return _answers(_heads(batch, levels, embedding), anchor)
     if algorithm == "top_down":
-        levels = _reduce(batch, levels, embedding)
+        levels = _reduce(batch, levels, embedding, early_stop == "driver")
+        if levels is None:
+            return _answers(covers.limit(0), anchor)
     return _answers(_collect(batch, levels, embedding, structural, matcher), anchor)
 
 

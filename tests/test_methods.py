@@ -6,13 +6,14 @@ import pytest
 from random_sets import one
 
 from nestspark.functions.model import NestedSet, contains
-from nestspark.operators import bloom, flat, naive
+from nestspark.operators import bloom, contain as con, flat, naive
 from nestspark.operators.cache import HotLists
 from nestspark.operators.contain import candidates, contain
 from nestspark.operators.index import build
 from nestspark.operators.query import QueryBatch
 from nestspark.sources.shred import from_literals, from_values, html_value, json_value
 
+# The collection and query of the worked example.
 PEOPLE = {
     1: "{London, UK, {UK, {A, B, C, car, motorbike}}}",
     2: "{Boston, USA, {USA, VA, {A, B, car}}, {UK, {A, motorbike}}}",
@@ -38,6 +39,36 @@ def test_worked_example(spark, people):
     assert len(inner) == 2  # one set of each person holds both A and motorbike
 
 
+def test_lists_of_the_worked_runs(spark, people):
+    """What each step of the two runs holds. Tim is record 2, Sue 1; sets are told by their atoms."""
+    name = {("Boston", "USA"): "tim", ("USA", "VA"): "m1", ("A", "B", "car"): "m2", ("UK",): "m3", ("A", "motorbike"): "m4"}
+    name |= {("London", "UK"): "sue", ("A", "B", "C", "car", "motorbike"): "n2"}
+    at = {}
+    for r in people.nodes.collect():
+        own = name[tuple(r["leaves"])]
+        at[r["rec_id"], r["pre"]] = "n1" if r["rec_id"] == 1 and own == "m3" else own
+    batch = QueryBatch.of(spark, {1: "{USA,{UK,{A,motorbike}}}"})
+    depth = {r["qn"]: r["depth"] for r in batch.nodes.collect()}
+    covers = candidates(batch, people)
+    named = lambda df: {d: {at[r["rec_id"], r["pre"]] for r in df.collect() if depth[r["qn"]] == d} for d in range(3)}
+    # Lists of the query's sets before any structure: USA; UK; A and motorbike.
+    assert named(covers) == {0: {"tim", "m1"}, 1: {"sue", "n1", "m3"}, 2: {"m4", "n2"}}
+    levels = [con._level(batch, covers, d) for d in range(3)]
+    # Top-down: the paths from USA on; a child below a kept set at each step.
+    down = con._reduce(batch, levels, "hom")
+    assert [named(x)[d] for d, x in enumerate(down)] == [{"tim", "m1"}, {"m3"}, {"m4"}]
+    # Bottom-up: heads with children in the lists below.
+    up = con._up_step(levels[2], None, "hom", "path", "hall", False)
+    assert named(up)[2] == {"m4", "n2"}
+    up = con._up_step(levels[1], up, "hom", "path", "hall", False)
+    assert named(up)[1] == {"m3", "n1"}
+    up = con._up_step(levels[0], up, "hom", "path", "hall", False)
+    assert named(up)[0] == {"tim"}
+    # One step of list joins: UK below London.
+    step = contain(QueryBatch.of(spark, {1: "{London,{UK}}"}), people, anchor="any")
+    assert {at[r["key"], r["pre"]] for r in step.collect()} == {"sue"}
+
+
 def test_anchoring(spark, people):
     batch = QueryBatch.of(spark, {1: "{USA,{A,B}}"})
     assert keys(contain(batch, people)) == []
@@ -99,7 +130,39 @@ def test_index_round_trip(spark, people, tmp_path):
 
     people.write(str(tmp_path))
     back = SetIndex.read(spark, str(tmp_path))
-    assert keys(contain(QueryBatch.of(spark, {1: "{UK}"}), back)) == [(1, 1)]
+    assert (back.buckets, back.stored) == (people.buckets, True)
+    batch = QueryBatch.of(spark, {1: "{UK}"})
+    assert keys(contain(batch, back)) == [(1, 1)]
+    assert {r["rec_id"] for r in back.lists(spark.createDataFrame([("car",)], "atom string")).collect()} == {1, 2}
+    plan = back.asked_by(batch)._jdf.queryExecution().toString()
+    assert "PartitionFilters: [atom_bucket" in plan.replace("#", " #").replace("isnotnull(", "") or "atom_bucket" in plan.split("PartitionFilters")[1][:200]
+
+
+def test_filters_and_hot_lists_read_less(spark):
+    """Survivors of a filter are what postings are read of; hot lists serve most list accesses."""
+    rng = random.Random(9)
+    data = {i: one(rng, 2, "abcdefghij", 1) for i in range(200)}
+    queries = {i: NestedSet.of([*data[i].leaves, f"only{i}"]) for i in range(0, 200, 20)}
+    index, batch = build(from_values(spark, data)), QueryBatch.of(spark, queries)
+    passed = bloom.survivors(bloom.attach(index, 256), batch, index)
+    few = passed.select("rec_id").distinct().count()
+    assert few < 100
+    plan = contain(batch, index, survivors=passed)
+    assert plan.collect() == []
+    hot = HotLists(index, 5)
+    lists, hits = hot.hits(batch).first()
+    hot.close()
+    assert hits and lists > hits
+
+
+def test_bags_and_lists(spark):
+    from pyspark.sql import functions as F
+
+    from nestspark.sources.shred import bag, positions
+
+    df = spark.createDataFrame([(["b", "a", "b", None, "b"],), ([],), (None,)], "x array<string>")
+    got = [tuple(r) for r in df.select(F.array_sort(bag(F.col("x"))), positions(F.col("x"))).collect()]
+    assert got == [(["a", "b", "b#2", "b#3"], ["0:b", "1:a", "2:b", None, "4:b"]), ([], []), (None, None)]
 
 
 def test_stream_equals_table(spark, sf, tmp_path):
