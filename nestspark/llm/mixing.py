@@ -10,7 +10,8 @@ sample than short ones; ``inclusion`` gives all a source's documents the same pr
 
 The rate is found from one row for each source and size. The running sum over a source never meets in one task: ranks, which
 lie around 1 at the end of any sample, are mapped onto BINS intervals whose sums are added up first (a row for each source and
-interval); only the interval in which a source reaches its target is put in order row by row.
+interval); the interval in which a source reaches its target is cut into BINS finer ones in the same way, and only the one of
+these in which it does, a millionth of the ranks, is put in order row by row.
 
 Edge cases: a null text has size 0; null is a source of its own, last in order; sources with no
 words have target 0; a null id hashes like the empty text; rows that share an id share their draw. Of
@@ -26,7 +27,7 @@ from pyspark.sql import functions as F
 from nestspark.functions.session import cut
 
 WORD = r"[^\x20\x09-\x0D]+"
-BINS = 1 << 16
+BINS = 1 << 10
 
 
 def sizes(docs: DataFrame, carried: str | None = None) -> DataFrame:
@@ -84,6 +85,20 @@ def rates(sized: DataFrame, goal: DataFrame, inclusion: str) -> DataFrame:
     return joined.select(*goal.columns, F.coalesce("at.rate", F.lit(0.0)).alias("rate"), F.coalesce("at.above", F.lit(0)).alias("certain"))
 
 
+def _edges(ranked: DataFrame, bin_: str) -> DataFrame:
+    """(source, edge, before): the interval in which each source's sample ends, and the words before it; a row a source at most."""
+    sums = ranked.filter("rank is not null").groupBy("source", bin_).agg(F.sum("size").alias("words"), F.first("still").alias("still"), F.first("before").alias("start"))
+    upto = Window.partitionBy("source").orderBy(bin_).rowsBetween(Window.unboundedPreceding, -1)
+    sums = sums.withColumn("so_far", F.col("start") + F.coalesce(F.sum("words").over(upto), F.lit(0)))
+    ends = sums.filter(F.col("so_far") + F.col("words") > F.col("still")).groupBy("source").agg(F.min(F.struct(bin_, "so_far")).alias("at"))
+    return cut(ends.select("source", F.col(f"at.{bin_}").alias("edge"), F.col("at.so_far").alias("before")))
+
+
+def _beside(ranked: DataFrame, edges: DataFrame, name: str) -> DataFrame:
+    edges = edges.select(F.col("source").alias(f"{name}_source"), F.col("edge").alias(f"{name}_edge"), F.col("before").alias(f"{name}_before"))
+    return ranked.join(edges, F.col("source").eqNullSafe(F.col(f"{name}_source")), "left")
+
+
 def mix(
     docs: DataFrame, seed: str = "mix", weights: tuple[float, ...] = (1.0, 2.0, 3.0), most: float = 3.0, inclusion: str = "size", carried: str | None = None
 ) -> DataFrame:
@@ -107,23 +122,21 @@ def mix(
         sized.join(goal.select(F.col("source").alias("s"), *own), F.col("source").eqNullSafe(F.col("s")), "left")
         .withColumn("inclusion", F.when(F.col("size") > 0, F.least(F.lit(1.0), F.col("rate") * weight)).otherwise(0.0))
         .withColumn("rank", F.when((p > 0) & (p < 1), (u / (1 - u)) / (p / (1 - p))))
-        .withColumn("bin", F.floor(F.lit(BINS) * (F.col("rank") / (F.col("rank") + 1))).cast("int"))
         .withColumn("still", F.col("wanted") - F.col("certain"))
+        .withColumn("fine", F.floor(F.lit(BINS * BINS) * (F.col("rank") / (F.col("rank") + 1))).cast("int"))
+        .withColumn("bin", F.floor(F.col("fine") / BINS).cast("int"))
     )
-    # The interval in which each source's sample ends: one row a source.
-    sums = ranked.filter("rank is not null").groupBy("source", "bin").agg(F.sum("size").alias("words"), F.first("still").alias("still"))
-    upto = Window.partitionBy("source").orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)
-    sums = sums.withColumn("before", F.coalesce(F.sum("words").over(upto), F.lit(0)))
-    last = sums.filter(F.col("before") + F.col("words") > F.col("still")).groupBy("source").agg(F.min(F.struct("bin", "before")).alias("at"))
-    last = cut(last.select(F.col("source").alias("e"), F.col("at.bin").alias("edge"), F.col("at.before").alias("before")))
-    placed = ranked.join(last, F.col("source").eqNullSafe(F.col("e")), "left")
-    edge = placed.filter("bin = edge")
+    coarse = _edges(ranked.withColumn("before", F.lit(0).cast("long")), "bin")
+    placed = _beside(ranked, coarse, "bin")
+    last = _edges(placed.filter("bin = bin_edge").withColumn("before", F.col("bin_before")), "fine")
+    placed = _beside(placed, last, "fine")
+    edge = placed.filter("fine = fine_edge")
     run = Window.partitionBy("source").orderBy("rank", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
-    so_far = F.col("before") + F.coalesce(F.sum("size").over(run), F.lit(0))
+    so_far = F.col("fine_before") + F.coalesce(F.sum("size").over(run), F.lit(0))
     # A document enters while at least half of it is still wanted.
     edge = edge.withColumn("chosen", so_far + F.col("size") / 2 <= F.col("still"))
-    inside = (F.col("inclusion") >= 1) | (F.col("rank").isNotNull() & (F.col("edge").isNull() | (F.col("bin") < F.col("edge"))))
-    rest = placed.filter("edge is null or bin is null or bin <> edge").withColumn("chosen", F.coalesce(inside, F.lit(False)))
+    early = F.col("rank").isNotNull() & (F.col("bin_edge").isNull() | (F.col("fine") < F.coalesce("fine_edge", F.col("fine") + 1)))
+    rest = placed.filter("fine_edge is null or fine is null or fine <> fine_edge").withColumn("chosen", (F.col("inclusion") >= 1) | early)
     columns = ["doc_id", "source", "size", "source_size", "target", "inclusion", "whole", "chosen", *([carried] if carried else [])]
     chosen = edge.select(columns).unionByName(rest.select(columns))
     copies = F.col("whole") + F.col("chosen").cast("long")
