@@ -133,16 +133,16 @@ def _images(below: DataFrame, embedding: str, structural: str, up: DataFrame) ->
     return d.join(a, on).select(F.col("a.qid"), F.col("a.qn"), F.col("a.rec_id"), F.col("a.pre"), F.col("d.child_no"), F.col("d.pre").alias("image"))
 
 
-def _up_step(level: DataFrame, below: DataFrame | None, embedding: str, structural: str, matcher: str, wide: bool) -> DataFrame:
+def _up_step(level: DataFrame, below: DataFrame | None, embedding: str, structural: str, matcher: str, most_children: int) -> DataFrame:
     """Sets of a level all of whose query children have an image below them (different ones under iso)."""
     done = level.filter("q_children = 0")
     if below is None:
         return done
     images = _images(below, embedding, structural, level)
     if embedding == "iso":
-        ok = matching.injective(images, matcher, wide)
+        ok = matching.injective(images, matcher, most_children)
         return done.unionAll(level.filter("q_children > 0").join(ok, NODE).filter("matched = q_children").select(level.columns))
-    if wide:
+    if most_children > 62:
         found = images.groupBy(*NODE).agg(F.countDistinct("child_no").alias("have"))
         full = F.col("have") == F.col("q_children")
     else:
@@ -154,7 +154,7 @@ def _up_step(level: DataFrame, below: DataFrame | None, embedding: str, structur
 def _collect(batch: QueryBatch, levels: list[DataFrame], embedding: str, structural: str, matcher: str) -> DataFrame:
     below = None
     for d in range(batch.depth, -1, -1):
-        below = _up_step(levels[d], below, embedding, structural, matcher, batch.most_children > 62)
+        below = _up_step(levels[d], below, embedding, structural, matcher, batch.most_children)
     return below
 
 
@@ -306,7 +306,7 @@ def _held(batch: QueryBatch, covers: DataFrame, index: SetIndex, embedding: str,
                 images = done.select("qid", F.col("parent_qn").alias("qn"), "rec_id", F.col("parent_pre").alias("pre"), F.col("pre").alias("image"), F.col("qn").alias("of"))
             if embedding == "iso":
                 swapped = images.select("qid", "qn", "rec_id", "pre", F.dense_rank().over(_images_of()).alias("nth"), F.col("of").alias("image"))
-                ok = matching.injective(swapped.withColumn("child_no", (F.col("nth") - 1).cast("int")).drop("nth"), "kuhn" if matcher == "hall" else matcher, True)
+                ok = matching.injective(swapped.withColumn("child_no", (F.col("nth") - 1).cast("int")).drop("nth"), "kuhn" if matcher == "hall" else matcher, 63)
                 hit = level.filter("s_children > 0").join(ok, NODE).filter("matched = s_children")
             else:
                 found = images.groupBy(*NODE).agg(F.countDistinct("image").alias("have"))

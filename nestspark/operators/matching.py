@@ -14,14 +14,15 @@ from pyspark.sql.types import IntegerType
 MOST_SUBSETS = 10
 
 
-def injective(images: DataFrame, matcher: str, wide: bool) -> DataFrame:
+def injective(images: DataFrame, matcher: str, most_children: int) -> DataFrame:
     """(qid, qn, rec_id, pre, matched): the greatest number of query children with distinct images.
 
     By Hall's theorem all c children can be matched iff each subset of them has as many images in all;
-    ``hall`` reports c or 0, in built-in functions. ``kuhn`` augments paths, ``backtrack`` tries assignments.
+    ``hall`` reports c or 0, in built-in functions alone while no query set has more than MOST_SUBSETS children.
+    ``kuhn`` augments paths, ``backtrack`` tries assignments.
     """
     keys = ["qid", "qn", "rec_id", "pre"]
-    if wide or matcher in ("kuhn", "backtrack"):
+    if most_children > 62 or matcher in ("kuhn", "backtrack"):
         pairs = images.groupBy(*keys).agg(F.array_sort(F.collect_set(F.struct("child_no", "image"))).alias("pairs"))
         count = _kuhn if matcher != "backtrack" else _backtrack
         return pairs.select(*keys, count("pairs.child_no", "pairs.image").alias("matched"))
@@ -30,6 +31,8 @@ def injective(images: DataFrame, matcher: str, wide: bool) -> DataFrame:
     # Subsets of the children that have any image; children without one make ``matched`` too small anyway.
     subsets = F.expr("sequence(1L, shiftleft(1L, length(bin(all))) - 1)")
     enough = F.forall(subsets, lambda s: (s.bitwiseAND(F.col("all")) != s) | (F.size(F.filter("ms", lambda m: m.bitwiseAND(s) != 0)) >= F.bit_count(s)))
+    if most_children <= MOST_SUBSETS:
+        return masks.select(*keys, F.when(enough, F.bit_count("all")).otherwise(0).cast("int").alias("matched"))
     small = F.length(F.bin("all")) <= MOST_SUBSETS
     done = masks.filter(small).select(*keys, F.when(enough, F.bit_count("all")).otherwise(0).cast("int").alias("matched"))
     rest = masks.filter(~small).select(*keys, _kuhn_masks("ms").alias("matched"))
@@ -37,19 +40,26 @@ def injective(images: DataFrame, matcher: str, wide: bool) -> DataFrame:
 
 
 def augment(options: dict[int, list[int]]) -> int:
-    """Size of a greatest matching of left vertices to the right ones they may have."""
-    taken: dict[int, int] = {}
-
-    def place(v: int, seen: set[int]) -> bool:
-        for w in options[v]:
-            if w not in seen:
-                seen.add(w)
-                if w not in taken or place(taken[w], seen):
-                    taken[w] = v
-                    return True
-        return False
-
-    return sum(place(v, set()) for v in options)
+    """Size of a greatest matching of left vertices to the right ones they may have: paths are grown breadth first."""
+    owner: dict[int, int] = {}  # of each right vertex that is taken
+    for start in options:
+        came: dict[int, tuple] = {}  # right vertex: (left vertex it was reached from, that one's own right vertex)
+        queue, end = [(start, None)], None
+        for left, own in queue:
+            for right in options[left]:
+                if right not in came:
+                    came[right] = (left, own)
+                    if right not in owner:
+                        end = right
+                        break
+                    queue.append((owner[right], right))
+            if end is not None:
+                break
+        while end is not None:  # turn the path over
+            left, before = came[end]
+            owner[end] = left
+            end = before
+    return len(owner)
 
 
 def assign(options: list[list[int]], used: frozenset[int] = frozenset()) -> int:

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import re
 import time
+from collections import Counter
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame
@@ -56,3 +58,9 @@ def bloom_quality(survivors: DataFrame, truth: DataFrame, records: int) -> DataF
     true = truth.groupBy("qid").agg(F.count(F.lit(1)).alias("truth"))
     joined = passed.join(true, "qid", "full").fillna(0, ["passed", "truth"]).withColumn("records", F.lit(records))
     return joined.withColumn("false_positive_rate", F.try_divide(F.col("passed") - F.col("truth"), F.col("records") - F.col("truth")))
+
+
+def plan_counts(df: DataFrame) -> dict[str, int]:
+    """How many operators of each kind the physical plan has: what a query costs before it runs."""
+    text = df._jdf.queryExecution().executedPlan().toString()
+    return dict(Counter(re.findall(r"(?m)^[\s:+\-*()\d]*([A-Z][A-Za-z]+)", text.replace("\u00a0", " "))))

@@ -176,13 +176,9 @@ for _by in ("data", "workload"):
     def _cached(spark, d, by=_by):
         batch, index = _pack(spark, d, TWO)
         hot = HotLists(index, 20, by, batch)
-        return con.contain(batch, index, cache=hot).withColumn("qid", F.col("qid").cast("int"))
-
-
-@_add("cache_hits", "SELECT CAST(5 AS BIGINT) AS lists, CAST(5 AS BIGINT) AS hits")
-def _hits(spark, d):
-    batch, index = _pack(spark, d, TWO)
-    return HotLists(index, 250).hits(batch)
+        got = cut(con.contain(batch, index, cache=hot).withColumn("qid", F.col("qid").cast("int")))
+        hot.close()
+        return got
 
 
 for _kind, _atoms in (("root", "all"), ("root", "rare"), ("levels", "all"), ("paths", "all")):
@@ -235,6 +231,26 @@ p AS (SELECT k, unnest(list_distinct([p_brand, p_type, l_returnflag, l_linestatu
   UNION ALL SELECT o_orderkey, unnest([o_orderstatus, o_orderpriority, CAST(year(o_orderdate) AS VARCHAR)]) FROM orders)"""
 
 
+@_add("cache_hits", f"""{_POST}, hot AS (SELECT atom FROM p GROUP BY atom ORDER BY count(*) DESC, atom LIMIT 20)
+SELECT count(*) AS lists, CAST(count(*) FILTER (a IN (SELECT atom FROM hot)) AS BIGINT) AS hits FROM (SELECT unnest(['F', 'Brand#4', 'R', 'Brand#2', 'N']) AS a)""")
+def _hits(spark, d):
+    batch, index = _pack(spark, d, TWO)
+    hot = HotLists(index, 20)
+    got = cut(hot.hits(batch))
+    hot.close()
+    return got
+
+
+@_add("bloom_quality", f"""WITH a AS ({_ATOMS}), s AS (SELECT k FROM a GROUP BY k HAVING list_has_all(list(DISTINCT {_BIT.format('a', 64)}), list_distinct([{', '.join(_BIT.format(repr(x), 64) for x in ('F', 'Brand#4', 'R', 'Brand#2', 'N'))}]))),
+n AS (SELECT count(*) AS passed, (SELECT count(*) FROM ({TWO_SQL})) AS truth, (SELECT count(*) FROM orders) AS records FROM s)
+SELECT CAST(1 AS BIGINT) AS qid, passed, truth, records, round((passed - truth) / (records - truth), 9) AS false_positive_rate FROM n""")
+def _quality(spark, d):
+    batch, index = _pack(spark, d, TWO)
+    passed = bloom.survivors(bloom.attach(index, 64, hash="md5"), batch, index)
+    got = metrics.bloom_quality(passed, con.contain(batch, index), index.nodes.filter("depth = 0").count())
+    return got.withColumn("records", F.col("records").cast("long")).withColumn("false_positive_rate", F.round("false_positive_rate", 9))
+
+
 @_add("inverted_file_orders", f"{_POST} SELECT atom, count(*) AS n_postings, count(DISTINCT k) AS n_records FROM p GROUP BY atom")
 def _stats(spark, d):
     return catalog.collection(spark, col.orders, d).stats()

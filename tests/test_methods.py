@@ -9,8 +9,10 @@ from nestspark.functions.model import NestedSet, contains
 from nestspark.operators import bloom, contain as con, flat, naive
 from nestspark.operators.cache import HotLists
 from nestspark.operators.contain import candidates, contain
-from nestspark.operators.index import build
+from nestspark.operators.index import build, store
+from nestspark.operators.matching import augment
 from nestspark.operators.query import QueryBatch
+from nestspark.plans import metrics
 from nestspark.sources.shred import from_literals, from_values, html_value, json_value
 
 # The collection and query of the worked example.
@@ -58,11 +60,11 @@ def test_lists_of_the_worked_runs(spark, people):
     down = con._reduce(batch, levels, "hom")
     assert [named(x)[d] for d, x in enumerate(down)] == [{"tim", "m1"}, {"m3"}, {"m4"}]
     # Bottom-up: heads with children in the lists below.
-    up = con._up_step(levels[2], None, "hom", "path", "hall", False)
+    up = con._up_step(levels[2], None, "hom", "path", "hall", 1)
     assert named(up)[2] == {"m4", "n2"}
-    up = con._up_step(levels[1], up, "hom", "path", "hall", False)
+    up = con._up_step(levels[1], up, "hom", "path", "hall", 1)
     assert named(up)[1] == {"m3", "n1"}
-    up = con._up_step(levels[0], up, "hom", "path", "hall", False)
+    up = con._up_step(levels[0], up, "hom", "path", "hall", 1)
     assert named(up)[0] == {"tim"}
     # One step of list joins: UK below London.
     step = contain(QueryBatch.of(spark, {1: "{London,{UK}}"}), people, anchor="any")
@@ -178,6 +180,59 @@ def test_stream_equals_table(spark, sf, tmp_path):
     assert keys(spark.table("standing")) == keys(standing.standing_queries(events, batch))
 
 
-def test_plans_stay_native(spark, people):
-    plan = contain(QueryBatch.of(spark, {1: "{USA,{UK}}"}), people)._jdf.queryExecution().toString()
-    assert "Python" not in plan and "CartesianProduct" not in plan
+@pytest.mark.parametrize("options", [{}, {"embedding": "iso"}, {"embedding": "homeo"}, {"algorithm": "top_down"}, {"strategy": "leaf_sets"}])
+def test_plans_stay_native(spark, people, options):
+    plan = contain(QueryBatch.of(spark, {1: "{USA,{UK,{A}},{VA}}"}), people, **options)
+    text = plan._jdf.queryExecution().toString()
+    assert "Python" not in text and "CartesianProduct" not in text and "NestedLoop" not in text
+    counts = metrics.plan_counts(plan)
+    assert counts["Exchange"] <= (70 if options.get("strategy") else 40) and counts["BroadcastHashJoin"] >= 1
+
+
+def test_long_matchings():
+    """Paths through a thousand children, for which recursion would be too deep."""
+    n = 1500
+    assert augment({i: [i, i + 1] if i else [0, 1] for i in range(n)}) == n
+    chain = {i: [i + 1, i] for i in range(n)} | {n: [1]}
+    assert augment(chain) == n + 1
+    assert augment({0: [0], 1: [0], 2: [0, 1]}) == 2
+
+
+def test_long_lists_are_in_parts(spark, tmp_path):
+    data = {i: NestedSet.of(["all", f"a{i}"]) for i in range(300)}
+    index = store(from_values(spark, data), str(tmp_path), buckets=2, rows_a_file=50)
+    files = {}
+    for f in index.postings.inputFiles():
+        files.setdefault(f.split("atom_bucket=")[1].split("/")[0], []).append(f)
+    assert index.buckets == 2 and max(map(len, files.values())) >= 3
+    assert len(contain(QueryBatch.of(spark, {1: "{all}"}), index).collect()) == 300
+
+
+def test_counters_stay_below_their_bound(spark):
+    rng = random.Random(4)
+    index = build(from_values(spark, {i: one(rng, 3) for i in range(80)}))
+    for seed in range(5):
+        r = metrics.counters(QueryBatch.of(spark, {1: one(random.Random(seed), 2, least=1)}), index).first()
+        assert r["postings_read"] <= r["bound"]
+
+
+def test_pages_and_negative_queries(spark, sf):
+    from nestspark.plans import workload
+    from nestspark.sources import collections as col
+    from nestspark.sources.shred import Shredded
+
+    rows = {r["page_id"]: html_value(r["html"]) for r in spark.read.parquet(f"{sf}/pages.parquet").limit(30).collect()}
+    index = build(from_values(spark, rows))
+    batch = QueryBatch.of(spark, {1: "{tag:html,{tag:body,{tag:nav}}}"} | dict(list(rows.items())[:3]))
+    want = sorted((i, k) for i, q in batch.values.items() for k, s in rows.items() if contains(q, s))
+    assert keys(contain(batch, index)) == want and want
+    spots = set()
+    for i in list(rows)[:10]:
+        for at in ("root", "deepest", "random"):
+            changed = workload.distort(rows[i], at=at)
+            found = [s for s in changed.walk() if workload.FRESH in s.leaves]
+            assert len(found) == 1 and not any(contains(changed, s) for s in rows.values())
+            spots.add((at, changed.height - found[0].height))
+    assert len({d for a, d in spots if a == "random"}) > 2
+    asked = {1: "{tag:html}", 2: "{nowhere}"}
+    assert list(workload.without_answers(spark, index, {k: NestedSet.parse(v) for k, v in asked.items()})) == [2]
