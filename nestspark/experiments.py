@@ -133,13 +133,13 @@ k{d} AS (SELECT f.* FROM f{d} f LEFT JOIN c{d} c ON c.rec = f.qr AND c.up = f.qa
 
 
 def filter_sql(levels: list[str], sizes: tuple[int, ...]) -> str:
-    """(m, passed, postings) for filters over all of a record's atoms, and without one (m = 0): what is left to join."""
-    atoms = " UNION ALL ".join(f"SELECT rec, unnest(leaves) AS a FROM n{d}" for d in range(len(levels)))
+    """(m, passed, shared) for filters over all of a record's atoms, and without one (m = 0): what is left to join."""
+    atoms = " UNION ".join(f"SELECT rec, unnest(leaves) AS a FROM n{d}" for d in range(len(levels)))
     bit = "CAST('0x' || substr(md5({}), 1, 8) AS BIGINT) % {}"
     fresh = f"'{workload.FRESH}'"
     q = f"{_with(levels)}, a AS MATERIALIZED ({atoms}), qa AS MATERIALIZED (SELECT rec, a FROM a JOIN bad USING (rec) UNION ALL SELECT rec, {fresh} FROM bad)"
     q += ", hits AS MATERIALIZED (SELECT x.rec AS qr, y.rec AS sr, count(*) AS n FROM qa x JOIN a y ON x.a = y.a GROUP BY ALL)"
-    rows = ["SELECT CAST(0 AS INT) AS m, (SELECT count(*) FROM bad) * (SELECT count(*) FROM n0) AS passed, CAST(coalesce(sum(n), 0) AS BIGINT) AS postings FROM hits"]
+    rows = ["SELECT CAST(0 AS INT) AS m, (SELECT count(*) FROM bad) * (SELECT count(*) FROM n0) AS passed, CAST(coalesce(sum(n), 0) AS BIGINT) AS shared FROM hits"]
     for m in sizes:
         q += f""", s{m} AS (SELECT rec, list(DISTINCT {bit.format('a', m)}) AS b FROM a GROUP BY rec), q{m} AS (SELECT rec, list(DISTINCT {bit.format('a', m)}) AS b FROM qa GROUP BY rec),
 p{m} AS MATERIALIZED (SELECT q.rec AS qr, s.rec AS sr FROM q{m} q JOIN s{m} s ON list_has_all(s.b, q.b))"""
@@ -166,39 +166,41 @@ def _answers_of(make: Callable[[SparkSession, str], SetIndex], name: str, sql: s
         _add(f"{name}_{short}{'_cache' * cached}", sql, lambda spark, d, a=algorithm: answers(spark, make(spark, d), cached, algorithm=a, **options))
 
 
-# Experiments 1 and 2: uniform and skewed atoms, wide and deep, at a quarter and the whole of the size, without and with hot lists.
+# Experiments 1 and 2: uniform and skewed atoms, wide and deep, without and with hot lists. Growth over sizes is measured by bench.py.
 for _kind in ("wide", "deep"):
-    for _share, _size in ((0.25, "_quarter"), (1.0, "")):
-        _answers_of(lambda s, d, k=_kind, p=_share: synthetic(s, d, k, share=p), f"exp1_uniform_{_kind}{_size}", answers_sql(synthetic_levels(_kind, share=_share)), False)
-    _answers_of(lambda s, d, k=_kind: synthetic(s, d, k), f"exp1_uniform_{_kind}", answers_sql(synthetic_levels(_kind)), True)
-    for _theta in (0.5, 0.7, 0.9):
-        _sql = answers_sql(synthetic_levels(_kind, "zipf", _theta))
-        _answers_of(lambda s, d, k=_kind, t=_theta: synthetic(s, d, k, "zipf", t), f"exp2_skew{int(10 * _theta)}_{_kind}", _sql, False)
-    _answers_of(lambda s, d, k=_kind: synthetic(s, d, k, "zipf", 0.7), f"exp2_skew7_{_kind}", answers_sql(synthetic_levels(_kind, "zipf", 0.7)), True)
-
-# Experiments 3 and 4: JSON and markup, and the grid of collections, algorithms and hot lists (uniform and 0.5-skewed sets are above).
+    for _cached in (False, True):
+        _answers_of(lambda s, d, k=_kind: synthetic(s, d, k), f"exp1_uniform_{_kind}", answers_sql(synthetic_levels(_kind)), _cached)
+        _sql = answers_sql(synthetic_levels(_kind, "zipf", 0.7))
+        _answers_of(lambda s, d, k=_kind: synthetic(s, d, k, "zipf", 0.7), f"exp2_skew7_{_kind}", _sql, _cached)
+    _answers_of(lambda s, d, k=_kind: synthetic(s, d, k, "zipf", 0.9, share=0.25), f"exp2_skew9_{_kind}", answers_sql(synthetic_levels(_kind, "zipf", 0.9, share=0.25)), False)
+
+# Experiments 3 and 4: JSON and markup, and the grid of collections, algorithms and hot lists (uniform sets are above).
 for _name, (_make, _levels) in GIVEN.items():
-    # Customers' sets repeat so few combinations of atoms that lists of atoms are long: they go by leaf sets, which no hot list helps.
-    for _cached in (False, True) if _name != "customers" else (False,):
+    # Orders' and customers' sets repeat so few combinations of atoms that lists of atoms are long: they go by leaf sets, which no hot list helps.
+    _dense = _name in ("orders", "customers")
+    for _cached in (False,) if _dense else (False, True):
         _experiment = {"user_events": "exp3_json", "pages": "exp3_markup"}.get(_name, f"exp4_{_name}")
-        _answers_of(lambda s, d, m=_make: catalog.collection(s, m, d), _experiment, answers_sql(_levels) if _levels else None, _cached, **({"strategy": "leaf_sets"} if _name == "customers" else {}))
+        _answers_of(lambda s, d, m=_make: catalog.collection(s, m, d), _experiment, answers_sql(_levels) if _levels else None, _cached, **({"strategy": "leaf_sets"} if _dense else {}))
 for _kind in ("wide", "deep"):
-    _answers_of(lambda s, d, k=_kind: synthetic(s, d, k, "zipf", 0.5), f"exp4_skew5_{_kind}", answers_sql(synthetic_levels(_kind, "zipf", 0.5)), True)
+    for _cached in (False, True):
+        _answers_of(lambda s, d, k=_kind: synthetic(s, d, k, "zipf", 0.5), f"exp4_skew5_{_kind}", answers_sql(synthetic_levels(_kind, "zipf", 0.5)), _cached)
 
 
 def filtered(spark: SparkSession, index: SetIndex, sizes: tuple[int, ...] = (20, 64, 256), at: str = "deepest") -> DataFrame:
-    """(m, passed, postings): pairs of query and record that a filter of m bits lets through, and postings then joined; 0 is no filter."""
+    """(m, passed, shared): pairs of query and record that a filter of m bits lets through, and the atoms these share, which have to
+    be joined; 0 is no filter."""
     bad = halves(index, at=at)["negative"]
     batch, out = QueryBatch.of(spark, bad), None
-    hits = cut(index.asked_by(batch).join(F.broadcast(batch.atoms), "atom").groupBy("qid", "rec_id").agg(F.count(F.lit(1)).alias("n")))
+    held = index.asked_by(batch).select("rec_id", "atom").distinct()
+    hits = cut(held.join(F.broadcast(batch.atoms.select("qid", "atom").distinct()), "atom").groupBy("qid", "rec_id").agg(F.count(F.lit(1)).alias("n")))
     records = index.nodes.filter("depth = 0").count()
     for m in (0, *sizes):
         if m:
             passed = cut(bloom.survivors(bloom.attach(index, m, hash="md5"), batch, index))
             left = hits.join(passed, ["qid", "rec_id"], "left_semi")
-            row = passed.agg(F.lit(m).alias("m"), F.count(F.lit(1)).alias("passed")).crossJoin(left.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("postings")))
+            row = passed.agg(F.lit(m).alias("m"), F.count(F.lit(1)).alias("passed")).crossJoin(left.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("shared")))
         else:
-            row = hits.agg(F.lit(0).alias("m"), F.lit(records * len(bad)).cast("long").alias("passed"), F.coalesce(F.sum("n"), F.lit(0)).alias("postings"))
+            row = hits.agg(F.lit(0).alias("m"), F.lit(records * len(bad)).cast("long").alias("passed"), F.coalesce(F.sum("n"), F.lit(0)).alias("shared"))
         out = row if out is None else out.unionAll(row)
     return out
 

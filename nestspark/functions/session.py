@@ -5,6 +5,7 @@ from __future__ import annotations
 import gc
 import os
 import tempfile
+import time
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -33,16 +34,28 @@ def shared_folder(spark: SparkSession) -> str:
 
 
 def cut(df: DataFrame, release: bool = False) -> DataFrame:
-    """Writes ``df`` to the shared folder and reads on from there."""
+    """Writes ``df`` to the shared folder and reads on from there.
+
+    ``release``: shuffle files of frames that nothing holds any more go at once. Of ``df`` itself they go with the next call,
+    as the caller holds it until this one returns.
+    """
     shared_folder(df.sparkSession)
     done = df.checkpoint()
     if release:
-        context = df.sparkSession.sparkContext
-        del df
-        gc.collect()
-        context._jvm.System.gc()
+        released(df.sparkSession)
     return done
 
 
+def released(spark: SparkSession) -> None:
+    """Has the files of shuffles and checkpoints deleted that only frames nobody holds any more need.
+
+    Frames of the driver's Python go first, then those they held in the JVM; files follow in the background.
+    """
+    for _ in range(2):
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.5)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
