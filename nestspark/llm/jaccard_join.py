@@ -34,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nestspark.functions.session import cut
+from nestspark.functions.session import cut, released
 from nestspark.llm.components import components
 from nestspark.llm.packed import U64, bits_for, by_range, deltas, flat, mixed, planes, runs, tidied, undeltas, unplanes, words
 
@@ -439,7 +439,8 @@ def _resolved(docs: DataFrame, range_bytes: int, carried: str | None = None):
     total = sets.agg(F.coalesce(F.sum("n_shingles"), F.lit(0))).first()[0] * 6
     bits = bits_for(total, range_bytes)
     blocks = texts.mapInArrow(tidied(_blocks(bits, seed)), BLOCKS)
-    met = cut(blocks.groupBy("bucket").applyInArrow(_runs, RUNS).distinct(), release=True)
+    met = cut(blocks.groupBy("bucket").applyInArrow(_runs, RUNS).distinct())
+    released(docs.sparkSession)
     sketches = sets.filter("n_shingles > 0").select("k1", "n_shingles", "parity").dropDuplicates(["k1"])
     nodes = classes.select("k1", "least")
     # The least member with each other one.
@@ -447,6 +448,7 @@ def _resolved(docs: DataFrame, range_bytes: int, carried: str | None = None):
     x, y = (sketches.select(F.col("k1").alias(k), F.col("n_shingles").alias(f"n{k}"), F.col("parity").alias(v)) for k, v in (("a", "x"), ("b", "y")))
     stars = cut(stars.join(x, "a").join(y, "b").select("a", "b", "na", "nb", "x", "y").mapInArrow(tidied(_bound), "a long, b long"))
     links = cut(_linked(texts, sets, stars, seed), release=True)
+    released(docs.sparkSession)
     known = _components_of(links)
     # Runs that hold several components yet: all pairs across them.
     members = met.select("run", F.explode("members").alias("k1")).join(known, "k1", "left")

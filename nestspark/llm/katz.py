@@ -14,7 +14,7 @@ a(h) makes the sum over all w exactly 1. Where discounts free less than 1/(C(h)+
 counts of counts give no valid discount for a count, d is 1 for it, so that only the scaling frees mass. A text starts after an end
 token; its first word has that as its history, later ones up to ``order`` - 1 tokens back to it.
 
-Histories of two words and more are named by 64-bit hashes of word numbers. Edge cases: null text is empty and has one token, its
+Words and n-grams are named by exact numbers, (range, rank in it); only words themselves go by 64-bit hashes. Edge cases: null text is empty and has one token, its
 end; a null id is held out by the hash of the empty text; repeated rows count and are scored each; without training rows every
 token has the unknown word's share. A very long text is whole in one group. Only doc_id and text are read.
 """
@@ -28,7 +28,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nestspark.functions.session import cut
+from nestspark.functions.session import cut, released
 from nestspark.llm.packed import (
     U64, bits_for, by_range, deltas, flat, mixed, planes, raw_planes, raw_unplanes, squeeze, tidied, undeltas, unplanes, unsqueeze, words,
 )
@@ -36,6 +36,7 @@ from nestspark.llm.packed import (
 END = U64(0x1B873593CC9E2D51)
 CUT = 5
 PART = 1 << 20  # a history with more tokens than this is split by follower; each part has a name of its own
+PART_BITS = 10
 STATS = 2 * CUT + 1  # by history: followers by count up to CUT and in all, then followers by count of the shorter n-gram
 COLUMNS = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 #: kind: "group", "ask", "answer", or "table" (a range of the model); ``order`` is that of the n-grams.
@@ -107,7 +108,8 @@ def _answer_words(table: pa.Table) -> pa.Table:
     keys, at = np.unique(np.concatenate(blocks), return_inverse=True)
     total = np.bincount(at, np.concatenate(counts), len(keys)).astype(np.int64)
     seen = total > 0
-    rank = np.where(seen, np.cumsum(seen) - 1, 0).astype(np.uint32)
+    rank = np.zeros(len(keys), np.uint32)  # frequent words have small numbers, which take few bytes
+    rank[np.lexsort((keys, -total))[: seen.sum()]] = np.arange(seen.sum())
     bucket = table.column("bucket")[0].as_py()
     rows, i = [_row("table", 1, 0, bucket, (total.sum(), seen.sum()), deltas(keys[seen]), planes(total[seen].astype(np.uint64)))], 0
     for g, block in zip(table.column("g").to_pylist(), blocks):
@@ -168,21 +170,30 @@ class _Group:
         (range, part of a history, follower); all parts of all histories that tokens have are asked for, with followers or without."""
         level, below, name = self.levels[order], self.levels[order - 1], self.levels[1].name
         some = np.flatnonzero((below.total[level.history] > 0) & (below.total[level.lower] > 0))
-        parts = 1 + below.total // PART
-        part = np.where(parts[level.history[some]] > 1, mixed(name[level.word[some]]).astype(np.int64) % parts[level.history[some]], 0)
+        parts = np.minimum(1 + below.total // PART, (1 << PART_BITS) - 1)
         met = np.unique(level.history)
         met = met[below.total[met] > 0]
-        all_h = np.repeat(met, parts[met])
-        all_part = np.arange(len(all_h)) - np.repeat(np.cumsum(parts[met]) - parts[met], parts[met])
-        place = lambda x, p: mixed(below.name[x] * U64(2654435761) + p.astype(U64) * U64(0x9E3779B97F4A7C15))
-        h = place(all_h, all_part)
-        rank = np.argsort(h, kind="stable")
-        all_h, h = all_h[rank], h[rank]
-        own = place(level.history[some], part)
-        rank = np.lexsort((level.word[some], own))
-        some, own = some[rank], own[rank]
-        followers = np.searchsorted(own, h, "right") - np.searchsorted(own, h, "left")
-        return some, all_h, h, followers, list(by_range(h, bits)), np.concatenate(([0], np.cumsum(followers)))
+        h = np.repeat(met, parts[met])
+        part = np.arange(len(h)) - np.repeat(np.cumsum(parts[met]) - parts[met], parts[met])
+        key = below.name[h] << U64(PART_BITS) | part.astype(U64)
+        bucket = (mixed(key) >> U64(64 - bits)).astype(np.int64) if bits else np.zeros(len(key), np.int64)
+        rank = np.lexsort((key, bucket))
+        # Each n-gram's place among the parts of histories in that order.
+        first = np.zeros(len(below.total), np.int64)
+        first[met] = np.cumsum(parts[met]) - parts[met]
+        back = np.empty(len(rank), np.int64)
+        back[rank] = np.arange(len(rank))
+        hist, word = level.history[some], name[level.word[some]]
+        at = first[hist]
+        split = np.flatnonzero(parts[hist] > 1)
+        at[split] += (mixed(word[split]) % parts[hist[split]].astype(U64)).astype(np.int64)
+        at = back[at] if len(back) else at
+        sort = np.lexsort((word, at))
+        followers = np.bincount(at, minlength=len(rank))
+        h, key, bucket = h[rank], key[rank], bucket[rank]
+        edges = np.flatnonzero(np.diff(bucket, prepend=-1))
+        cuts = [(int(bucket[a]), a, b) for a, b in zip(edges.tolist(), [*edges[1:].tolist(), len(bucket)])]
+        return some[sort], h, key, followers, cuts, np.concatenate(([0], np.cumsum(followers)))
 
     def ask(self, order: int, bits: int, g: int) -> list[tuple]:
         level, below, name = self.levels[order], self.levels[order - 1], self.levels[1].name
@@ -200,14 +211,18 @@ class _Group:
         # Cuts don't depend on their number's bits but on those used in asking, which the answers tell.
         some, h, _, _, cuts, first = self.asked(order, got[0]["n3"] if got else 0)
         level.total = np.zeros(len(level.word), np.int64)
-        level.stats = np.zeros((STATS + 1, len(below.total)), np.int64)
+        level.name = np.zeros(len(level.word), U64)
+        columns: list[list] = [[] for _ in range(STATS + 1)]
         for (_, a, b), r in zip(cuts, got):
-            level.total[some[first[a] : first[b]]] = unplanes(r["a"], np.uint32)
+            own = some[first[a] : first[b]]
+            level.total[own] = unplanes(r["a"], np.uint32)
+            level.name[own] = U64(r["bucket"]) << U64(32) | undeltas(r["c"], np.uint32).astype(U64)
             m, stat = b - a, unsqueeze(r["b"])
             for s in range(STATS):
-                np.add.at(level.stats[s], h[a:b], raw_unplanes(stat[4 * m * s : 4 * m * (s + 1)], np.uint32))
-            np.add.at(level.stats[STATS], h[a:b], raw_unplanes(stat[4 * m * STATS :], np.uint64).astype(np.int64))
-        level.name = mixed(mixed(below.name[level.history] + U64(order)) + self.levels[1].name[level.word] * U64(0xD6E8FEB86659FD93))
+                columns[s].append(raw_unplanes(stat[4 * m * s : 4 * m * (s + 1)], np.uint32))
+            columns[STATS].append(raw_unplanes(stat[4 * m * STATS :], np.uint64))
+        # Parts of one history add up; the sums are integers that doubles hold.
+        level.stats = [np.bincount(h, np.concatenate(c), len(below.total)).astype(np.int64) if c else np.zeros(len(below.total), np.int64) for c in columns]
 
     def probabilities(self, kinds: dict[int, list[int]], n: int, v: int) -> tuple[np.ndarray, np.ndarray]:
         """(of each word, of each token by its longest n-gram)."""
@@ -255,6 +270,7 @@ def _answer_grams(order: int, bits: int):
         wide = max(1, len(followers))
         pairs, at = np.unique(np.repeat(h_at, np.concatenate(nv)) * wide + w_at, return_inverse=True)
         total = np.bincount(at, np.concatenate(train), len(pairs)).astype(np.int64)
+        number = np.maximum(np.cumsum(total > 0) - 1, 0).astype(np.uint32)
         shorter = np.zeros(len(pairs), np.int64)
         shorter[at] = np.concatenate(low)
         real = np.flatnonzero(total > 0)
@@ -268,12 +284,14 @@ def _answer_grams(order: int, bits: int):
             sums = np.bincount(h, np.where(c_low > CUT, c_low, 0), size)
         kinds = np.bincount(np.minimum(c, CUT + 2), minlength=CUT + 3)[1 : CUT + 2]
         bucket = rows[0]["bucket"]
-        out = [_row("table", order, 0, bucket, kinds, planes(histories[h]), planes(followers[pairs[real] % wide]), planes(c.astype(np.uint32)))]
+        lengths = np.bincount(h, minlength=size)
+        counts = squeeze(raw_planes(lengths[lengths > 0].astype(np.uint32)) + raw_planes(c.astype(np.uint32)))
+        out = [_row("table", order, 0, bucket, kinds, deltas(histories[lengths > 0]), planes(followers[pairs[real] % wide]), counts)]
         i = j = 0
         for r, own_h, own_w in zip(rows, hs, ws):
             mine = h_at[i : i + len(own_h)]
             stat = squeeze(b"".join(raw_planes(s[mine].astype(np.uint32)) for s in stats) + raw_planes(sums[mine].astype(np.uint64)))
-            out.append(_row("answer", order, r["g"], bucket, (0, 0, bits), planes(total[at[j : j + len(own_w)]].astype(np.uint32)), stat))
+            out.append(_row("answer", order, r["g"], bucket, (0, 0, bits), planes(total[at[j : j + len(own_w)]].astype(np.uint32)), stat, deltas(number[at[j : j + len(own_w)]])))
             i, j = i + len(own_h), j + len(own_w)
         return _table(out)
 
@@ -332,15 +350,18 @@ class Katz:
         rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), (fold == held_fold).alias("held"), "text")
         total = rows.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
         words_bits, bits = bits_for(total, 2 * range_bytes), bits_for(total, range_bytes)
+        spark = docs.sparkSession
         made = cut(rows.mapInArrow(tidied(_grouped(words_bits, group_bytes)), ROWS))
         self.order, self.kinds = order, {}
-        self.groups = made.filter("kind = 'group'")
-        found = cut(made.filter("kind = 'ask'").groupBy("bucket").applyInArrow(_answer_words, ROWS), release=True)
+        found = cut(made.filter("kind = 'ask'").groupBy("bucket").applyInArrow(_answer_words, ROWS))
+        self.groups = cut(made.filter("kind = 'group'"))  # what was asked is not needed any more
+        del made
+        released(spark)
         self.n, self.v = found.filter("kind = 'table'").agg(F.coalesce(F.sum("n1"), F.lit(0)), F.coalesce(F.sum("n2"), F.lit(0))).first()
         self.rows = found
         for n in range(2, order + 1):
-            asked = self._with_answers(_ask_grams(n, bits), ROWS)
-            found = cut(asked.groupBy("bucket").applyInArrow(_answer_grams(n, bits), ROWS), release=True)
+            found = cut(self._with_answers(_ask_grams(n, bits), ROWS).groupBy("bucket").applyInArrow(_answer_grams(n, bits), ROWS))
+            released(spark)
             sums = [F.coalesce(F.sum(f"n{k}"), F.lit(0)) for k in range(1, CUT + 2)]
             self.kinds[n] = list(found.filter("kind = 'table'").agg(*sums).first())
             self.rows = self.rows.unionAll(found)
@@ -350,7 +371,7 @@ class Katz:
         return self.groups.groupBy("g").cogroup(answers.groupBy("g")).applyInArrow(work, schema)
 
     def tables(self) -> DataFrame:
-        """The stored model: (order, bucket, ...) rows, one for each range: histories, followers and counts; words and counts for order 1."""
+        """The stored model: (order, bucket, ...) rows, one for each range: histories, followers, and numbers of followers with counts; words and counts for order 1."""
         return self.rows.filter("kind = 'table'").select("order", "bucket", "n1", "n2", "n3", "n4", "n5", "n6", "a", "b", "c")
 
     def scores(self) -> DataFrame:

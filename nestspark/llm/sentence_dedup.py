@@ -192,7 +192,7 @@ def _clean(bits: int, *how):
 
 
 def sentence_dedup(
-    docs: DataFrame, sentences: int = 2, least_words: int = 20, longest: int = 20, group_bytes: int = 4 << 20, range_bytes: int = 64 << 20
+    docs: DataFrame, sentences: int = 2, least_words: int = 20, longest: int = 20, group_bytes: int = 4 << 20, range_bytes: int = 16 << 20
 ) -> DataFrame:
     """(doc_id, n_sentences, n_removed, n_spans, removed byte spans, text as kept) of each row."""
     grouped, total = in_groups(docs, ["doc_id", "text"], group_bytes)

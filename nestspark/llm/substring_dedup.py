@@ -284,26 +284,33 @@ def _sort_shard(length: int, budget: int):
                     deep[:-1] |= deep[1:]
                     repeats[order[a : a + (1 << 20)][deep[: 1 << 20]]] = True
                 del order, shared, text
-            where = np.full(len(x.size), -1, np.int64)
-            where[sort] = starts
+            # Runs of repeated windows of each different stretch, some MB of them at a time.
+            per, low, long = np.zeros(len(x.size), np.int64), [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+            windows = x.size - length + 1
+            for i, j in runs(np.append(starts, total), 1 << 20):
+                at, own = starts[i:j] - starts[i], windows[sort[i:j]]
+                end = total if j == len(starts) else starts[j]
+                inside = np.zeros(int(end - starts[i]) + 1, np.int8)
+                inside[at] = 1
+                inside[at + own] = -1
+                mask = repeats[starts[i] : end] & (np.cumsum(inside, dtype=np.int8)[:-1] > 0)
+                edge = np.diff(np.concatenate(([0], mask.view(np.int8), [0])))
+                first = np.flatnonzero(edge == 1)
+                of = np.searchsorted(at, first, "right") - 1
+                per[sort[i:j]] = np.bincount(of, minlength=j - i)
+                low.append(first - at[of])
+                long.append(np.flatnonzero(edge == -1) - first)
+            low, long = np.concatenate(low), np.concatenate(long)
+            from_ = np.zeros(len(x.size), np.int64)
+            from_[sort] = np.cumsum(per[sort]) - per[sort]
+            whole = np.flatnonzero(x.times > 1)  # these came twice: all their windows repeat
+            per[whole], from_[whole] = 1, len(low) + np.arange(len(whole))
+            low, long = np.concatenate([low, np.zeros(len(whole), np.int64)]), np.concatenate([long, windows[whole]])
             for g, bucket, f, t in x.asked:
                 own = x.number[f:t]
-                count, low, long = [], [], []
-                for i in own.tolist():
-                    windows = int(x.size[i]) - length + 1
-                    if x.times[i] > 1:  # it came twice: all its windows repeat
-                        count.append(1)
-                        low.append([0])
-                        long.append([windows])
-                    elif where[i] < 0:
-                        count.append(0)
-                    else:
-                        edge = np.diff(np.concatenate(([0], repeats[where[i] : where[i] + windows].view(np.int8), [0])))
-                        low.append(np.flatnonzero(edge == 1))
-                        long.append(np.flatnonzero(edge == -1) - low[-1])
-                        count.append(len(low[-1]))
-                join = lambda v: planes(np.concatenate(v).astype(np.uint32) if v else np.zeros(0, np.uint32))
-                yield from _made([(2, g, bucket, planes(np.array(count, np.uint32)), join(low), join(long))], ANSWER).to_batches()
+                n = per[own]
+                pick = np.repeat(from_[own] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+                yield from _made([(2, g, bucket, planes(n.astype(np.uint32)), planes(low[pick].astype(np.uint32)), planes(long[pick].astype(np.uint32)))], ANSWER).to_batches()
 
     return answer
 
