@@ -46,12 +46,14 @@ def cut(df: DataFrame, release: bool = False) -> DataFrame:
     return done
 
 
-def released(spark: SparkSession) -> None:
+def released(spark: SparkSession, rounds: int = 1) -> None:
     """Has the files of shuffles and checkpoints deleted that only frames nobody holds any more need.
 
-    Frames of the driver's Python go first, then those they held in the JVM; files follow in the background.
+    The scheduler holds on to the last job, so a small one takes its place. Frames of the driver's Python go first, then those
+    they held in the JVM; files follow in the background.
     """
-    for _ in range(2):
+    for _ in range(rounds):
+        spark.range(1).count()
         gc.collect()
         spark.sparkContext._jvm.System.gc()
         time.sleep(0.5)

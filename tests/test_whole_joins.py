@@ -50,3 +50,13 @@ def test_range(spark, small, monkeypatch):
     monkeypatch.setattr(ops, "TABLES", ["supplier", "part"])
     want = {(s, p[0]) for s in range(1, 9) for p in parts if s < p[3] <= s + 2}
     assert any(p >= 200 for _, p in want) and pairs(ops.queries()["ops_join_range"](spark, d)) == want
+
+
+def test_approximate(spark, sf):
+    from pyspark.sql import functions as F
+
+    from nestspark.functions.session import table
+
+    got = ops.queries()["ops_approximate"](spark, sf).first()
+    exact = table(spark, sf, "lineitem").agg(F.countDistinct("l_partkey").alias("n"), F.percentile("l_linenumber", 0.5).alias("m")).first()
+    assert abs(got["parts"] - exact["n"]) <= 0.1 * exact["n"] and abs(got["middle"] - exact["m"]) <= 1
