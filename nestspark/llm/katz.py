@@ -343,7 +343,7 @@ def _score(order: int, kinds: dict[int, list[int]], n: int, v: int):
 class Katz:
     """A model trained on all rows but those held out, and the groups of rows that it can score."""
 
-    def __init__(self, docs: DataFrame, order: int = 3, folds: int = 5, held_fold: int = 1, group_bytes: int = 4 << 20, range_bytes: int = 8 << 20):
+    def __init__(self, docs: DataFrame, order: int = 3, folds: int = 5, held_fold: int = 1, group_bytes: int = 4 << 20, range_bytes: int = 16 << 20):
         if order < 2:
             raise ValueError("the order is 2 at least")
         fold = F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary")) % folds
@@ -356,12 +356,12 @@ class Katz:
         found = cut(made.filter("kind = 'ask'").groupBy("bucket").applyInArrow(_answer_words, ROWS))
         self.groups = cut(made.filter("kind = 'group'"))  # what was asked is not needed any more
         del made
-        released(spark)
+        released(spark, 4)
         self.n, self.v = found.filter("kind = 'table'").agg(F.coalesce(F.sum("n1"), F.lit(0)), F.coalesce(F.sum("n2"), F.lit(0))).first()
         self.rows = found
         for n in range(2, order + 1):
             found = cut(self._with_answers(_ask_grams(n, bits), ROWS).groupBy("bucket").applyInArrow(_answer_grams(n, bits), ROWS))
-            released(spark)
+            released(spark, 4)
             sums = [F.coalesce(F.sum(f"n{k}"), F.lit(0)) for k in range(1, CUT + 2)]
             self.kinds[n] = list(found.filter("kind = 'table'").agg(*sums).first())
             self.rows = self.rows.unionAll(found)

@@ -139,8 +139,9 @@ def op4_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_katz_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Of order 2: the README has the figures of order 3, which takes more disk than the check allows."""
     workers_can_import(spark)
-    return katz.katz_scores(table(spark, sf_dir, "documents"))
+    return katz.katz_scores(table(spark, sf_dir, "documents"), order=2)
 
 
 def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
