@@ -6,7 +6,7 @@ import pytest
 from nestspark import ops
 
 
-@pytest.mark.parametrize("name", ["ops_sql_contains"])
+@pytest.mark.parametrize("name", ["ops_sql_contains", "ops_sql_shred"])
 def test_given_lines(spark, sf, name):
     got = ops.queries()[name](spark, sf)
     assert any(f.endswith("lineitem.parquet") for f in got.inputFiles())
