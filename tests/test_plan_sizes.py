@@ -38,3 +38,25 @@ def test_candidates_lie_as_deep_as_their_query_set(spark):
     assert at("same") == [(1, 0, 0), (1, 1, 1)]
     assert at("below") == [(1, 0, 0), (1, 1, 1), (1, 1, 2), (2, 1, 2)]
     assert sorted(map(tuple, con.contain(batch, index).collect())) == [(1, 1)]
+
+
+def test_relational_levels_are_shuffled_once(spark, sf):
+    """Lines, orders and customers meet by one exchange for each side of each join; node rows are not dealt again when they are stored."""
+    from nestspark.sources import collections as col
+
+    made = col.customers(spark, sf)
+    plan = made.nodes._jdf.queryExecution().analyzed().toString()
+    assert made.by_record and plan.count("lineitem.parquet") <= 1 and plan.count("Generate posexplode") == 1 and plan.count("Union") == 0
+
+
+def test_large_collections_store_nodes_alone(spark, tmp_path, monkeypatch):
+    """Postings read out of the nodes are the same as written ones, and the hashes left out come back."""
+    from nestspark.operators import index as ix
+
+    sets = from_literals(spark, {1: "{a,{b,{c}},{d}}", 2: "{a,{b}}", 3: "{x,{}}"})
+    monkeypatch.setattr(ix, "MOST_WRITTEN", 3)
+    got = ix.store(sets, str(tmp_path / "large"))
+    assert not (tmp_path / "large" / "postings").exists()
+    rows = lambda df: sorted(map(str, df.drop("atom_bucket").collect()))
+    assert rows(got.nodes.select(sets.nodes.columns)) == rows(sets.nodes) and rows(got.postings) == rows(build(sets).postings)
+    assert sorted(map(tuple, con.contain(QueryBatch.of(spark, {1: "{a,{b}}"}), got).collect())) == [(1, 1), (1, 2)]
