@@ -2,11 +2,13 @@
 
 import pytest
 
+from nestspark import experiments
+from nestspark.functions.model import NestedSet
 from nestspark.operators import contain as con
 from nestspark.operators.index import build
 from nestspark.operators.query import QueryBatch
 from nestspark.sources import generator, synth
-from nestspark.sources.shred import NODES, from_literals, tree_rows
+from nestspark.sources.shred import NODES, from_literals, from_values, tree_rows
 
 
 @pytest.mark.parametrize("kind, depth", [("deep", 4), ("wide", 3), ("deep", 7)])
@@ -60,3 +62,28 @@ def test_large_collections_store_nodes_alone(spark, tmp_path, monkeypatch):
     rows = lambda df: sorted(map(str, df.drop("atom_bucket").collect()))
     assert rows(got.nodes.select(sets.nodes.columns)) == rows(sets.nodes) and rows(got.postings) == rows(build(sets).postings)
     assert sorted(map(tuple, con.contain(QueryBatch.of(spark, {1: "{a,{b}}"}), got).collect())) == [(1, 1), (1, 2)]
+
+
+def test_batches_of_values_run_no_job(spark):
+    """Queries that the driver knows are rows in the plan; a table of the same sets gives the same batch by a window."""
+    values = {5: NestedSet.parse("{a,{b,{c},{d}},{},{x,y}}"), 9: NestedSet.parse("{}")}
+    batch, table = QueryBatch.of(spark, values), QueryBatch.from_table(from_values(spark, values))
+    for own, other in ((batch.nodes, table.nodes), (batch.atoms, table.atoms), (batch.canons, table.canons)):
+        plan = own._jdf.queryExecution().optimizedPlan().toString()
+        assert "LocalRelation" in plan and "Window" not in plan and "RDD" not in plan
+        assert own.dtypes == other.dtypes and sorted(own.collect()) == sorted(other.collect())
+    assert (batch.depth, batch.most_children, batch.bare) == (table.depth, table.most_children, table.bare)
+    assert QueryBatch.of(spark, {}).nodes.collect() == []
+
+
+@pytest.mark.parametrize("cached", [False, True])
+@pytest.mark.parametrize("algorithm", ["bottom_up", "top_down"])
+def test_halves_of_deep_batches_share_their_steps(spark, monkeypatch, algorithm, cached):
+    index = build(synth.nested_sets(spark, 30, "deep", max_depth=4, domain=40, hash="md5"))
+    monkeypatch.setattr(experiments, "halves", lambda index, both=experiments.halves(index, n=10): both)
+    runs, contain = [], con.contain
+    monkeypatch.setattr(con, "contain", lambda *a, **o: runs.append(1) or contain(*a, **o))
+    got = sorted(map(tuple, experiments.answers(spark, index, cached, algorithm=algorithm).collect()))
+    assert len(runs) == 1 and {half for half, _, _ in got} == {"positive"} and len({qid for _, qid, _ in got}) == 5
+    monkeypatch.setattr(experiments, "MOST_VALUES", 1)
+    assert sorted(map(tuple, experiments.answers(spark, index, cached, algorithm=algorithm).collect())) == got and len(runs) == 3
