@@ -36,7 +36,7 @@ from pyspark.sql import functions as F
 
 from nestspark.functions.session import cut, released
 from nestspark.llm.components import components
-from nestspark.llm.packed import U64, bits_for, by_range, deltas, flat, mixed, planes, runs, tidied, undeltas, unplanes, words
+from nestspark.llm.packed import U64, bits_for, by_range, deltas, flat, mixed, planes, runs, tidied, tidied_groups, undeltas, unplanes, words
 
 SETS = "doc_id long, carried long, n_shingles long, k1 long, k2 long, parity binary"
 BLOCKS = "bucket int, sigs binary, owner binary, sets binary"
@@ -215,11 +215,12 @@ def _runs(table: pa.Table) -> pa.Table:
     rows = table.to_pylist()
     sig = np.concatenate([undeltas(r["sigs"]) for r in rows])
     key = np.concatenate([unplanes(r["sets"], np.int64)[unplanes(r["owner"], np.uint32)] for r in rows])
+    del rows
     order = np.argsort(sig, kind="stable")
-    sig, key = sig[order], key[order]
+    sig = sig[order]
     equal = sig[1:] == sig[:-1]
     near = np.append(equal, False) | np.append(False, equal)
-    sig, key = sig[near], key[near]
+    sig, key = sig[near], key[order[near]]  # most signatures occur once: their keys are not copied
     order = np.lexsort((key, sig))
     sig, key = sig[order], key[order]
     new = np.append(True, sig[1:] != sig[:-1]) if len(sig) else np.zeros(0, bool)
@@ -387,7 +388,7 @@ def _links_inside(texts: DataFrame, sets: DataFrame, known: DataFrame, seed: int
     own = own.select("k1", "component", "chunk", "part", F.least("chunk", "other").alias("lo"), F.greatest("chunk", "other").alias("hi"), (F.col("chunks") > 1).alias("dealt"))
     whole = _of_sets(texts, sets, known).mapInArrow(tidied(_of_wanted(seed, _whole)), WHOLE)
     grouped = own.join(whole, "k1").groupBy("dealt", "part", "lo", "hi")
-    return grouped.applyInArrow(_inside(pairs), "a long, b long" if pairs else "k1 long, n long")
+    return grouped.applyInArrow(tidied_groups(_inside(pairs)), "a long, b long" if pairs else "k1 long, n long")
 
 
 def near_links(docs: DataFrame, range_bytes: int = 8 << 20, chunk_sets: int = 256) -> DataFrame:
@@ -439,7 +440,7 @@ def _resolved(docs: DataFrame, range_bytes: int, carried: str | None = None):
     total = sets.agg(F.coalesce(F.sum("n_shingles"), F.lit(0))).first()[0] * 6
     bits = bits_for(total, range_bytes)
     blocks = texts.mapInArrow(tidied(_blocks(bits, seed)), BLOCKS)
-    met = cut(blocks.groupBy("bucket").applyInArrow(_runs, RUNS).distinct())
+    met = cut(blocks.groupBy("bucket").applyInArrow(tidied_groups(_runs), RUNS).distinct())
     released(docs.sparkSession)
     sketches = sets.filter("n_shingles > 0").select("k1", "n_shingles", "parity").dropDuplicates(["k1"])
     nodes = classes.select("k1", "least")
@@ -463,7 +464,7 @@ def _resolved(docs: DataFrame, range_bytes: int, carried: str | None = None):
         "run", "k1", "component", "n_shingles", "parity", "chunk", "part", F.least("chunk", "other").alias("lo"), F.greatest("chunk", "other").alias("hi"),
         (F.col("chunks") > 1).alias("dealt"),
     )
-    across = left.groupBy("dealt", "part", "lo", "hi").applyInArrow(_across, "a long, b long").distinct()
+    across = left.groupBy("dealt", "part", "lo", "hi").applyInArrow(tidied_groups(_across), "a long, b long").distinct()
     across = cut(across.join(stars, ["a", "b"], "left_anti"))
     if not across.isEmpty():
         links = cut(links.unionAll(_linked(texts, sets, across, seed)), release=True)

@@ -28,7 +28,7 @@ import pyarrow.compute
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from nestspark.llm.packed import held as kept, tidied
+from nestspark.llm.packed import held as kept, tidied, values
 
 LONGEST = 5
 WORD = re.compile(r"[^\W\d_]+")
@@ -184,7 +184,7 @@ def keep_identified(docs: DataFrame, model: bytes, least: float) -> DataFrame:
     def keep(batches):
         scorer = kept(holds, lambda: Model(shared.value))
         for batch in batches:
-            made = [scorer.predict(t) for t in batch.column("text").to_pylist()]
+            made = [scorer.predict(t) for t in values(batch.column("text"))]
             yield batch.filter(pa.array([p != "und" and s >= least for p, s in made], pa.bool_()))
 
     return docs.mapInArrow(tidied(keep, holds), docs.schema)
@@ -197,7 +197,7 @@ def predict(docs: DataFrame, model: bytes, held: Column) -> DataFrame:
     def one_batch(batches):
         scorer = kept(holds, lambda: Model(shared.value))
         for batch in batches:
-            made = [scorer.predict(t) for t in batch.column("text").to_pylist()]
+            made = [scorer.predict(t) for t in values(batch.column("text"))]
             yield pa.RecordBatch.from_arrays(
                 [batch.column("doc_id"), batch.column("held"), pa.array([m[0] for m in made], pa.string()), pa.array([m[1] for m in made], pa.float64())],
                 ["doc_id", "held_out", "lang_pred", "score"],

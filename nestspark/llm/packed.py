@@ -203,10 +203,35 @@ def tidied(work, holds=None):
             yield from work(batches)
         finally:
             gc.collect()
-            pa.default_memory_pool().release_unused()
-            try:
-                ctypes.CDLL("libc.so.6").malloc_trim(0)
-            except (AttributeError, OSError):
-                pass  # another C library
+            _returned()
 
     return tidy
+
+
+def tidied_groups(work, least: int = 1 << 20):
+    """An applyInArrow function of one group's table that drops what the worker holds first, and hands memory back after groups of ``least`` bytes."""
+
+    def tidy(table):
+        _held.clear()
+        try:
+            return work(table)
+        finally:
+            if table.nbytes >= least:
+                _returned()
+
+    return tidy
+
+
+def _returned() -> None:
+    """Gives memory that nothing uses back to the system."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (AttributeError, OSError):
+        pass  # another C library
+
+
+def values(column, each: int = 1024):
+    """Python values of an Arrow column, of which ``each`` are there at once."""
+    for i in range(0, len(column), each):
+        yield from column.slice(i, each).to_pylist()

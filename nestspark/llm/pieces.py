@@ -39,6 +39,7 @@ _SALT = np.array([PAIR, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD
 SHORT = 48  # longer words run an agenda of their own, a heap
 MOST_WORDS = 250_000
 CHARS = 1 << 19  # texts that are encoded together have about so many characters
+ROWS = 2048  # rows whose texts are Python strings at once
 
 
 def default_model() -> str:
@@ -412,7 +413,7 @@ def encoded(docs: DataFrame, columns: str, make, dropout: float, seed: int, mode
 
     def encode(batches):
         tables = held(holds, lambda: Pieces(shared.value))
-        for batch in batches:
+        for batch in (b.slice(i, ROWS) for b in batches for i in range(0, b.num_rows, ROWS)):
             doc_ids, texts, copies = (batch.column(n).to_pylist() for n in ("doc_id", "text", "copy"))
             a = 0
             while a < len(texts):
