@@ -87,3 +87,58 @@ def test_halves_of_deep_batches_share_their_steps(spark, monkeypatch, algorithm,
     assert len(runs) == 1 and {half for half, _, _ in got} == {"positive"} and len({qid for _, qid, _ in got}) == 5
     monkeypatch.setattr(experiments, "MOST_VALUES", 1)
     assert sorted(map(tuple, experiments.answers(spark, index, cached, algorithm=algorithm).collect())) == got and len(runs) == 3
+
+
+COMMON = {1: "{en,{the,of,rare},{the}}", 2: "{en,{the,of},{}}", 3: "{fr,{the,of,rare}}", 4: "{en,{{the,x},the,of}}"}
+
+
+def dealt(df):
+    """What a plan's exchanges deal rows by, broadcasts left out."""
+    return [line for line in df._jdf.queryExecution().executedPlan().toString().splitlines() if "Exchange" in line and "Broadcast" not in line]
+
+
+@pytest.mark.parametrize("join_type", ["subset", "equality"])
+def test_long_lists_of_common_atoms_are_not_shuffled(spark, join_type):
+    batch, index = QueryBatch.of(spark, {1: "{en,{the,of}}", 2: "{en,{the,rare},{}}", 3: "{en,{the,nowhere}}"}), build(from_literals(spark, COMMON))
+    got = con.candidates(batch, index, join_type, at="same")
+    assert dealt(got) and not any("rec_id" in line for line in dealt(got))
+    counted = con.candidates(batch, index, join_type, postings=index.postings, at="same")
+    assert sorted(map(str, got.collect())) == sorted(map(str, counted.collect()))
+
+
+def test_few_pairs_of_leaf_sets_leave_the_data_in_place(spark):
+    batch, index = QueryBatch.of(spark, {1: "{en,{the,of}}", 2: "{{}}"}), build(from_literals(spark, COMMON))
+    got = con.candidates(batch, index, strategy="leaf_sets", at="same")
+    assert not any("s_key" in line or "rec_id" in line for line in dealt(got))
+    assert sorted(map(str, got.collect())) == sorted(map(str, con.candidates(batch, index, at="same").collect()))
+
+
+def test_leaves_below_a_lone_root_meet_roots_only(spark):
+    batch, index = QueryBatch.of(spark, {1: "{en,the,rare}"}), build(from_literals(spark, COMMON))
+    got = con.candidates(batch, index, leaf_axis="descendant", at="below")
+    joined = [line for line in got._jdf.queryExecution().optimizedPlan().toString().splitlines() if "Filter" in line and "n_leaves" not in line and "depth#" in line and "= 0" in line]
+    assert len(joined) >= 2 and [(r["rec_id"], r["pre"]) for r in got.collect()] == [(1, 0)]
+
+
+def test_tables_of_queries_go_by_chains_of_leaf_sets(spark, monkeypatch):
+    """Roots are not paired with all that could match them: candidates of each query set by itself are not asked for."""
+    sets = COMMON | {5: "{en,{the,{a},{b,c}},{of}}", 6: "{en,{the,x,{a,b,c}},{of,{}}}", 7: "{en}", 8: "{}", 9: "{en,{the,{a}},{the,{b}}}"}
+    made = from_literals(spark, sets)
+    batch, index = QueryBatch.from_table(made), build(made)
+    want = sorted(map(tuple, con.contain(batch, index).collect()))
+    assert (6, 5) not in want and {(5, 6), (9, 5), (9, 6), (7, 1), (8, 3)} <= set(want)
+    monkeypatch.setattr(con, "candidates", None)
+    assert sorted(map(tuple, con.containment_join(batch, index, algorithm="top_down", strategy="leaf_sets").collect())) == want
+
+
+def test_deep_collections_are_stored_in_two_steps(spark, sf, tmp_path):
+    from nestspark.operators import index as ix
+    from nestspark.sources import collections as col
+
+    made, seen = col.customers(spark, sf), []
+    stepped = made.steps(lambda rows: seen.append(rows.columns) or rows)
+    assert seen == [["key", "parent", "raw"]]  # atoms alone travel: no hashes, sizes or numbers
+    rows = lambda df: sorted(map(str, df.select(made.nodes.columns).collect()))
+    want = rows(made.nodes)
+    assert rows(stepped.nodes) == want and rows(ix.store(made, str(tmp_path / "two")).nodes) == want
+    assert not (tmp_path / "two" / "step").exists() and dict(spark.read.parquet(str(tmp_path / "two" / "nodes")).dtypes)["canon"] == "binary"
