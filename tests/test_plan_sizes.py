@@ -142,3 +142,21 @@ def test_deep_collections_are_stored_in_two_steps(spark, sf, tmp_path):
     want = rows(made.nodes)
     assert rows(stepped.nodes) == want and rows(ix.store(made, str(tmp_path / "two")).nodes) == want
     assert not (tmp_path / "two" / "step").exists() and dict(spark.read.parquet(str(tmp_path / "two" / "nodes")).dtypes)["canon"] == "binary"
+
+
+def test_large_deep_collections_are_stored_in_passes(spark, sf, tmp_path, monkeypatch):
+    """Each pass shuffles its own share of the records: it is picked out below every exchange, and each record is stored once and whole."""
+    from nestspark.operators import index as ix
+    from nestspark.sources import collections as col
+
+    made, ran = col.customers(spark, sf), []
+    monkeypatch.setattr(ix, "A_PASS", 500)
+    monkeypatch.setattr(ix, "released", lambda spark: ran.append(1))
+    rows = lambda df: sorted(map(str, df.select(made.nodes.columns).collect()))
+    assert rows(ix.store(made, str(tmp_path / "passes")).nodes) == rows(made.nodes)
+    assert len(ran) == 1 + 2 + 1  # after the first step (1,500 orders), between three passes, at the end
+    share = made.steps(lambda rows: rows).nodes.filter("pmod(xxhash64(rec_id), 3) = 1")
+    below = [part for part in share._jdf.queryExecution().optimizedPlan().toString().split("RepartitionByExpression")[1:]]
+    assert "pmod(xxhash64(" in below[0]
+    by_file = spark.read.parquet(str(tmp_path / "passes" / "nodes")).selectExpr("rec_id", "input_file_name() AS file").distinct().collect()
+    assert len({r["rec_id"] for r in by_file}) == len(by_file)
