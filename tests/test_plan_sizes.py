@@ -160,3 +160,18 @@ def test_large_deep_collections_are_stored_in_passes(spark, sf, tmp_path, monkey
     assert "pmod(xxhash64(" in below[0]
     by_file = spark.read.parquet(str(tmp_path / "passes" / "nodes")).selectExpr("rec_id", "input_file_name() AS file").distinct().collect()
     assert len({r["rec_id"] for r in by_file}) == len(by_file)
+
+
+def test_deep_synthetic_collections_are_stored_in_two_steps(spark, tmp_path):
+    """No plan has the joins of all eight levels: the lower half is written before the upper one is planned."""
+    from nestspark.functions.session import cut
+    from nestspark.operators import index as ix
+
+    make = lambda depth: synth.nested_sets(spark, 30, "deep", max_depth=depth, max_nodes=300, hash="md5")
+    made, joins = make(7), []
+    plan = lambda df: df._jdf.queryExecution().analyzed().toString().count("Join ")
+    stepped = made.steps(lambda rows: joins.append(plan(rows)) or cut(rows))
+    assert joins == [3] and plan(stepped.nodes) == 4 and plan(made.nodes) == 7 and make(4).steps is None
+    rows = lambda df: sorted(map(str, df.select(made.nodes.columns).collect()))
+    want = rows(made.nodes)
+    assert want and rows(stepped.nodes) == want and rows(ix.store(made, str(tmp_path / "two")).nodes) == want
